@@ -100,7 +100,9 @@ def dropped(docs: DataFrame, least: int = 20, documents: int = 3, batches: int =
     store = LineRuns(docs.sparkSession)
     for i in range(batches):
         store.add(found.where(F.pmod(F.xxhash64("doc"), F.lit(batches)) == i))
-    gone = found.join(store.repeated(documents), ["h1", "h2"]).where("doc < last_doc")
+    # Staged, so that both sides of the join are dealt for it alone and a hot line's side can be split.
+    repeated = staged(store.repeated(documents), "repeated")
+    gone = found.join(repeated, ["h1", "h2"]).where("doc < last_doc")
     return gone.groupBy("doc").agg(F.collect_list(F.struct("h1", "h2")).alias("gone"))
 
 
