@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh_path
+from .common import fresh_path, staged
 
 ITEM = "struct<pos:int,kind:string,text:string,ref:string,caption:string>"
 ROW = 64
@@ -192,7 +192,8 @@ def read_store(store: DataFrame) -> DataFrame:
             yield pd.DataFrame(rows, columns=["digest", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
 
     each = store.mapInPandas(run, "digest string, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
-    return each.groupBy("digest").agg(*(F.first(c).alias(c) for c in each.columns if c != "digest"))
+    # Staged, so that a join on the digest is dealt for itself and a hot digest's references can be split.
+    return staged(each.groupBy("digest").agg(*(F.first(c).alias(c) for c in each.columns if c != "digest")), "features")
 
 
 def resolve(sequences: DataFrame, media: DataFrame, scheme: str = "sha256:") -> DataFrame:

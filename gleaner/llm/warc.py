@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh_path
+from .common import fresh_path, staged
 
 SKIPPABLE = 0x184D2A5D
 SAMPLE_RECORDS, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 32_768, 65_536
@@ -90,7 +90,8 @@ def classed(pages: DataFrame, key: str, payload: str, least: int = 0) -> DataFra
     body = F.encode(F.coalesce(F.col(payload), F.lit("")), "UTF-8")
     narrow = pages.select(F.col(key).alias("k"), F.sha2(body, 256).alias("strong"), F.octet_length(body).alias("length"))
     groups = narrow.where(F.col("length") >= least).groupBy("strong").agg(F.max("k").alias("last"), F.count("*").alias("copies"))
-    groups = groups.where("copies > 1").select("strong", "last")
+    # Staged, so that the join is dealt for itself and a hot payload's rows can be split.
+    groups = staged(groups.where("copies > 1").select("strong", "last"), "copies")
     refers = F.when(F.col("k") < F.col("last"), F.col("last"))
     return narrow.join(groups, "strong").select("k", "strong", refers.alias("refers")).where("refers is not null").distinct()
 
