@@ -36,6 +36,8 @@ ENDS_P = frozenset("address article aside blockquote div dl fieldset figure foot
 SAME = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 #: Never text of an article, whatever is learned.
 DEAD = frozenset("script style template noscript iframe svg textarea select head form button object canvas".split())
+#: Elements that say where in a page one is; those inside a text, such as links and lists, say nothing about it.
+CONTAINERS = frozenset("nav header footer aside main article form menu dialog details".split())
 DECISIVE = 1.5
 
 
@@ -150,19 +152,19 @@ class Weights:
 
     odds: dict[str, float] = field(default_factory=dict)
     tags: dict[str, float] = field(default_factory=dict)
-    other_tag: float = -0.3
+    other_tag: float = -0.06
 
     def word(self, path: tuple) -> float:
         """Score of a word under path: the innermost decisive element settles it, and none means main text."""
         for tag, marks in reversed(path):
             if tag in DEAD:
-                return -0.5
+                return -0.1
             worst = min((self.odds.get(f".{m}", 0.0) for m in marks), default=0.0)
             best = max((self.odds.get(f".{m}", 0.0) for m in marks), default=0.0)
-            own = self.odds.get(tag, 0.0)
+            own = self.odds.get(tag, 0.0) if tag in CONTAINERS else 0.0
             x = worst if worst < -DECISIVE else own if abs(own) >= DECISIVE else best
             if x <= -DECISIVE:
-                return max(-0.5, x / 10)
+                return max(-0.1, x / 50)
             if x >= DECISIVE:
                 return 1.0
         return 1.0
@@ -185,7 +187,7 @@ def learn(pages: list[str], smooth: float = 0.5) -> Weights:
     total, other = main["body"] + 1, rest["body"] + 1
     odds = {f: log((main[f] + smooth) / total) - log((rest[f] + smooth) / other) for f in main | rest if f not in ("html", "body")}
     a, b = sum(tag_main.values()) + 1, sum(tag_rest.values()) + 1
-    tags = {t: max(-0.5, min(-0.01, (log((tag_main[t] + smooth) / a) - log((tag_rest[t] + smooth) / b)) / 10)) for t in tag_main | tag_rest}
+    tags = {t: max(-0.1, min(-0.002, (log((tag_main[t] + smooth) / a) - log((tag_rest[t] + smooth) / b)) / 50)) for t in tag_main | tag_rest}
     return Weights(odds, tags)
 
 

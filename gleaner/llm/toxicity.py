@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 ORDERS, BITS = (2, 3, 4, 5, 6), 22
-MAX_EACH, MAX_CHARS, MAX_FEATURES, MIN_DOCS = 4000, 64_000_000, 30_000, 4
+MAX_EACH, MAX_CHARS, MAX_FEATURES, MIN_DOCS = 4000, 64_000_000, 2_000, 4
 U = np.uint32
 
 
@@ -53,7 +53,7 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(z, -60, 60))))
 
 
-def fit(texts: list[str], labels: list[int], rounds: int = 200, ridge: float = 1e-3, alpha: float = 0.5) -> Model:
+def fit(texts: list[str], labels: list[int], rounds: int = 400, ridge: float = 1e-4, alpha: float = 0.5) -> Model:
     weights = np.zeros(1 << BITS, np.float32)
     y = np.array(labels, float)
     if not len(y) or y.min() == y.max():
@@ -68,7 +68,7 @@ def fit(texts: list[str], labels: list[int], rounds: int = 200, ridge: float = 1
     sure = np.abs(ratio) / np.sqrt(1 / (p + alpha) + 1 / (q + alpha))
     sure[p + q < MIN_DOCS] = 0
     best = np.argsort(-sure, kind="stable")[:MAX_FEATURES]
-    best = np.sort(best[sure[best] > 2.0])
+    best = np.sort(best[sure[best] > 4.0])
     place = np.full(1 << BITS, -1, np.int32)
     place[best] = np.arange(len(best))
     rows = [place[s] for s in found]
