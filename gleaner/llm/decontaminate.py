@@ -4,8 +4,8 @@ Words are runs of ASCII letters and digits and of non-ASCII characters after A-Z
 words; an item of fewer words is one window. Three steps, each exact:
 
 1. Any occurrence of a window of L words holds one of the document's words k*c to (k+1)*c whole, where c = (L + 1) // 2. The hashes
-   of all c-word runs of the windows form a broadcast hash set (a bit array held as a literal, 16 bits or more a run,
-   at most MAX_BITS), and the document's disjoint runs of c words are tested against it: 1/c of the token windows.
+   of all c-word runs of the windows form a broadcast hash set (a Bloom filter held as a literal of at most
+   MAX_BITS, from 32 bits a run), and the document's disjoint runs of c words are tested against it: 1/c of the token windows.
 2. Only documents with a hit explode their token windows, which join the broadcast window table by their words.
 3. Word positions inside any occurrence are merged into spans: counts, removal of spans, or removal of the document.
 
@@ -23,11 +23,12 @@ from .common import ascii_lower, text_or_empty
 
 BREAK = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 MAX_WINDOWS, MAX_BITS = 2_000_000, 1 << 26
+SHIFTS = (0, 13, 26, 38)
 
 
 def words_of(text: Column) -> Column:
     """The words, by splitting at everything else; the empty piece at either end goes."""
-    return F.filter(F.split(ascii_lower(text_or_empty(text)), BREAK), lambda w: w != "")
+    return F.array_remove(F.split(ascii_lower(text_or_empty(text)), BREAK), "")
 
 
 def windows_of(benchmark: DataFrame, size: int = 10, item: str = "item_id", text: str = "text") -> DataFrame:
@@ -43,18 +44,22 @@ def run_hash(words: Column, start: Column, n: int) -> Column:
 
 
 def bit_set(hashes: set[int]) -> list[int]:
-    """Bits of a set of 64-bit hashes, as longs; the number of bits is a power of two."""
-    bits = min(MAX_BITS, max(1 << 16, 1 << (len(hashes) * 64).bit_length()))
+    """A Bloom filter of 64-bit hashes, as longs: each sets four bits, those at its shifts; the number of bits is a power of two."""
+    bits = min(MAX_BITS, max(1 << 12, 1 << (len(hashes) * 32).bit_length()))
     out = [0] * (bits // 64)
     for h in hashes:
-        h &= bits - 1
-        out[h >> 6] |= 1 << (h & 63)
+        for shift in SHIFTS:
+            at = ((h & (1 << 64) - 1) >> shift) & (bits - 1)
+            out[at >> 6] |= 1 << (at & 63)
     return [x - (1 << 64) if x >> 63 else x for x in out]
 
 
 def may_hold(h: Column, longs: Column, count: int) -> Column:
-    at = h.bitwiseAND(count * 64 - 1)
-    return F.getbit(F.get(longs, F.shiftright(at, 6).cast("int")), at.bitwiseAND(63).cast("int")) == 1
+    held = F.lit(True)
+    for shift in SHIFTS:
+        at = F.shiftrightunsigned(h, shift).bitwiseAND(count * 64 - 1)
+        held = held & (F.getbit(F.get(longs, F.shiftright(at, 6).cast("int")), at.bitwiseAND(63).cast("int")) == 1)
+    return held
 
 
 def marked(docs: DataFrame, benchmark: DataFrame, size: int = 10, key: str = "doc_id", text: str = "text", item: str = "item_id", item_text: str = "text") -> DataFrame:
