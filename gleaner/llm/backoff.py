@@ -22,6 +22,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import xxhash
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -30,7 +31,7 @@ from .common import staged
 
 BATCH_TOKENS, BUCKET_GRAMS = 1_000_000, 3_000_000
 U = np.uint64
-ENCODED = "batch long, ids binary, known binary, sizes binary, tokens binary, words binary"
+ENCODED = "batch long, n_tokens long, ids binary, known binary, sizes binary, tokens binary, words binary"
 
 
 def planes(x: np.ndarray) -> bytes:
@@ -50,10 +51,11 @@ def encode(ids: list, texts: list, batch: int) -> dict:
     digest = xxhash.xxh64_intdigest
     return {
         "batch": batch,
+        "n_tokens": len(flat),
         "ids": np.array([0 if pd.isna(i) else int(i) for i in ids], np.int64).tobytes(),
         "known": np.array([not pd.isna(i) for i in ids], np.uint8).tobytes(),
         "sizes": np.array([len(w) for w in words], np.int32).tobytes(),
-        "tokens": planes(codes.astype(np.int32)),
+        "tokens": zstandard.compress(planes(codes.astype(np.int32)), 3),
         "words": np.array([digest(w) for w in vocabulary], U).tobytes(),
     }
 
@@ -79,7 +81,7 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", most: int
 def grams_of(row: dict, order: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
     """(hash of the n-gram that ends at each token, by order; place of each token in its document; sizes)."""
     sizes = np.frombuffer(row["sizes"], np.int32)
-    words, tokens = np.frombuffer(row["words"], U), unplaned(row["tokens"], np.int32)
+    words, tokens = np.frombuffer(row["words"], U), unplaned(zstandard.decompress(row["tokens"]), np.int32)
     h = words[tokens] if len(tokens) else np.empty(0, U)
     place = np.arange(len(tokens)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
     out = [h]
@@ -130,16 +132,17 @@ def answers(asked: DataFrame) -> DataFrame:
 def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tuple[np.ndarray, np.ndarray]:
     """(sizes, sums of log scores) of a batch's documents."""
     grams, place, sizes = grams_of(row, order)
-    asked = np.unique(asked_of(grams, place))
+    asked, at = np.unique(asked_of(grams, place), return_inverse=True)
     pieces = sorted(row["answers"], key=lambda x: x["bucket"])
     totals = np.concatenate([unplaned(x["totals"], np.int64 if x["wide"] else np.int32).astype(np.int64) for x in pieces]) if pieces else np.empty(0, np.int64)
     if len(totals) != len(asked):
         raise ValueError("an answer is missing")
-    counts = []
+    counts, told, start = [], totals[at], 0
     for n, g in enumerate(grams):
         c = np.zeros(len(g), np.int64)
         ok = place >= n
-        c[ok] = totals[np.searchsorted(asked, g[ok])]
+        c[ok] = told[start : start + ok.sum()]
+        start += ok.sum()
         counts.append(c)
     score = np.full(len(place), np.nan)
     tried = np.minimum(place, order - 1)
@@ -155,7 +158,7 @@ def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tupl
 def score(docs: DataFrame, order: int = 2, alpha: float = 0.4, cutoff: int = 2, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
     """(key, n_tokens, log_score, mean_log_score), one row a row of docs."""
     rows = staged(encoded(docs, key, text, batch_tokens), "encoded")
-    total = rows.agg(F.sum(F.octet_length("tokens") / 4)).first()[0] or 0
+    total = rows.agg(F.sum("n_tokens")).first()[0] or 0
     bits = max(0, (int(total) * order // bucket_grams).bit_length())
     told = answers(requests(rows, order, bits)).groupBy("batch").agg(F.collect_list(F.struct("bucket", "wide", "totals")).alias("answers"))
     joined = rows.join(told, "batch", "left")
