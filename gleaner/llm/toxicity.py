@@ -59,10 +59,10 @@ def fit(texts: list[str], labels: list[int], rounds: int = 400, ridge: float = 1
     if not len(y) or y.min() == y.max():
         rate = (y.sum() + 0.5) / (len(y) + 1) if len(y) else 0.5
         return Model(weights, float(np.log(rate / (1 - rate))))
-    found = [np.unique(np.concatenate(list(gram_slots(t)) or [np.empty(0, np.int32)])) for t in texts]
+    # Texts are read twice, once to count and once for the chosen n-grams, so that no text's n-grams are kept.
     p, q = np.zeros(1 << BITS, np.float32), np.zeros(1 << BITS, np.float32)
-    for slots, label in zip(found, labels, strict=True):
-        (p if label else q)[slots] += 1
+    for t, label in zip(texts, labels, strict=True):
+        (p if label else q)[np.unique(np.concatenate(list(gram_slots(t))))] += 1
     ratio = np.log((p + alpha) / (y.sum() + 2 * alpha)) - np.log((q + alpha) / ((1 - y).sum() + 2 * alpha))
     # How sure the ratio is: its size in standard errors, so that chance hits of rare n-grams don't fill the table.
     sure = np.abs(ratio) / np.sqrt(1 / (p + alpha) + 1 / (q + alpha))
@@ -71,8 +71,10 @@ def fit(texts: list[str], labels: list[int], rounds: int = 400, ridge: float = 1
     best = np.sort(best[sure[best] > 4.0])
     place = np.full(1 << BITS, -1, np.int32)
     place[best] = np.arange(len(best))
-    rows = [place[s] for s in found]
-    rows = [r[r >= 0] for r in rows]
+    rows = []
+    for t in texts:
+        held = [x[x >= 0] for x in (place[s] for s in gram_slots(t))]
+        rows.append(np.unique(np.concatenate(held)))
     of = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
     at = np.concatenate(rows)
     scale = ratio[best].astype(float)
