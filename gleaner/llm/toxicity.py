@@ -69,6 +69,8 @@ def fit(texts: list[str], labels: list[int], rounds: int = 400, ridge: float = 1
     sure[p + q < MIN_DOCS] = 0
     best = np.argsort(-sure, kind="stable")[:MAX_FEATURES]
     best = np.sort(best[sure[best] > 4.0])
+    if not len(best):
+        return Model(weights, float(np.log(y.mean() / (1 - y.mean()))))
     place = np.full(1 << BITS, -1, np.int32)
     place[best] = np.arange(len(best))
     rows = []
