@@ -6,9 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
-ORACLES: dict[str, str] = {}
+from . import steps, workloads
 
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/documents.parquet").groupBy("source").count()
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(steps.QUERIES) | {
+    f.__name__: f
+    for f in (
+        workloads.sweep_dense_vector,
+        workloads.sweep_dense_exact,
+        workloads.sweep_sparse,
+        workloads.strategy_ablation,
+        workloads.query_listing_dense_vector,
+        workloads.query_listing_dense_exact,
+        workloads.query_listing_sparse,
+        workloads.ceiling_report,
+        workloads.tune,
+        workloads.hidden_database,
+    )
+}
+ORACLES: dict[str, str] = dict(steps.ORACLES)
+flagship = workloads.flagship
