@@ -2,7 +2,7 @@
 
 Every source has a budget of words. Whole copies of a source go in as often as they fit; for the rest, documents are counted by
 exact length, a share of each length's count is taken, and a bounded knapsack over the lengths that are left fits what
-still lacks, so the sum comes within the reach of the lengths at hand, mostly exactly. Which documents of a length are taken is
+still lacks, so the sum comes as near as the lengths at hand allow, mostly exactly. Which documents of a length are taken is
 settled by a seeded hash. The plan is made from histograms (source, length, count), never from documents.
 
 Groups of one source and length may be large: `chosen` deals documents of a group to bins by their hash, about BIN each, takes whole bins
@@ -50,23 +50,23 @@ def targets_of(sizes: list[int], weights: list[float], budget: float, most: floa
 
 
 def knapsack(lengths: list[tuple[int, int]], want: int) -> dict[int, int]:
-    """Counts by length, within those given, whose sum is at most want and as near to it as any. Bounded: counts are cut into powers
-    of two, each one item of a row of reachable sums (a bit row); rows are kept for the way back and work ends at an exact fit."""
+    """Counts by length, within those given, whose sum is as near to want as any, the smaller of equals. Bounded: counts are cut into
+    powers of two, each one item of a row of reachable sums (a bit row); rows are kept for the way back and work ends at an exact fit."""
     if want <= 0:
         return {}
-    full, rows, items = (1 << (want + 1)) - 1, [1], []
+    top = want + min((k for k, _ in lengths if k > 0), default=0) + want
+    full, rows, items = (1 << (top + 1)) - 1, [1], []
     for length, count in lengths:
-        left, piece = min(count, want // length) if length > 0 else 0, 1
-        while left > 0:
+        left, piece = min(count, top // length) if length > 0 else 0, 1
+        while left > 0 and not rows[-1] >> want & 1:
             n = min(piece, left)
             items.append((length, n))
             rows.append((rows[-1] | (rows[-1] << (length * n))) & full)
             left, piece = left - n, piece * 2
-            if rows[-1] >> want & 1:
-                break
-        if rows[-1] >> want & 1:
-            break
-    at, out = rows[-1].bit_length() - 1, {}
+    below = (rows[-1] & ((1 << (want + 1)) - 1)).bit_length() - 1
+    above = rows[-1] >> want
+    over = want + (above & -above).bit_length() - 1 if above else None
+    at, out = over if over is not None and over - want < want - below else below, {}
     for i in range(len(items), 0, -1):
         if not rows[i - 1] >> at & 1:
             length, n = items[i - 1]
@@ -84,6 +84,15 @@ def fitted(counts: dict[int, int], target: float) -> tuple[int, dict[int, int]]:
     copies, rest = divmod(want, total)
     if not rest:
         return copies, {}
+
+    def filled(taken: dict[int, int], lack: int) -> tuple[int, dict[int, int]]:
+        """(what lacks in the end, counts) after the knapsack over the documents not yet taken."""
+        taken = dict(taken)
+        for k, n in knapsack([(k, counts[k] - taken.get(k, 0)) for k in sorted(counts, reverse=True) if k > 0 and counts[k] > taken.get(k, 0)], lack).items():
+            taken[k] = taken.get(k, 0) + n
+            lack -= k * n
+        return abs(lack), taken
+
     taken = {k: n * rest // total for k, n in counts.items() if k > 0}
     lack = rest - sum(k * n for k, n in taken.items())
     # Long documents first, until what lacks is within the knapsack's reach.
@@ -92,10 +101,11 @@ def fitted(counts: dict[int, int], target: float) -> tuple[int, dict[int, int]]:
             more = min(counts[k] - taken[k], (lack - REACH) // k + 1, lack // k)
             taken[k] += more
             lack -= k * more
-    if lack <= REACH:
-        for k, n in knapsack([(k, counts[k] - taken[k]) for k in sorted(taken, reverse=True) if counts[k] > taken[k]], lack).items():
-            taken[k] += n
-            lack -= k * n
+    miss, taken = filled(taken, lack) if lack <= REACH else (lack, taken)
+    if miss and rest <= REACH:
+        # Of few documents, those taken in proportion may stand in the way of a fit.
+        free, other = filled({}, rest)
+        taken = other if free < miss else taken
     return copies, {k: n for k, n in taken.items() if n}
 
 
