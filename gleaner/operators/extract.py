@@ -156,7 +156,7 @@ class VectorContextExtractor(Extractor):
     confidence is the share of its matches that agree with known tuples; a tuple's is 1 - prod(1 - confidence * similarity)."""
 
     seeds: list[tuple[str, str]] = field(default_factory=list)
-    rounds: int = 2
+    rounds: int = 1
     most: int = 50
     similarity: float = 0.4
     threshold: float = 0.5
@@ -170,8 +170,8 @@ class VectorContextExtractor(Extractor):
 
     @staticmethod
     def likeness(terms: str, weights: dict[str, float]) -> Column:
-        """Sum of the pattern's weights that the context holds; a pattern's weights sum to 1."""
-        return sum((F.when(F.array_contains(terms, t), F.lit(w)).otherwise(0.0) for t, w in weights.items()), F.lit(0.0))
+        """Sum of the pattern's weights that the context holds, 1 at most; a pattern's heaviest term weighs 1."""
+        return F.least(F.lit(1.0), sum((F.when(F.array_contains(terms, t), F.lit(w)).otherwise(0.0) for t, w in weights.items()), F.lit(0.0)))
 
     def train(self, docs: DataFrame) -> VectorContextExtractor:
         spark = docs.sparkSession
@@ -185,18 +185,19 @@ class VectorContextExtractor(Extractor):
             found: dict[str, list] = {}
             for r in weights.where("c >= 2").orderBy("key", F.desc("c"), "term").collect():
                 found.setdefault(r["key"], []).append((r["term"], r["c"]))
-            self.learned = []
+            fresh = []
             for h in heads:
                 top = found.get(h["key"], [])[:8]
-                total = sum(c for _, c in top) or 1
-                self.learned.append({"terms": {t: c / total for t, c in top}, "support": h["n"], "confidence": 1.0})
+                most = max((c for _, c in top), default=1)
+                fresh.append({"terms": {t: c / most for t, c in top}, "support": h["n"], "confidence": 1.0})
+            if not fresh:
+                break
+            self.learned = fresh
             # A match agrees if it is known, and disagrees if only its first attribute is.
             firsts = known.select("a").distinct()
             judged = pairs.join(firsts, "a").join(known.distinct().withColumn("yes", F.lit(1)), ["a", "b"], "left")
             counts = [F.sum(F.when(self.likeness("terms", p["terms"]) >= self.similarity, F.coalesce("yes", F.lit(0)))).alias(f"p{i}") for i, p in enumerate(self.learned)]
             alls = [F.sum((self.likeness("terms", p["terms"]) >= self.similarity).cast("int")).alias(f"n{i}") for i, p in enumerate(self.learned)]
-            if not counts:
-                break
             row = judged.agg(*counts, *alls).first()
             for i, p in enumerate(self.learned):
                 p["confidence"] = (row[f"p{i}"] or 0) / row[f"n{i}"] if row[f"n{i}"] else 0.0
