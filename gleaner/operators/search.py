@@ -8,16 +8,15 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.shared import BROADCAST_ROWS
-from ..functions.tokens import tokens_of, with_tokens
+from ..functions.tokens import tokens_of
 
 QUERY = "qid int, rank int, terms array<string>, phrases array<string>"
 
 
 def build_postings(docs: DataFrame) -> DataFrame:
-    """(term, doc_id, tf). A document's terms are counted inside its row, so nothing is shuffled."""
-    toks = with_tokens(docs, "doc_id")
-    each = toks.select("doc_id", "toks", F.explode(F.array_distinct("toks")).alias("term"))
-    return each.select("term", "doc_id", (F.size("toks") - F.size(F.array_remove("toks", F.col("term")))).alias("tf"))
+    """(term, doc_id, tf). Counts are made before the shuffle, so a posting travels once."""
+    each = docs.select("doc_id", F.explode(tokens_of("text")).alias("term"))
+    return each.groupBy("term", "doc_id").agg(F.count("*").alias("tf"))
 
 
 def write_postings(docs: DataFrame, name: str, buckets: int = 64) -> None:
