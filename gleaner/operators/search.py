@@ -8,14 +8,14 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.shared import BROADCAST_ROWS
-from ..functions.tokens import tokens_of
+from ..functions.tokens import tokens_of, with_tokens
 
 QUERY = "qid int, rank int, terms array<string>, phrases array<string>"
 
 
 def build_postings(docs: DataFrame) -> DataFrame:
     """(term, doc_id, tf). Counts are made before the shuffle, so a posting travels once."""
-    each = docs.select("doc_id", F.explode(tokens_of("text")).alias("term"))
+    each = with_tokens(docs, "doc_id").select("doc_id", F.explode("toks").alias("term"))
     return each.groupBy("term", "doc_id").agg(F.count("*").alias("tf"))
 
 
