@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .common import staged
 
-BATCH_TOKENS, BUCKET_GRAMS = 1_000_000, 3_000_000
+BATCH_TOKENS, BUCKET_GRAMS = 2_000_000, 3_000_000
 U = np.uint64
 ENCODED = "batch long, n_tokens long, ids binary, known binary, sizes binary, tokens binary, words binary"
 
@@ -44,6 +44,14 @@ def unplaned(b: bytes, kind) -> np.ndarray:
     return np.ascontiguousarray(np.frombuffer(b, np.uint8).reshape(size, -1).T).view(kind).ravel()
 
 
+def packed(x: np.ndarray) -> bytes:
+    return zstandard.compress(planes(x), 1)
+
+
+def unpacked(b: bytes, kind) -> np.ndarray:
+    return unplaned(zstandard.decompress(b), kind)
+
+
 def encode(ids: list, texts: list, batch: int) -> dict:
     words = [(t or "").encode("utf-8", "replace").lower().split() for t in texts]
     flat = [w for ws in words for w in ws]
@@ -108,7 +116,7 @@ def requests(rows: DataFrame, order: int, bits: int) -> DataFrame:
                 each, counts = np.unique(asked_of(grams, place), return_counts=True)
                 cuts = np.searchsorted(each, np.arange(1 << bits, dtype=U) << U(64 - bits)) if bits else np.zeros(1, np.int64)
                 ends = np.append(cuts[1:], len(each))
-                out = [(b, row["batch"], planes(np.diff(each[s:e], prepend=U(0))), planes(counts[s:e].astype(np.int32))) for b, (s, e) in enumerate(zip(cuts, ends, strict=True)) if e > s]
+                out = [(b, row["batch"], packed(np.diff(each[s:e], prepend=U(0))), packed(counts[s:e].astype(np.int32))) for b, (s, e) in enumerate(zip(cuts, ends, strict=True)) if e > s]
                 yield pd.DataFrame(out, columns=["bucket", "batch", "grams", "counts"])
 
     return rows.select("batch", "sizes", "tokens", "words").mapInPandas(run, "bucket int, batch long, grams binary, counts binary")
@@ -118,13 +126,13 @@ def answers(asked: DataFrame) -> DataFrame:
     """(batch, bucket, totals): the count table's entries for what each batch asked of a bucket, in its order."""
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
-        grams = [np.cumsum(unplaned(b, U), dtype=U) for b in part["grams"]]
-        counts = np.concatenate([unplaned(b, np.int32) for b in part["counts"]])
+        grams = [np.cumsum(unpacked(b, U), dtype=U) for b in part["grams"]]
+        counts = np.concatenate([unpacked(b, np.int32) for b in part["counts"]])
         _, at = np.unique(np.concatenate(grams), return_inverse=True)
         totals = np.bincount(at, weights=counts).astype(np.int64)[at]
         ends = np.cumsum([len(g) for g in grams])
         wide = np.int64 if totals.max(initial=0) >= 1 << 31 else np.int32
-        return pd.DataFrame({"batch": part["batch"], "bucket": part["bucket"], "wide": wide == np.int64, "totals": [planes(totals[e - len(g) : e].astype(wide)) for g, e in zip(grams, ends, strict=True)]})
+        return pd.DataFrame({"batch": part["batch"], "bucket": part["bucket"], "wide": wide == np.int64, "totals": [packed(totals[e - len(g) : e].astype(wide)) for g, e in zip(grams, ends, strict=True)]})
 
     return asked.groupBy("bucket").applyInPandas(run, "batch long, bucket int, wide boolean, totals binary")
 
@@ -134,7 +142,7 @@ def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tupl
     grams, place, sizes = grams_of(row, order)
     asked, at = np.unique(asked_of(grams, place), return_inverse=True)
     pieces = sorted(row["answers"], key=lambda x: x["bucket"])
-    totals = np.concatenate([unplaned(x["totals"], np.int64 if x["wide"] else np.int32).astype(np.int64) for x in pieces]) if pieces else np.empty(0, np.int64)
+    totals = np.concatenate([unpacked(x["totals"], np.int64 if x["wide"] else np.int32).astype(np.int64) for x in pieces]) if pieces else np.empty(0, np.int64)
     if len(totals) != len(asked):
         raise ValueError("an answer is missing")
     counts, told, start = [], totals[at], 0
@@ -155,7 +163,7 @@ def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tupl
     return sizes, np.array([score[e - s : e].sum() for s, e in zip(sizes, np.cumsum(sizes), strict=True)])
 
 
-def score(docs: DataFrame, order: int = 2, alpha: float = 0.4, cutoff: int = 2, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
+def score(docs: DataFrame, order: int = 3, alpha: float = 0.4, cutoff: int = 2, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
     """(key, n_tokens, log_score, mean_log_score), one row a row of docs."""
     rows = staged(encoded(docs, key, text, batch_tokens), "encoded")
     total = rows.agg(F.sum("n_tokens")).first()[0] or 0

@@ -6,15 +6,19 @@ OP3 = rf"""
 WITH words AS (
   SELECT doc_id, row_number() OVER () AS rid, regexp_extract_all(translate(coalesce(text, ''), '{UP}', '{LOW}'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
 tok AS (
-  SELECT rid, i, ws[i] AS w, CASE WHEN i > 1 THEN ws[i - 1] END AS v FROM (SELECT rid, ws, unnest(range(1, len(ws) + 1)) AS i FROM words)),
+  SELECT rid, i, ws[i] AS w, CASE WHEN i > 1 THEN ws[i - 1] END AS v, CASE WHEN i > 2 THEN ws[i - 2] END AS u
+  FROM (SELECT rid, ws, unnest(range(1, len(ws) + 1)) AS i FROM words)),
 uni AS (SELECT w, count(*) AS n FROM tok GROUP BY w),
 bi AS (SELECT v, w, count(*) AS n FROM tok WHERE v IS NOT NULL GROUP BY v, w HAVING count(*) >= 2),
+tri AS (SELECT u, v, w, count(*) AS n FROM tok WHERE u IS NOT NULL GROUP BY u, v, w HAVING count(*) >= 2),
 total AS (SELECT count(*) AS n FROM tok),
 scored AS (
-  SELECT rid, CASE WHEN bi.n IS NOT NULL THEN ln(bi.n::DOUBLE / c.n)
-    ELSE ln(u.n::DOUBLE / total.n) + CASE WHEN tok.i > 1 THEN ln(0.4) ELSE 0 END END AS s
-  FROM tok CROSS JOIN total JOIN uni u ON u.w = tok.w
-  LEFT JOIN bi ON bi.v = tok.v AND bi.w = tok.w LEFT JOIN uni c ON c.w = tok.v),
+  SELECT rid, CASE WHEN tri.n IS NOT NULL THEN ln(tri.n::DOUBLE / before.n)
+    WHEN bi.n IS NOT NULL THEN ln(bi.n::DOUBLE / c.n) + CASE WHEN tok.i > 2 THEN ln(0.4) ELSE 0 END
+    ELSE ln(uni.n::DOUBLE / total.n) + least(tok.i - 1, 2) * ln(0.4) END AS s
+  FROM tok CROSS JOIN total JOIN uni ON uni.w = tok.w
+  LEFT JOIN bi ON bi.v = tok.v AND bi.w = tok.w LEFT JOIN uni c ON c.w = tok.v
+  LEFT JOIN tri ON tri.u = tok.u AND tri.v = tok.v AND tri.w = tok.w LEFT JOIN bi before ON before.v = tok.u AND before.w = tok.v),
 sums AS (SELECT rid, sum(s) AS s, count(*) AS n FROM scored GROUP BY rid)
 SELECT doc_id, coalesce(n, 0)::BIGINT AS n_tokens, round(coalesce(s, 0), 4) AS log_score, round(s / n, 6) AS mean_log_score
 FROM words LEFT JOIN sums USING (rid)
