@@ -11,7 +11,7 @@ from ..functions.shared import staged
 from ..functions.tokens import tokens_of
 from ..operators import features, learn, measure
 from ..operators.extract import CopulaExtractor, Extractor, TauntExtractor, contexts
-from ..operators.retrieve import retrieve
+from ..operators.retrieve import resume, retrieve
 from ..operators.sampling import best_tuples, tuple_queries
 from ..operators.search import QUERY, build_postings, document_frequency
 from ..sources.database import TextDatabase
@@ -398,3 +398,66 @@ def pages_database(spark, d):
 @step(r"SELECT conv_id * 1000000 + turn AS doc_id, len(regexp_extract_all(lower(text), '[\p{L}\p{N}]+'))::BIGINT AS tokens FROM conversations")
 def conversations_database(spark, d):
     return TextDatabase.from_conversations(spark, f"{d}/conversations.parquet").docs.select("doc_id", F.size(tokens_of("text")).cast("long").alias("tokens"))
+
+
+KEYWORDS = ["trash", "idiot", "scum", "loser"]
+
+
+@step(f"""WITH {TAUNT}, q AS (SELECT * FROM (VALUES (1, 'trash'), (2, 'idiot'), (3, 'scum'), (4, 'loser')) v(qid, w)), m AS (SELECT qid, doc_id FROM q JOIN tok ON list_contains(toks, w)),
+  capped AS (SELECT qid, doc_id FROM m QUALIFY row_number() OVER (PARTITION BY qid ORDER BY doc_id) <= 15), firsts AS (SELECT doc_id, min(qid) AS qid FROM capped GROUP BY doc_id),
+  led AS (SELECT doc_id FROM firsts QUALIFY row_number() OVER (ORDER BY qid, doc_id) <= 40) SELECT DISTINCT a, b FROM rel JOIN led USING (doc_id)""")
+def keyword_list(spark, d):
+    """A fixed list of single words sent to the search engine."""
+    db = TextDatabase(documents(spark, d))
+    cfg = methods.RetrievalConfig(docs=40, per_query_cap=15)
+    return pair(methods.curated_query_retriever(db, TauntExtractor(), [([w], []) for w in KEYWORDS], cfg).relation).distinct()
+
+
+@step("WITH " + ORACLES["pattern_to_query"].replace("WITH ", "", 1).replace("\n  SELECT middle, count(*)::BIGINT AS support FROM pr", ",\n  lit AS (SELECT middle FROM pr", 1)
+      + ") SELECT DISTINCT rel.doc_id, a, b FROM rel JOIN documents d USING (doc_id) WHERE EXISTS (SELECT 1 FROM lit WHERE contains(lower(d.text), middle))")
+def pattern_filter(spark, d):
+    """The literals of learned patterns as a filter over a scan, no caps."""
+    literals = [r["middle"] for r in pattern_to_query(spark, d).orderBy("middle").limit(5000).collect()]
+    return pair(methods.filter_scan(TextDatabase(documents(spark, d)), CopulaExtractor(), literals).relation, "doc_id")
+
+
+@step(f"WITH {TAUNT}, q AS (SELECT * FROM (VALUES (['trash']), (['idiot', 'the']), (['moron']), (['is']), (['scum', 'of'])) v(ws)) SELECT DISTINCT rel.doc_id, a, b FROM rel JOIN tok USING (doc_id) WHERE EXISTS (SELECT 1 FROM q WHERE list_has_all(tok.toks, ws))")
+def classifier_filter(spark, d):
+    """Rules as a classifier of every document; what they accept is extracted from."""
+    rules = spark.createDataFrame([(i, i, r, []) for i, r in enumerate(RULES, 1)], QUERY)
+    return pair(methods.classifier_filter(TextDatabase(documents(spark, d)), TauntExtractor(), rules).relation, "doc_id")
+
+
+@step(f"WITH {TOK}, {LEDGER} SELECT 6::BIGINT AS generated, (SELECT count(DISTINCT qid) FROM m)::BIGINT AS valid, (SELECT coalesce(max(qid), 0) FROM led)::BIGINT AS issued, (SELECT count(DISTINCT qid) FROM led)::BIGINT AS productive")
+def query_counts(spark, d):
+    asked = methods.curated(spark, CURATED)
+    engine = TextDatabase(documents(spark, d)).engine
+    return measure.query_counts(asked, engine.match(asked), staged(retrieve(engine, asked, 15, 60), "ledger"))
+
+
+@step(f"WITH {TOK}, {LEDGER} SELECT seq::INT AS seq, doc_id, qid AS query_rank FROM led WHERE seq > 30")
+def ledger_resumed(spark, d):
+    """What a budget of 60 adds to a ledger of 30."""
+    engine, asked = TextDatabase(documents(spark, d)).engine, methods.curated(spark, CURATED)
+    first = staged(retrieve(engine, asked, 15, 30), "ledger")
+    return resume(engine, asked, first, 15, 60).select("seq", "doc_id", "query_rank")
+
+
+@step()
+def ledger_unseen(spark, d):
+    """The other reading of the cap: only documents that no earlier query brought count."""
+    return retrieve(TextDatabase(documents(spark, d)).engine, methods.curated(spark, CURATED), 15, 60, reading="unseen").select("seq", "doc_id", "query_rank")
+
+
+@step(f"WITH {TOK}, {LEDGER}, c AS (SELECT (SELECT count(*) FROM documents) AS n, (SELECT count(*) FROM led) AS k) SELECT round(n * 9.6::DOUBLE, 4) AS full_seconds, round(k * 9.6::DOUBLE, 4) AS retrieved_seconds, round(n / k, 6) AS speedup FROM c WHERE k > 0")
+def timing_curated(spark, d):
+    """Extraction of everything against that of a ledger, at 9.6 seconds a document; own seconds are left to the benchmark."""
+    got = measure.timing_report(documents(spark, d).count(), curated_ledger(spark, d).count(), 9.6)
+    rows = [tuple(got.values())] if got["retrieved_seconds"] else []
+    return spark.createDataFrame(rows, "full_seconds double, retrieved_seconds double, speedup double").select(F.round("full_seconds", 4).alias("full_seconds"), F.round("retrieved_seconds", 4).alias("retrieved_seconds"), F.round("speedup", 6).alias("speedup"))
+
+
+@step("""WITH e AS (SELECT user_id, ts, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) AS gap FROM events), s AS (SELECT user_id, ts, count(CASE WHEN gap > INTERVAL '30 minutes' THEN 1 END) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM e)
+  SELECT user_id, min(ts) AS start, max(ts) + INTERVAL '30 minutes' AS "end", count(*)::BIGINT AS n FROM s GROUP BY user_id, k""")
+def event_sessions(spark, d):
+    return incremental.sessions(spark.read.parquet(f"{d}/events.parquet"))

@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.tokens import with_tokens
 from ..operators.extract import Extractor
@@ -42,6 +46,22 @@ def first_events(events: DataFrame, late: str = "10 minutes") -> DataFrame:
     return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def useful_rates(judged: DataFrame, floor: float = 0.2, least: int = 50) -> DataFrame:
+    """judged, a stream of (source, useful 0/1), as (source, docs, useful, relearn): each source's counts so far, and whether at least
+    `least` documents of it hold a smaller share of useful ones than floor, so that queries should be learned anew. The state of a source is two
+    numbers; counts of a batch are summed as they come, never held. Null verdicts count as useless; null sources are one source."""
+
+    def add(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        docs, useful = state.get if state.exists else (0, 0)
+        for part in parts:
+            docs, useful = docs + len(part), useful + int(part["useful"].fillna(0).sum())
+        state.update((docs, useful))
+        yield pd.DataFrame({"source": [key[0]], "docs": [docs], "useful": [useful], "relearn": [docs >= least and useful < floor * docs]})
+
+    rows = judged.select("source", F.col("useful").cast("int").alias("useful"))
+    return rows.groupBy("source").applyInPandasWithState(add, "source string, docs long, useful long, relearn boolean", "docs long, useful long", "update", GroupStateTimeout.NoTimeout)
+
+
 def read_documents(spark: SparkSession, path: str, per_trigger: int = 100) -> DataFrame:
     schema = spark.read.parquet(path).schema
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(path)

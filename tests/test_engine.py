@@ -172,3 +172,28 @@ def test_index_table_and_sql_functions(spark, db):
     spark.sql("DROP TABLE gleaner_postings")
     register_functions(spark)
     assert spark.sql("SELECT gleaner_tokens('A, b-C é') AS t").first()["t"] == ["a", "b", "c", "é"]
+
+
+def test_rates_of_useful_documents_carry_over_batches(spark, tmp_path):
+    for i, rows in enumerate(([("a", 1), ("a", 0), ("b", 0)], [("a", None), ("a", 0), (None, 1)])):
+        spark.createDataFrame(rows, "source string, useful int").coalesce(1).write.parquet(str(tmp_path / "in" / f"batch={i}"))
+        source = spark.readStream.schema("source string, useful int").parquet(str(tmp_path / "in" / "batch=*"))
+        seen = {}
+        rates = incremental.useful_rates(source, floor=0.5, least=4)
+        run = rates.writeStream.outputMode("update").foreachBatch(lambda b, n, seen=seen: seen.update({r["source"]: (r["docs"], r["useful"], r["relearn"]) for r in b.collect()}))
+        run.option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start().awaitTermination()
+    assert seen == {"a": (4, 1, True), None: (1, 1, False)}
+
+
+def test_unseen_ledger_against_a_plain_loop(spark):
+    from gleaner.plans import steps
+
+    d = "/root/testdata/sf0.001"
+    hits = TextDatabase(steps.documents(spark, d)).engine.match(methods.curated(spark, steps.CURATED)).collect()
+    seen, want = set(), []
+    for rank in range(1, len(steps.CURATED) + 1):
+        new = [i for i in sorted(h["doc_id"] for h in hits if h["qid"] == rank) if i not in seen][:15]
+        seen.update(new)
+        want += [(i, rank) for i in new]
+    got = steps.ledger_unseen(spark, d).orderBy("seq").collect()
+    assert [(r["doc_id"], r["query_rank"]) for r in got] == want[:60]
