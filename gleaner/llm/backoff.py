@@ -4,14 +4,16 @@ Tokens are words between ASCII white space, A-Z lowered. The count of an n-gram
 count only from `cutoff` occurrences. A token scores log(count(gram) / count(context)) at the highest order that counts, times
 `alpha` for each order passed over; no gram reaches over a document's start.
 
-1. `encoded`: texts become token arrays, some BATCH_TOKENS tokens to a row, written once to the shared folder.
+1. `encoded`: texts become token arrays, some BATCH_TOKENS tokens to a row, dealt once by batch; steps 2 and 4 read that one shuffle.
 2. Exploded n-grams: each row sends its distinct n-gram hashes, with their numbers, to hash buckets (one packed row a bucket), so
    even the commonest n-gram is one entry a batch, and no bucket is hot.
 3. A bucket holds its part of the count table, joins it to what each batch asked, and answers in the order asked.
 4. Answers join their batch, tokens take their counts, and documents their sums.
 
-64-bit hashes stand for n-grams. The number of buckets follows the number of tokens, about BUCKET_GRAMS n-grams to one. Null and empty
-texts have no tokens and a null mean. A batch never splits a document. Rows with equal ids are scored apart. Extra columns are not
+Hashes stand for n-grams; their bits follow the number of n-grams, so that an n-gram meets another of the same hash with a chance of
+2^-SPARE at every size (to 64 bits, which 7 * 10^10 n-grams reach; beyond, the chance grows with them). The number of buckets follows the number of tokens, about BUCKET_GRAMS n-grams to one. Null and empty
+texts have no tokens and a null mean. Documents are read by scan, or from a staged table if their order could change when a lost task
+runs again; a batch whose answers are for other rows is refused. A batch never splits a document. Rows with equal ids are scored apart. Extra columns are not
 read.
 """
 
@@ -27,9 +29,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import WORD, text_or_empty
 
-BATCH_TOKENS, BUCKET_GRAMS = 2_000_000, 3_000_000
+BATCH_TOKENS, BUCKET_GRAMS, SPARE = 2_000_000, 3_000_000, 28
 U = np.uint64
 ENCODED = "batch long, n_tokens long, ids binary, known binary, sizes binary, tokens binary, words binary"
 
@@ -102,28 +104,36 @@ def grams_of(row: dict, order: int) -> tuple[list[np.ndarray], np.ndarray, np.nd
     return out, place, sizes
 
 
-def asked_of(grams: list[np.ndarray], place: np.ndarray) -> np.ndarray:
-    return np.concatenate([g[place >= n] for n, g in enumerate(grams)])
+def asked_of(grams: list[np.ndarray], place: np.ndarray, width: int) -> np.ndarray:
+    """The leading bits, width of them, of the n-grams that lie within a document."""
+    return np.concatenate([g[place >= n] for n, g in enumerate(grams)]) >> U(64 - width)
 
 
-def requests(rows: DataFrame, order: int, bits: int) -> DataFrame:
-    """(bucket, batch, grams, counts): the distinct n-grams of a batch whose hash begins with the bucket's bits, ascending."""
+def seal(row: dict) -> int:
+    """Tells a batch from another of its number, as a task that runs again over rows in another order would make."""
+    return int(np.array(xxhash.xxh64_intdigest(row["sizes"] + row["tokens"] + row["words"]), U).view(np.int64))
+
+
+def requests(rows: DataFrame, order: int, bits: int, width: int) -> DataFrame:
+    """(bucket, batch, seal, grams, counts): the distinct n-grams of a batch whose hash begins with the bucket's bits, ascending. All
+    columns of rows go in, so that the plan's shuffle is the one that `score` joins to."""
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part in parts:
             for row in part.to_dict("records"):
                 grams, place, _ = grams_of(row, order)
-                each, counts = np.unique(asked_of(grams, place), return_counts=True)
-                cuts = np.searchsorted(each, np.arange(1 << bits, dtype=U) << U(64 - bits)) if bits else np.zeros(1, np.int64)
+                each, counts = np.unique(asked_of(grams, place, width), return_counts=True)
+                cuts = np.searchsorted(each, np.arange(1 << bits, dtype=U) << U(width - bits)) if bits else np.zeros(1, np.int64)
                 ends = np.append(cuts[1:], len(each))
-                out = [(b, row["batch"], packed(np.diff(each[s:e], prepend=U(0))), packed(counts[s:e].astype(np.int32))) for b, (s, e) in enumerate(zip(cuts, ends, strict=True)) if e > s]
-                yield pd.DataFrame(out, columns=["bucket", "batch", "grams", "counts"])
+                mark = seal(row)
+                out = [(b, row["batch"], mark, packed(np.diff(each[s:e], prepend=U(0))), packed(counts[s:e].astype(np.int32))) for b, (s, e) in enumerate(zip(cuts, ends, strict=True)) if e > s]
+                yield pd.DataFrame(out, columns=["bucket", "batch", "seal", "grams", "counts"])
 
-    return rows.select("batch", "sizes", "tokens", "words").mapInPandas(run, "bucket int, batch long, grams binary, counts binary")
+    return rows.mapInPandas(run, "bucket int, batch long, seal long, grams binary, counts binary")
 
 
 def answers(asked: DataFrame) -> DataFrame:
-    """(batch, bucket, totals): the count table's entries for what each batch asked of a bucket, in its order."""
+    """(batch, bucket, seal, totals): the count table's entries for what each batch asked of a bucket, in its order."""
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
         grams = [np.cumsum(unpacked(b, U), dtype=U) for b in part["grams"]]
@@ -132,19 +142,19 @@ def answers(asked: DataFrame) -> DataFrame:
         totals = np.bincount(at, weights=counts).astype(np.int64)[at]
         ends = np.cumsum([len(g) for g in grams])
         wide = np.int64 if totals.max(initial=0) >= 1 << 31 else np.int32
-        return pd.DataFrame({"batch": part["batch"], "bucket": part["bucket"], "wide": wide == np.int64, "totals": [packed(totals[e - len(g) : e].astype(wide)) for g, e in zip(grams, ends, strict=True)]})
+        return pd.DataFrame({"batch": part["batch"], "bucket": part["bucket"], "seal": part["seal"], "wide": wide == np.int64, "totals": [packed(totals[e - len(g) : e].astype(wide)) for g, e in zip(grams, ends, strict=True)]})
 
-    return asked.groupBy("bucket").applyInPandas(run, "batch long, bucket int, wide boolean, totals binary")
+    return asked.groupBy("bucket").applyInPandas(run, "batch long, bucket int, seal long, wide boolean, totals binary")
 
 
-def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tuple[np.ndarray, np.ndarray]:
+def scored(row: dict, order: int, alpha: float, cutoff: int, total: int, width: int) -> tuple[np.ndarray, np.ndarray]:
     """(sizes, sums of log scores) of a batch's documents."""
     grams, place, sizes = grams_of(row, order)
-    asked, at = np.unique(asked_of(grams, place), return_inverse=True)
-    pieces = sorted(row["answers"], key=lambda x: x["bucket"])
+    asked, at = np.unique(asked_of(grams, place, width), return_inverse=True)
+    pieces, mark = sorted(row["answers"], key=lambda x: x["bucket"]), seal(row)
     totals = np.concatenate([unpacked(x["totals"], np.int64 if x["wide"] else np.int32).astype(np.int64) for x in pieces]) if pieces else np.empty(0, np.int64)
-    if len(totals) != len(asked):
-        raise ValueError("an answer is missing")
+    if len(totals) != len(asked) or any(x["seal"] != mark for x in pieces):
+        raise ValueError("the answers are not for this batch: stage documents whose order can change")
     counts, told, start = [], totals[at], 0
     for n, g in enumerate(grams):
         c = np.zeros(len(g), np.int64)
@@ -165,17 +175,18 @@ def scored(row: dict, order: int, alpha: float, cutoff: int, total: int) -> tupl
 
 def score(docs: DataFrame, order: int = 3, alpha: float = 0.4, cutoff: int = 2, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
     """(key, n_tokens, log_score, mean_log_score), one row a row of docs."""
-    rows = staged(encoded(docs, key, text, batch_tokens), "encoded")
-    total = rows.agg(F.sum("n_tokens")).first()[0] or 0
-    bits = max(0, (int(total) * order // bucket_grams).bit_length())
-    told = answers(requests(rows, order, bits)).groupBy("batch").agg(F.collect_list(F.struct("bucket", "wide", "totals")).alias("answers"))
-    joined = rows.join(told, "batch", "left")
+    total = int(docs.agg(F.sum(F.regexp_count(text_or_empty(text), F.lit(WORD)))).first()[0] or 0)
+    bits = max(0, (total * order // bucket_grams).bit_length())
+    width = min(64, (total * order).bit_length() + SPARE)
+    rows = encoded(docs, key, text, batch_tokens).repartition("batch")
+    told = answers(requests(rows, order, bits, width)).groupBy("batch").agg(F.collect_list(F.struct("bucket", "seal", "wide", "totals")).alias("answers"))
+    joined = rows.join(told.hint("merge"), "batch", "left")
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part in parts:
             for row in part.to_dict("records"):
                 row["answers"] = row["answers"] if row["answers"] is not None else []
-                sizes, sums = scored(row, order, alpha, cutoff, int(total))
+                sizes, sums = scored(row, order, alpha, cutoff, total, width)
                 known = np.frombuffer(row["known"], np.uint8).astype(bool)
                 ids = pd.array(np.frombuffer(row["ids"], np.int64).copy(), dtype="Int64")
                 ids[~known] = pd.NA

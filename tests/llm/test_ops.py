@@ -284,6 +284,17 @@ def test_backoff_across_batches_and_buckets(spark):
     assert whole.keys() == cut.keys() and all(abs(whole[i] - cut[i]) < 1e-6 for i in whole)
 
 
+def test_backoff_refuses_answers_for_other_rows():
+    row = backoff.encode([1, 2], ["a b a b", "b a"], 0)
+    other = backoff.encode([2, 1], ["b a", "a b a b"], 0)
+    asked = np.unique(backoff.asked_of(*backoff.grams_of(row, 2)[:2], 40))
+    piece = {"bucket": 0, "seal": backoff.seal(row), "wide": False, "totals": backoff.packed(np.ones(len(asked), np.int32))}
+    sizes, sums = backoff.scored(row | {"answers": [piece]}, 2, 0.4, 2, 6, 40)
+    assert list(sizes) == [4, 2] and np.isclose(sums[1], 2 * np.log(1 / 6) + np.log(0.4))
+    with pytest.raises(ValueError, match="not for this batch"):
+        backoff.scored(other | {"answers": [piece]}, 2, 0.4, 2, 6, 40)
+
+
 def test_pipeline_stages(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     for name, stage in queries.STAGES:
