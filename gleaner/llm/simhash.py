@@ -15,6 +15,9 @@ HOT distinct signatures is dealt again by the blocks of its other bits, by the s
 
 Null text is empty; without words the signature is all zeros and links like any other. Rows with equal ids share
 their class only through equal signatures; a null id never is a class's name unless the group has no other.
+
+`one_each` takes links as candidates only. Pairs that may be similar lie in one loose class of candidates; inside it, the sets of shingles
+decide, by a join on the rarest shingles (`similar_edges`) that misses no pair of the class and never lists the pairs of one group.
 """
 
 from __future__ import annotations
@@ -26,24 +29,28 @@ from itertools import accumulate
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import staged, text_or_empty
 
 FAN, HOT, SEED = 16, 60_000, 42
+#: Characters of text whose sets of shingles are compared in one task.
+ROOM = 2_000_000
 U = np.uint64
 
 
 @dataclass(frozen=True)
 class Plan:
-    """shingle: words in a shingle; words: 64-bit words of a signature; width, radius: of a band; limit: of all bits."""
+    """shingle: words in a shingle; words: 64-bit words of a signature; width, radius: of a band; limit: of all bits; distinct: whether
+    a repeated shingle counts once."""
 
     shingle: int = 3
     words: int = 1
     width: int = 64
     radius: int = 2
     limit: int = 2
+    distinct: bool = False
 
     @property
     def bands(self) -> list[tuple[int, int]]:
@@ -60,9 +67,12 @@ class Plan:
 
 #: Links at 2 or fewer differing bits of 64, 3-word shingles.
 CLOSE = Plan()
-#: Five-word shingles, similarity of 0.8 or more: the share of differing bits at Jaccard similarity J is acos(2J / (1 + J)) / pi,
-#: 0.1515 at 0.8, hence 58 of 384 bits. Twelve bands of 32 bits at 3 differing bits find 97 % of pairs at 0.8 and over 99 % from 0.85.
-SIMILAR = Plan(shingle=5, words=6, width=32, radius=3, limit=58)
+#: Candidates for a Jaccard similarity of ALIKE or more of the sets of five-word shingles. The share of differing bits at J is
+#: acos(2J / (1 + J)) / pi, 0.1515 at 0.8 or 58 of 384 bits, with a deviation of 7; 90 bits leave 4.5 deviations. Twelve bands of 32 bits at
+#: 4 differing bits miss 1 pair in 1,000 at 0.8.
+SIMILAR = Plan(shingle=5, words=6, width=32, radius=4, limit=90, distinct=True)
+#: Numerator and denominator, so that the test is exact.
+ALIKE = (4, 5)
 
 
 def shingle_hashes(text: str | None, k: int) -> np.ndarray:
@@ -89,6 +99,7 @@ def mixed(h: np.ndarray, i: int) -> np.ndarray:
 
 def signature(text: str | None, plan: Plan) -> np.ndarray:
     h = shingle_hashes(text, plan.shingle)
+    h = np.unique(h) if plan.distinct else h
     out = np.zeros(plan.words, U)
     for i in range(plan.words if len(h) else 0):
         ones = np.zeros(64, np.int64)
@@ -99,18 +110,25 @@ def signature(text: str | None, plan: Plan) -> np.ndarray:
     return out
 
 
-def fingerprints(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(k, w0, w1, ...): key and the words of the signature, as signed longs."""
+def fingerprints(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str = "text", own: bool = False) -> DataFrame:
+    """(k, w0, w1, ...): key and the words of the signature, as signed longs; with own also h, the hash of the text, before them."""
     names = [f"w{i}" for i in range(plan.words)]
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for part in parts:
             found = np.array([signature(t, plan) for t in part["t"]], U).reshape(-1, plan.words).view(np.int64)
             out = pd.DataFrame(found, columns=names)
+            if own:
+                out.insert(0, "h", part["h"].to_numpy())
             out.insert(0, "k", part["k"].astype("Int64").to_numpy(dtype=object, na_value=None))
             yield out.astype({"k": "Int64"})
 
-    return docs.select(F.col(key).cast("long").alias("k"), F.col(text).alias("t")).mapInPandas(run, ", ".join(["k long", *(f"{n} long" for n in names)]))
+    columns = [F.col(key).cast("long").alias("k"), F.col(text).alias("t"), *([text_hash(text).alias("h")] if own else [])]
+    return docs.select(*columns).mapInPandas(run, ", ".join(["k long", *(["h long"] if own else []), *(f"{n} long" for n in names)]))
+
+
+def text_hash(text: str) -> Column:
+    return F.xxhash64(text_or_empty(text))
 
 
 def gray_rank(codes: np.ndarray) -> np.ndarray:
@@ -289,8 +307,88 @@ def classes(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str
     return prints.join(named, names).select(F.col("k").alias(key), *names, "component_id")
 
 
+def similar_edges(sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Edges between positions of sets (each of distinct values) that span the classes of the relation `similarity of ALIKE or more`.
+
+    Two such sets share one of the rarest values of each, as many as one may lack and one more. Every set looks up its rarest values among
+    those of the sets before it and is compared with the sets found that are not of its class yet."""
+    up, down = ALIKE
+    sizes = np.array([len(x) for x in sets], np.int64)
+    if len(sets) < 2 or not sizes.any():
+        return [(0, i) for i in range(1, len(sets))]
+    values, codes = np.unique(np.concatenate(sets), return_inverse=True)
+    times = np.bincount(codes, minlength=len(values))
+    rank = np.empty(len(values), np.int64)
+    rank[np.lexsort((np.arange(len(values)), times))] = np.arange(len(values))
+    ends = np.cumsum(sizes)
+    coded = [np.sort(rank[codes[e - n : e]]) for e, n in zip(ends, sizes, strict=True)]
+    root, edges = np.arange(len(sets)), []
+    empty = np.flatnonzero(sizes == 0)
+    edges += [(int(empty[0]), int(i)) for i in empty[1:]]
+    # Sets by each of their rarest values, in order of the value.
+    first = [c[: n - -(-up * n // down) + 1] for c, n in zip(coded, sizes.tolist(), strict=True)]
+    value, holder = np.concatenate(first), np.repeat(np.arange(len(sets)), [len(f) for f in first])
+    order = np.argsort(value, kind="stable")
+    holder, starts = holder[order], np.searchsorted(value[order], np.arange(len(values) + 1))
+    inside, hit = np.zeros(len(values), bool), np.zeros(len(sets), bool)
+    for x in np.flatnonzero(sizes).tolist():
+        n = int(sizes[x])
+        hit[:] = False
+        for v in first[x].tolist():
+            hit[holder[starts[v] : starts[v + 1]]] = True
+        near = np.flatnonzero(hit[:x])
+        near = near[(down * sizes[near] >= up * n) & (down * n >= up * sizes[near])]
+        inside[coded[x]] = True
+        while len(near := near[root[near] != root[x]]):
+            # Few at a time: one that is similar spares the rest of its class.
+            some, near = near[:16], near[16:]
+            both = np.array([np.count_nonzero(inside[coded[y]]) for y in some])
+            for y in some[down * both >= up * (n + sizes[some] - both)].tolist():
+                if root[y] != root[x]:
+                    edges.append((y, x))
+                    root[root == root[x]] = root[y]
+        inside[coded[x]] = False
+    return edges
+
+
+def similar(rows: DataFrame, loose: DataFrame, plan: Plan) -> DataFrame:
+    """Edges (a, b) that span the classes of similar texts of rows (g, t), as far as they share a class of loose (node, component).
+    Small classes are packed; one over ROOM is cut into parts, and each two parts meet in a task."""
+    rows = staged(rows.join(loose, rows["g"] == loose["node"]).select("g", F.col("component").alias("c"), "t", (F.length("t") + 1).alias("n")), "texts")
+    sizes = rows.groupBy("c").agg(F.sum("n").alias("all"))
+    packs = max(1, (rows.agg(F.sum("n")).first()[0] or 0) // ROOM + 1)
+    # Half of ROOM a part, as two meet.
+    parts = F.when(F.col("all") > ROOM, F.ceil(F.col("all") / (ROOM // 2))).otherwise(1).cast("int")
+    dealt = rows.join(sizes.select("c", parts.alias("parts")), "c").withColumn("p", F.pmod(F.xxhash64("g"), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("q", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    pack = F.when(F.col("parts") > 1, F.col("c")).otherwise(F.pmod(F.xxhash64("c"), F.lit(packs)))
+    dealt = dealt.select((F.col("parts") > 1).alias("cut"), pack.alias("pack"), F.least("p", "q").alias("i"), F.greatest("p", "q").alias("j"), "c", "g", "t")
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for _, one in part.groupby("c", sort=False):
+            ids = one["g"].to_numpy(dtype=np.int64)
+            out += [(ids[a], ids[b]) for a, b in similar_edges([np.unique(shingle_hashes(t, plan.shingle)) for t in one["t"]])]
+        return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
+
+    return dealt.groupBy("cut", "pack", "i", "j").applyInPandas(run, "a long, b long")
+
+
 def one_each(docs: DataFrame, plan: Plan = SIMILAR, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """docs without the rows whose class has a smaller id; rows with a null id stay."""
-    found = classes(docs.select(key, text), plan, key, text)
-    gone = found.where(F.col(key) > F.col("component_id")).select(F.col(key).alias("_gone")).distinct()
-    return docs.join(gone, docs[key] == F.col("_gone"), "left_anti")
+    """docs without the rows whose class of similar texts has a smaller id; rows with a null id stay. A row is told by its id and text."""
+    names = [f"w{i}" for i in range(plan.words)]
+    prints = staged(fingerprints(docs.where(F.col(key).isNotNull()), plan, key, text, own=True), "prints")
+    groups = prints.groupBy(*names).agg(F.min(F.struct("k", "h")).alias("one")).select(*names, "one.*")
+    groups = staged(groups.withColumn("id", F.monotonically_increasing_id()), "groups")
+    loose = components(links(groups.select("id", *names), plan))
+    # A class's name is a member too.
+    loose = staged(loose.union(loose.select("component", "component")).distinct(), "loose")
+    chosen = groups.join(loose, groups["id"] == loose["node"], "left_semi").select(F.col("k").alias("_k"), F.col("h").alias("_h"), F.col("id").alias("g"))
+    texts = docs.select(F.col(key).cast("long").alias("k"), text_hash(text).alias("h"), text_or_empty(text).alias("t"))
+    # Rows of one id and one text count once.
+    texts = texts.join(chosen, (F.col("k") == F.col("_k")) & (F.col("h") == F.col("_h"))).select("g", "t").dropDuplicates(["g"])
+    same = components(similar(texts, loose, plan))
+    named = groups.join(same, groups["id"] == same["node"], "left").select(*names, "k", F.coalesce("component", "id").alias("c"))
+    least = named.groupBy("c").agg(F.min("k").alias("least"))
+    gone = prints.join(named.drop("k").join(least, "c"), names).where("k > least").select(F.col("k").alias("_k"), F.col("h").alias("_h")).distinct()
+    return docs.join(gone, (docs[key].cast("long") == F.col("_k")) & (text_hash(text) == F.col("_h")), "left_anti")

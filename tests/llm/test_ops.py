@@ -306,3 +306,59 @@ def test_pipeline_stages(spark):
     assert {"copies", "target"} <= set(docs.columns) and docs.where("copies < 1").count() == 0
     found = {r["doc_id"] for r in queries.pipeline(spark, SF).collect()}
     assert found == {r["doc_id"] for r in docs.collect()}
+
+
+def similarity(a, b):
+    return len(a & b) / len(a | b) if a | b else 1.0
+
+
+def shingles_of(text):
+    words = (text or "").lower().split()
+    return {" ".join(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set()
+
+
+def test_near_copies_are_settled_by_exact_similarity(spark):
+    """Pairs from 0.70 to 0.92, short and long, with repeated shingles: links at 0.8 or more and nothing else."""
+    r = random.Random(21)
+    word = lambda: "".join(r.choice("abcdefghijkl") for _ in range(7))
+    texts = {}
+    for i in range(160):
+        base = [word() for _ in range(r.choice([12, 60, 200]))]
+        near = list(base)
+        for _ in range(max(1, len(base) // r.choice([40, 50, 60, 80]))):
+            near[r.randrange(len(near))] = word()
+        if i % 4 == 0:
+            near += near[:20] * 3
+        texts[2 * i], texts[2 * i + 1] = " ".join(base), " ".join(near)
+    sets = {i: shingles_of(t) for i, t in texts.items()}
+    want = {i for i in texts if i % 2 == 0 or similarity(sets[i], sets[i - 1]) < 0.8}
+    assert 20 < len(texts) - len(want) < 140
+    got = {x["doc_id"] for x in simhash.one_each(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert want <= got and len(got - want) <= 1
+
+
+@pytest.mark.parametrize("room", [2_000_000, 20_000])
+def test_a_large_loose_class_is_split_by_exact_similarity(spark, monkeypatch, room):
+    monkeypatch.setattr(simhash, "ROOM", room)
+    r = random.Random(5)
+    word = lambda: "".join(r.choice("abcdefgh") for _ in range(6))
+    base = [word() for _ in range(120)]
+    texts = {}
+    for i in range(90):
+        mine = list(base)
+        for _ in range(r.randrange(1, 7)):
+            mine[r.randrange(120)] = word()
+        texts[i] = " ".join(mine)
+    sets = {i: shingles_of(t) for i, t in texts.items()}
+    root = {i: i for i in texts}
+    for a in texts:
+        for b in range(a):
+            if similarity(sets[a], sets[b]) >= 0.8 and root[a] != root[b]:
+                x, y = sorted((root[a], root[b]))
+                root = {i: x if c == y else c for i, c in root.items()}
+    rows = spark.createDataFrame(list(texts.items()), "g long, t string")
+    loose = spark.createDataFrame([(i, 0) for i in texts], "node long, component long")
+    edges = simhash.similar(rows, loose, simhash.SIMILAR)
+    assert all(similarity(sets[e["a"]], sets[e["b"]]) >= 0.8 for e in edges.collect())
+    parts = {x["node"]: x["component"] for x in simhash.components(edges).collect()}
+    assert {i: parts.get(i, i) for i in texts} == root and 1 < len(set(root.values())) < 80
