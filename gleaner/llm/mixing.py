@@ -2,7 +2,8 @@
 
 Every source has a budget of words. Whole copies of a source go in as often as they fit; for the rest, documents are counted by
 exact length, a share of each length's count is taken, and a bounded knapsack over the lengths that are left fits what
-still lacks, so the sum comes as near as the lengths at hand allow, mostly exactly. Which documents of a length are taken is
+still lacks, mostly exactly. Where it does not fit, all documents are weighed anew (`nearest`), so that the sum comes as near as the
+lengths at hand allow wherever the knapsack's rows fit WORK, and near it beyond. Which documents of a length are taken is
 settled by a seeded hash. The plan is made from histograms (source, length, count), never from documents.
 
 Groups of one source and length may be large: `chosen` deals documents of a group to bins by their hash, about BIN each, takes whole bins
@@ -21,8 +22,8 @@ from pyspark.sql import functions as F
 from .common import WORD, staged, text_or_empty
 
 WEIGHTS, MOST, BIN, MAX_SOURCES = (5.0, 2.0, 1.0), 3, 256, 100_000
-#: Words that the knapsack may have to fit, and steps of work on its bit rows.
-REACH = 1 << 16
+#: Words that the first knapsack may have to fit, and bits that the rows of any other may take.
+REACH, WORK = 1 << 16, 1 << 30
 
 
 def size_of(text: Column | str) -> Column:
@@ -75,6 +76,49 @@ def knapsack(lengths: list[tuple[int, int]], want: int) -> dict[int, int]:
     return out
 
 
+def bits_of(lengths: list[tuple[int, int]], want: int) -> int:
+    """Bits of all rows of a knapsack, at most."""
+    top = 2 * want + min((k for k, _ in lengths if k > 0), default=0)
+    return (top + 1) * sum(min(n, top // k).bit_length() for k, n in lengths if k > 0)
+
+
+def nearest(counts: dict[int, int], want: int) -> dict[int, int]:
+    """Counts by length whose sum is as near to want as any where the rows fit WORK; else lengths are fitted in coarser units first, and
+    what the rounding left is added or taken away by length."""
+    lengths = [(k, n) for k, n in sorted(counts.items(), reverse=True) if k > 0 and n > 0]
+    if bits_of(lengths, want) <= WORK:
+        return knapsack(lengths, want)
+    unit, coarse = 1, {}
+    while True:
+        unit *= 2
+        coarse = {}
+        for k, n in lengths:
+            coarse[(k + unit // 2) // unit] = coarse.get((k + unit // 2) // unit, 0) + n
+        if want // unit <= 1 or bits_of(list(coarse.items()), want // unit) <= WORK:
+            break
+    picked = knapsack(sorted(coarse.items(), reverse=True), want // unit)
+    taken = {}
+    for k, n in lengths:
+        at = (k + unit // 2) // unit
+        taken[k] = min(n, picked.get(at, 0))
+        picked[at] = picked.get(at, 0) - taken[k]
+    lack = want - sum(k * n for k, n in taken.items())
+    sign = 1 if lack > 0 else -1
+    free = {k: n - taken[k] if sign > 0 else taken[k] for k, n in lengths}
+    left = abs(lack)
+    for k, _ in lengths:
+        if left > REACH and k <= left:
+            more = min(free[k], (left - REACH) // k + 1, left // k)
+            taken[k] += sign * more
+            free[k] -= more
+            left -= k * more
+    rest = [(k, n) for k, n in free.items() if n > 0]
+    if left <= REACH or bits_of(rest, left) <= WORK:
+        for k, n in knapsack(rest, left).items():
+            taken[k] += sign * n
+    return taken
+
+
 def fitted(counts: dict[int, int], target: float) -> tuple[int, dict[int, int]]:
     """(whole copies, further copies by length) of a source with counts documents of each length."""
     total = sum(k * n for k, n in counts.items())
@@ -102,10 +146,10 @@ def fitted(counts: dict[int, int], target: float) -> tuple[int, dict[int, int]]:
             taken[k] += more
             lack -= k * more
     miss, taken = filled(taken, lack) if lack <= REACH else (lack, taken)
-    if miss and rest <= REACH:
-        # Of few documents, those taken in proportion may stand in the way of a fit.
-        free, other = filled({}, rest)
-        taken = other if free < miss else taken
+    if miss:
+        # Those taken in proportion may stand in the way of a fit, or all that are left are longer than what lacks.
+        other = nearest(counts, rest)
+        taken = other if abs(rest - sum(k * n for k, n in other.items())) < miss else taken
     return copies, {k: n for k, n in taken.items() if n}
 
 

@@ -362,3 +362,26 @@ def test_a_large_loose_class_is_split_by_exact_similarity(spark, monkeypatch, ro
     assert all(similarity(sets[e["a"]], sets[e["b"]]) >= 0.8 for e in edges.collect())
     parts = {x["node"]: x["component"] for x in simhash.components(edges).collect()}
     assert {i: parts.get(i, i) for i in texts} == root and 1 < len(set(root.values())) < 80
+
+
+@pytest.mark.parametrize("work", [1 << 30, 1 << 16])
+def test_op10_fits_documents_beyond_the_reach(monkeypatch, work):
+    monkeypatch.setattr(mixing, "WORK", work)
+
+    def miss(counts, target):
+        copies, extra = mixing.fitted(counts, target)
+        assert all(0 <= n <= counts[k] for k, n in extra.items())
+        return abs(copies * sum(k * n for k, n in counts.items()) + sum(k * n for k, n in extra.items()) - target)
+
+    assert miss({100_000: 1, 80_000: 1}, 170_000) == 10_000
+    assert miss({200_000: 1, **dict.fromkeys(range(451, 551), 1)}, 150_000) == 50_000
+    assert miss({70_000: 3, 90_000: 2, 110_001: 1}, 250_000) == 0
+    r = random.Random(8)
+    for _ in range(20):
+        counts = {r.randint(70_000, 300_000): r.randint(1, 2) for _ in range(7)}
+        target = r.randint(1, sum(k * n for k, n in counts.items()) - 1)
+        sums = {0}
+        for k, n in counts.items():
+            sums = {s + k * c for s in sums for c in range(n + 1)}
+        best = min(abs(s - target) for s in sums)
+        assert miss(counts, target) <= best + (0 if work == 1 << 30 else 20_000)
