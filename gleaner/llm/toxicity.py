@@ -20,6 +20,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import aside
+
 ORDERS, BITS = (2, 3, 4, 5, 6), 22
 MAX_EACH, MAX_CHARS, MAX_FEATURES, MIN_DOCS = 4000, 64_000_000, 2_000, 4
 U = np.uint32
@@ -128,7 +130,9 @@ def train(docs: DataFrame, labels: DataFrame, **names) -> Model:
 
 
 def with_scores(docs: DataFrame, model: Model, text: str = "text", column: str = "score") -> DataFrame:
-    """docs plus the score of every whole text. The model, of fixed size, goes out as a broadcast."""
+    """docs plus the score of every whole text; a column of its name is kept with `_in` after it. The model, of fixed size, goes out as a
+    broadcast."""
+    docs = aside(docs, [column])
     slots = np.flatnonzero(model.weights)
     sent = docs.sparkSession.sparkContext.broadcast((slots.astype(np.int32), model.weights[slots], model.bias))
 
@@ -146,4 +150,4 @@ def with_scores(docs: DataFrame, model: Model, text: str = "text", column: str =
 
 def without_toxic(docs: DataFrame, labels: DataFrame, limit: float = 0.7) -> DataFrame:
     """docs that score below limit."""
-    return with_scores(docs, train(docs, labels), column="_toxicity").where(F.col("_toxicity") < limit).select(*docs.columns)
+    return with_scores(docs, train(docs, labels), column="__toxicity").where(F.col("__toxicity") < limit).select(*docs.columns)
