@@ -1,14 +1,16 @@
 """WARC archives with per-record Zstandard frames and a shared dictionary in a leading skippable frame.
 
-`train` builds the dictionary from a bounded sample of payloads (at most SAMPLE_RECORDS records, those with the smallest hash of
-the id, and SAMPLE_BYTES of each); `write_archives` classes records as response or revisit, writes one archive a task and
+`train` builds the dictionary from a bounded sample of payloads: at most SAMPLE_RECORDS records, those with the smallest hash of
+the id, and of a payload over SAMPLE_BYTES that many bytes in pieces from its whole length. Where the sample is too small to train on, its own
+bytes are the dictionary (as raw content); only a table without any payload gets an empty one. `write_archives` classes records as response or revisit, writes one archive a task and
 returns a manifest table; `read_archives` streams the archives back.
 
 Files are written under a name of their own for each attempt, and only the names of attempts that ended well are in the
 manifest, so lost or repeated tasks do no harm. Paths may be of any file system that pyarrow opens (file, hdfs, s3, gs).
-Null payloads are empty. Rows with equal ids are records of their own, told apart by type and order. An empty table makes an
-empty manifest. Equal payloads group by SHA-256: hot groups only ever meet as narrow rows (partial maximum, then a join that
-adaptive execution can split); payloads are dealt by id.
+Null payloads are empty. Rows with equal ids are records of their own, told apart by their place in the table (`common.rowed`). Of equal payloads
+one record is the response: that of the largest id, null below all, and among equal ids the last by URL and place; the others revisit its id
+(null if it has none). An empty table makes an empty manifest. Equal payloads group by SHA-256: hot groups only ever meet as narrow rows
+(partial maximum, then a join that adaptive execution can split); payloads are not dealt at all while the revisits fit a broadcast.
 """
 
 from __future__ import annotations
@@ -26,24 +28,34 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh_path, staged
+from .common import ROW, fitting, fresh_path, rowed, staged
 
 SKIPPABLE = 0x184D2A5D
 SAMPLE_RECORDS, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 32_768, 65_536
 CRLF = b"\r\n"
 
 
+def pieces_of(payload: bytes, most: int = SAMPLE_BYTES, piece: int = 4096) -> list[bytes]:
+    """The payload whole, or pieces at even steps over its whole length, most bytes in sum."""
+    if len(payload) <= most:
+        return [payload]
+    n = most // piece
+    return [payload[i * (len(payload) - piece) // (n - 1) :][:piece] for i in range(n)]
+
+
 def train(pages: DataFrame, key: str, payload: str, records: int = SAMPLE_RECORDS) -> bytes:
-    """Dictionary bytes, or none where the sample is too small to train on."""
-    ids = [r[0] for r in pages.select(key).where(F.col(key).isNotNull()).orderBy(F.xxhash64(key), key).limit(records).distinct().collect()]
-    if len(ids) < 16:
+    """The dictionary's bytes."""
+    picked = pages.select(F.col(key).alias("k"), F.encode(F.coalesce(payload, F.lit("")), "UTF-8").alias("b")).where(F.octet_length("b") > 0)
+    least = [tuple(r) for r in picked.select(F.xxhash64("k").alias("h"), "k").orderBy("h", "k").limit(records).collect()]
+    if not least:
         return b""
-    sample = [bytes(r[0]) for r in pages.where(F.col(key).isin(ids)).select(F.substring(F.encode(F.coalesce(payload, F.lit("")), "UTF-8"), 1, SAMPLE_BYTES)).limit(records).collect()]
-    sample.sort()
+    kept = picked.where(F.xxhash64("k") <= least[-1][0])
+    # A few rows more than `records` where ids repeat; read one after the other.
+    sample = sorted(x for r in kept.limit(2 * records).toLocalIterator() for x in pieces_of(bytes(r["b"])))
     try:
         return zstandard.train_dictionary(DICTIONARY_BYTES, [x for x in sample if len(x) >= 64]).as_bytes()
     except zstandard.ZstdError:
-        return b""
+        return b"".join(sample)[-DICTIONARY_BYTES:]
 
 
 def opened(path: str, mode: str):
@@ -85,15 +97,16 @@ def parsed(data: bytes) -> tuple[dict[str, str], bytes]:
     return fields, rest[:n]
 
 
-def classed(pages: DataFrame, key: str, payload: str, least: int = 0) -> DataFrame:
-    """(k, strong, refers) of the revisits: id, SHA-256 of the payload, and the id of the response that it repeats."""
+def classed(rows: DataFrame, key: str, url: str, payload: str, least: int = 0) -> DataFrame:
+    """(ROW, again, refers) of the revisits among rows, which have ROW: again is true, refers the id of the response."""
     body = F.encode(F.coalesce(F.col(payload), F.lit("")), "UTF-8")
-    narrow = pages.select(F.col(key).alias("k"), F.sha2(body, 256).alias("strong"), F.octet_length(body).alias("length"))
-    groups = narrow.where(F.col("length") >= least).groupBy("strong").agg(F.max("k").alias("last"), F.count("*").alias("copies"))
+    place = F.struct(F.col(key).isNotNull(), F.col(key).alias("k"), F.coalesce(url, F.lit("")), *ROW)
+    narrow = rows.select(*ROW, place.alias("place"), F.sha2(body, 256).alias("strong"), F.octet_length(body).alias("length"))
+    groups = narrow.where(F.col("length") >= least).groupBy("strong").agg(F.max("place").alias("last"), F.count("*").alias("copies"))
     # Staged, so that the join is dealt for itself and a hot payload's rows can be split.
     groups = staged(groups.where("copies > 1").select("strong", "last"), "copies")
-    refers = F.when(F.col("k") < F.col("last"), F.col("last"))
-    return narrow.join(groups, "strong").select("k", "strong", refers.alias("refers")).where("refers is not null").distinct()
+    met = narrow.join(groups, "strong").where(F.col("place") < F.col("last"))
+    return staged(met.select(*ROW, F.lit(True).alias("again"), F.col("last.k").alias("refers")), "revisits")
 
 
 def write_archives(pages: DataFrame, key: str = "page_id", url: str = "url", payload: str = "html", least: int = 0, level: int = 6, directory: str | None = None) -> DataFrame:
@@ -101,22 +114,24 @@ def write_archives(pages: DataFrame, key: str = "page_id", url: str = "url", pay
     spark = pages.sparkSession
     directory = directory or fresh_path(spark, "warc")
     dictionary = train(pages, key, payload)
-    rows = pages.select(F.col(key).alias("k"), F.col(url).cast("string").alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body"))
-    rows = rows.withColumn("strong", F.sha2(F.encode("body", "UTF-8"), 256)).join(classed(pages, key, payload, least), ["k", "strong"], "left").drop("strong")
+    pages = rowed(pages.select(F.col(key).cast("long").alias("k"), F.col(url).cast("string").alias("url"), F.coalesce(F.col(payload), F.lit("")).alias("body")))
+    rows = pages.join(fitting(classed(pages, "k", "url", "body", least), 64), ROW, "left")
+    # Ids go as text: pandas would make a column with nulls one of floats.
+    rows = rows.select(F.col("k").cast("string").alias("k"), "url", "body", "again", F.col("refers").cast("string").alias("refers"))
 
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         trained = zstandard.ZstdCompressionDict(dictionary) if dictionary else None
         packer = zstandard.ZstdCompressor(level=level, dict_data=trained, write_checksum=True)
         path, n, size, out = f"{directory}/part-{TaskContext.get().partitionId():06d}-{uuid.uuid4().hex}.warc.zst", 0, 0, None
         for part in parts:
-            for k, link, body, refers in zip(part["k"], part["url"], part["body"], part["refers"], strict=True):
+            for k, link, body, again, refers in zip(part["k"], part["url"], part["body"], part["again"], part["refers"], strict=True):
                 if out is None:
                     out = opened(path, "w")
                     out.write(struct.pack("<II", SKIPPABLE, len(dictionary)) + dictionary)
                 data = body.encode("utf-8")
                 digest = base64.b32encode(hashlib.sha1(data).digest()).decode()
-                again = None if pd.isna(refers) else str(int(refers))
-                frame = packer.compress(record("revisit" if again else "response", quote(link or "", safe=":/?&=#%"), "" if pd.isna(k) else str(int(k)), digest, len(data), b"" if again else data, again))
+                first = None if again is None or again is pd.NA else refers or ""
+                frame = packer.compress(record("response" if first is None else "revisit", quote(link or "", safe=":/?&=#%"), k or "", digest, len(data), data if first is None else b"", first))
                 out.write(frame)
                 n, size = n + 1, size + len(frame)
         if out is not None:
@@ -168,8 +183,8 @@ def read_archives(manifest: DataFrame, verify: bool = True) -> DataFrame:
                         if kind == "response" and verify and (len(body), base64.b32encode(hashlib.sha1(body).digest()).decode()) != (length, digest):
                             raise ValueError("a stored payload does not match its digest")
                         uid = fields["WARC-Record-ID"][len("<urn:page:") : -1]
-                        refers = fields.get("WARC-Refers-To")
-                        rows.append((int(uid) if uid else None, length, digest, kind, int(refers[len("<urn:page:") : -1]) if refers else None))
+                        refers = fields.get("WARC-Refers-To", "")[len("<urn:page:") : -1]
+                        rows.append((int(uid) if uid else None, length, digest, kind, int(refers) if refers else None))
                         if len(rows) == 5000:
                             yield frame(rows)
                             rows = []
