@@ -4,15 +4,18 @@
 (64 samples a row, lossless), keyed by SHA-256; `read_store` reads the stored bytes back, decodes them and computes
 features; `resolve` joins references to the store by digest, and `reassemble` puts items back in page order.
 
+A figure's caption, before or after its media and of any number of blocks, goes to all media of the figure; outside a figure it is text.
+References are those of `src`, else of `data-src` or the first of `srcset`, of `poster` (an item of its own) and of an object's `data`.
+
 Nulls: null HTML is an empty sequence, a null payload is empty (one row of 64 zero samples); a reference whose digest the
-store lacks keeps null payload columns. Repeated rows stay repeated. A hot digest is one row in the store, so the digest join
+store lacks keeps null payload columns. Repeated rows stay repeated. Columns of the input whose names an output column takes are kept with `_in`
+after them. A hot digest is one row in the store, so the digest join
 has its skew on the reference side only, where adaptive execution can split it; payload bytes never take part in a shuffle.
 """
 
 from __future__ import annotations
 
 import hashlib
-import html as entities
 import struct
 import zlib
 from collections.abc import Iterator
@@ -23,13 +26,23 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import fresh_path, staged
+from .common import aside, fresh_path, staged
 
 ITEM = "struct<pos:int,kind:string,text:string,ref:string,caption:string>"
 ROW = 64
 PNG_HEAD = b"\x89PNG\r\n\x1a\n"
-MEDIA_TAGS = {"img", "video", "audio", "source", "embed"}
+MEDIA_TAGS = {"img", "video", "audio", "source", "embed", "object"}
+SILENT = {"script", "style", "template", "noscript", "title"}
 BLOCKS = {"p", "div", "li", "h1", "h2", "h3", "h4", "h5", "h6", "td", "th", "section", "article", "blockquote", "pre", "figure", "figcaption", "br"}
+FIELDS = ["pos", "kind", "text", "ref", "caption"]
+
+
+class _Figure:
+    """The numbers of a figure's media, and its caption's blocks."""
+
+    def __init__(self) -> None:
+        self.media: list[int] = []
+        self.caption: list[str] = []
 
 
 class _Sequence(HTMLParser):
@@ -39,70 +52,98 @@ class _Sequence(HTMLParser):
         super().__init__(convert_charrefs=True)
         self.items: list[dict] = []
         self.words: list[str] = []
-        self.figure: list[int] | None = None
-        self.in_caption = False
-        self.silent = 0
+        self.figures: list[_Figure] = []
+        self.captions = 0
+        self.silent: list[str] = []
 
     def flush(self) -> None:
         text = " ".join("".join(self.words).split())
         self.words = []
         if not text:
             return
-        if self.in_caption and self.figure:
-            for i in self.figure:
-                self.items[i]["caption"] = text
+        if self.captions and self.figures:
+            self.figures[-1].caption.append(text)
         else:
             self.items.append({"kind": "text", "text": text, "ref": None, "caption": None})
 
+    def refer(self, kind: str, ref: str, alt: str | None) -> None:
+        for figure in self.figures[-1:]:
+            figure.media.append(len(self.items))
+        self.items.append({"kind": kind, "text": None, "ref": ref, "caption": alt})
+
+    def shut_figure(self) -> None:
+        figure = self.figures.pop()
+        if figure.caption:
+            for i in figure.media:
+                self.items[i]["caption"] = " ".join(figure.caption)
+            if not figure.media:
+                self.items.append({"kind": "text", "text": " ".join(figure.caption), "ref": None, "caption": None})
+
     def handle_starttag(self, tag, attrs):
-        if tag in ("script", "style"):
-            self.silent += 1
+        if tag == "body":
+            self.silent = []
+        if tag in SILENT:
+            self.flush()
+            self.silent.append(tag)
+        if self.silent:
+            return
         if tag in BLOCKS or tag in MEDIA_TAGS:
             self.flush()
         if tag == "figure":
-            self.figure = []
+            self.figures.append(_Figure())
         elif tag == "figcaption":
-            self.in_caption = True
-        elif tag in MEDIA_TAGS and (ref := dict(attrs).get("src")):
-            if self.figure is not None:
-                self.figure.append(len(self.items))
-            self.items.append({"kind": tag, "text": None, "ref": ref, "caption": dict(attrs).get("alt")})
+            self.captions += 1
+        elif tag in MEDIA_TAGS:
+            own = dict(attrs)
+            first = (own.get("srcset") or own.get("data-srcset") or "").split(",")[0].split()
+            ref = own.get("data") if tag == "object" else own.get("src") or own.get("data-src") or (first[0] if first else None)
+            if ref:
+                self.refer(tag, ref, own.get("alt"))
+            if own.get("poster"):
+                self.refer("poster", own["poster"], own.get("alt"))
 
     def handle_endtag(self, tag):
-        if tag in ("script", "style"):
-            self.silent = max(0, self.silent - 1)
+        if tag in self.silent:
+            while self.silent.pop() != tag:
+                pass
+            return
+        if self.silent:
+            return
         if tag in BLOCKS:
             self.flush()
         if tag == "figcaption":
-            self.in_caption = False
-        elif tag == "figure":
-            self.figure = None
+            self.captions = max(0, self.captions - 1)
+        elif tag == "figure" and self.figures:
+            self.shut_figure()
+            self.captions = 0 if not self.figures else self.captions
 
     def handle_data(self, data):
         if not self.silent:
             self.words.append(data)
 
+    def finished(self) -> list[dict]:
+        self.close()
+        self.flush()
+        while self.figures:
+            self.shut_figure()
+        return self.items
+
 
 def parse_items(page: str | None) -> list[dict]:
     p = _Sequence()
     p.feed(page or "")
-    p.close()
-    p.flush()
-    return [{"pos": i, **x} for i, x in enumerate(p.items)]
+    return [{"pos": i, **x} for i, x in enumerate(p.finished())]
 
 
 def parse_sequences(pages: DataFrame, html: str = "html") -> DataFrame:
     """pages without the HTML column, plus `items`: array of (pos, kind, text, ref, caption) in page order."""
-    kept = [c for c in pages.columns if c not in (html, "items")]
-    fields = {f.name: f.dataType.simpleString() for f in pages.schema}
+    pages = pages if html == "items" else aside(pages, ["items"])
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in parts:
-            out = part[kept].copy()
-            out["items"] = [parse_items(x) for x in part[html]]
-            yield out
+    @F.pandas_udf(f"array<{ITEM}>")
+    def items(part: pd.Series) -> pd.Series:
+        return pd.Series([parse_items(x) for x in part], dtype=object)
 
-    return pages.select(*kept, html).mapInPandas(run, ", ".join([*(f"`{c}` {fields[c]}" for c in kept), f"items array<{ITEM}>"]))
+    return pages.select(*[c for c in pages.columns if c != html], items(F.col(html)).alias("items"))
 
 
 def padded(payload: Column, unit: int = ROW) -> Column:
@@ -199,6 +240,7 @@ def read_store(store: DataFrame) -> DataFrame:
 def resolve(sequences: DataFrame, media: DataFrame, scheme: str = "sha256:") -> DataFrame:
     """One row an item: the columns of sequences but `items`, those of the item, and those of media where `ref` is scheme plus a
     stored digest (else null)."""
+    sequences = aside(sequences, [*FIELDS, *media.columns])
     kept = [c for c in sequences.columns if c != "items"]
     items = sequences.select(*kept, F.explode_outer("items").alias("item")).select(*kept, "item.*")
     wanted = F.when(F.col("ref").startswith(scheme), F.substring("ref", len(scheme) + 1, 64))
@@ -208,11 +250,3 @@ def resolve(sequences: DataFrame, media: DataFrame, scheme: str = "sha256:") ->
 def reassemble(items: DataFrame, key: str, columns: list[str]) -> DataFrame:
     """Items of each key as one array again, in position order, so that captions and payload columns stay aligned."""
     return items.groupBy(key).agg(F.array_sort(F.collect_list(F.struct("pos", *columns))).alias("items"))
-
-
-def escape(c: Column) -> Column:
-    return F.replace(F.replace(F.replace(c, F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;")), F.lit('"'), F.lit("&quot;"))
-
-
-def unescape(text: str) -> str:
-    return entities.unescape(text)
