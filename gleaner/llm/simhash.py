@@ -1,22 +1,27 @@
 """SimHash near-duplicates with a Gray-order hierarchical index.
 
 A signature is one or more 64-bit words; bit j of word 0 is the majority of bit j over the XXH64 (seed 42) of the word shingles,
-further words take the majority over a mixed copy of the same hashes. Two signatures are candidates where a band (a run of bits)
-differs in at most `radius` bits, and are linked where all bits differ in at most `limit`.
+further words take the majority over a mixed copy of the same hashes.
 
-Candidates of a band are found exactly: the band is cut into radius + 1 blocks, of which a pair must share one, so each
-signature goes once to each block's bucket. A bucket builds its index: codes sorted by Gray rank, runs of FAN codes become a
-node that holds the bits all of them share, runs of nodes become upper nodes. Two nodes are walked together from the top; the
-differences among the bits that both have fixed so far bound those of every pair below, and over `radius` the whole pair of groups
-is dropped, as it is where both already lie in one class. A bucket returns the edges of a spanning forest, never its pairs.
+`GrayIndex` finds all pairs of codes within a radius: codes sorted by Gray rank, runs of FAN codes become a node that holds the bits all of
+them share, runs of nodes become upper nodes. Two nodes are walked together from the top; the differences among the bits that
+both have fixed so far bound those of every pair below, and over the radius the whole pair of groups is dropped, as it is where
+both already lie in one class. A bucket returns the edges of a spanning forest, never its pairs.
+
+Two ways to deal signatures to buckets:
+
+- `links` (Plan CLOSE: 64 bits, 2 may differ) is exact: the code is cut into radius + 1 blocks, of which a pair must share one.
+- `likely_links` (Sketch, for a similarity) draws sets of bits; a pair meets in every table where it agrees on the set's bits, and is linked where its
+  two check words differ in few bits. As many bits as bring a bucket to PER_BUCKET signatures, as many tables as miss a pair at the wanted
+  similarity with a chance of `miss` at any size of the input.
 
 Only distinct signatures are dealt, each with the smallest id of its group, so a group of copies costs one row. A bucket over
-HOT distinct signatures is dealt again by the blocks of its other bits, by the same argument, without loss.
+HOT signatures is cut into parts, and each two parts meet in a task, without loss.
 
 Null text is empty; without words the signature is all zeros and links like any other. Rows with equal ids share
 their class only through equal signatures; a null id never is a class's name unless the group has no other.
 
-`one_each` takes links as candidates only. Pairs that may be similar lie in one loose class of candidates; inside it, the sets of shingles
+`one_each` takes links as candidates only. Texts that may be similar lie in one loose class of candidates; inside it, the sets of shingles
 decide, by a join on the rarest shingles (`similar_edges`) that misses no pair of the class and never lists the pairs of one group.
 """
 
@@ -25,6 +30,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import accumulate
+from math import acos, ceil, log, log2, pi
+from random import Random
 
 import numpy as np
 import pandas as pd
@@ -32,47 +39,70 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged, text_or_empty
+from .common import fitting, staged, text_or_empty
 
 FAN, HOT, SEED = 16, 60_000, 42
+#: Signatures to a bucket of a drawn set of bits, and to one call of the worker.
+PER_BUCKET, PACK = 512, 50_000
 #: Characters of text whose sets of shingles are compared in one task.
-ROOM = 2_000_000
+ROOM = 3_000_000
 U = np.uint64
 
 
 @dataclass(frozen=True)
 class Plan:
-    """shingle: words in a shingle; words: 64-bit words of a signature; width, radius: of a band; limit: of all bits; distinct: whether
-    a repeated shingle counts once."""
+    """shingle: words in a shingle; radius: bits of 64 that may differ."""
 
     shingle: int = 3
-    words: int = 1
-    width: int = 64
     radius: int = 2
-    limit: int = 2
+    words: int = 1
     distinct: bool = False
 
-    @property
-    def bands(self) -> list[tuple[int, int]]:
-        """(word, shift) of each band."""
-        return [(w, s) for w in range(self.words) for s in range(0, 64, self.width)]
-
     @property
     def blocks(self) -> list[tuple[int, int]]:
-        """(shift, width) within a band."""
-        n = self.radius + 1
-        cuts = [round(i * self.width / n) for i in range(n + 1)]
+        """(shift, width) of the blocks that the code is cut into."""
+        cuts = [round(i * 64 / (self.radius + 1)) for i in range(self.radius + 2)]
         return [(a, b - a) for a, b in zip(cuts, cuts[1:], strict=False)]
 
 
 #: Links at 2 or fewer differing bits of 64, 3-word shingles.
 CLOSE = Plan()
-#: Candidates for a Jaccard similarity of ALIKE or more of the sets of five-word shingles. The share of differing bits at J is
-#: acos(2J / (1 + J)) / pi, 0.1515 at 0.8 or 58 of 384 bits, with a deviation of 7; 90 bits leave 4.5 deviations. Twelve bands of 32 bits at
-#: 4 differing bits miss 1 pair in 1,000 at 0.8.
-SIMILAR = Plan(shingle=5, words=6, width=32, radius=4, limit=90, distinct=True)
-#: Numerator and denominator, so that the test is exact.
-ALIKE = (4, 5)
+
+
+@dataclass(frozen=True)
+class Sketch:
+    """shingle: words in a shingle, each distinct one counted once; words: 64-bit words of a signature, of which the first two are checked: one may
+    differ in `radius` bits, both in `limit`; alike: the similarity wanted, as numerator and denominator so that the exact test is exact;
+    miss: chance to miss a pair of that similarity; seed: of the drawn bits.
+
+    Bits of sets with Jaccard similarity J differ with a chance of acos(2J / (1 + J)) / pi, 0.1515 at 0.8: 9.7 of a check word and 19.4 of both, with
+    deviations of 2.9 and 4.1; radius and limit leave over four deviations. Of unrelated signatures 5 in 10 million are within the limit."""
+
+    shingle: int = 5
+    words: int = 4
+    radius: int = 23
+    limit: int = 36
+    alike: tuple[int, int] = (4, 5)
+    miss: float = 0.003
+    seed: int = 11
+    distinct: bool = True
+
+    def tables(self, n: int) -> list[list[int]]:
+        """The drawn sets of bits, each as one mask a word, for n signatures."""
+        j = self.alike[0] / self.alike[1]
+        agree = 1 - acos(2 * j / (1 + j)) / pi
+        bits = max(1, round(log2(max(2.0, n / PER_BUCKET))))
+        r, out = Random(self.seed), []
+        for _ in range(ceil(log(self.miss) / log(1 - agree**bits))):
+            masks = [0] * self.words
+            for b in r.sample(range(64 * self.words), bits):
+                masks[b // 64] |= 1 << b % 64
+            out.append([m - (1 << 64) if m >> 63 else m for m in masks])
+        return out
+
+
+#: Five-word shingles, a similarity of 0.8 or more.
+SIMILAR = Sketch()
 
 
 def shingle_hashes(text: str | None, k: int) -> np.ndarray:
@@ -97,34 +127,32 @@ def mixed(h: np.ndarray, i: int) -> np.ndarray:
     return z ^ (z >> U(31))
 
 
-def signature(text: str | None, plan: Plan) -> np.ndarray:
+def signature(text: str | None, plan: Plan | Sketch) -> np.ndarray:
     h = shingle_hashes(text, plan.shingle)
     h = np.unique(h) if plan.distinct else h
     out = np.zeros(plan.words, U)
     for i in range(plan.words if len(h) else 0):
         ones = np.zeros(64, np.int64)
-        for a in range(0, len(h), 1 << 15):
-            part = mixed(h[a : a + (1 << 15)], i)
-            ones += np.unpackbits(part.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        # Sums of up to 255 bits fit a byte.
+        for a in range(0, len(h), 255 * 128):
+            bits = np.unpackbits(mixed(h[a : a + 255 * 128], i).astype("<u8", copy=False).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+            whole = len(bits) // 255 * 255
+            ones += bits[:whole].reshape(-1, 255, 64).sum(axis=1, dtype=np.uint8).sum(axis=0, dtype=np.int64) + bits[whole:].sum(axis=0, dtype=np.uint8)
         out[i] = np.packbits(2 * ones > len(h), bitorder="little").view("<u8")[0]
     return out
 
 
-def fingerprints(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str = "text", own: bool = False) -> DataFrame:
-    """(k, w0, w1, ...): key and the words of the signature, as signed longs; with own also h, the hash of the text, before them."""
+def fingerprints(docs: DataFrame, plan: Plan | Sketch = CLOSE, key: str = "doc_id", text: str = "text", own: bool = False) -> DataFrame:
+    """(k, w0, w1, ...): key and the words of the signature, as signed longs; with own also h, the hash of the text, before them. Only texts go
+    to the workers."""
     names = [f"w{i}" for i in range(plan.words)]
 
-    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in parts:
-            found = np.array([signature(t, plan) for t in part["t"]], U).reshape(-1, plan.words).view(np.int64)
-            out = pd.DataFrame(found, columns=names)
-            if own:
-                out.insert(0, "h", part["h"].to_numpy())
-            out.insert(0, "k", part["k"].astype("Int64").to_numpy(dtype=object, na_value=None))
-            yield out.astype({"k": "Int64"})
+    @F.pandas_udf(", ".join(f"{n} long" for n in names))
+    def signed(texts: pd.Series) -> pd.DataFrame:
+        return pd.DataFrame(np.array([signature(t, plan) for t in texts], U).reshape(-1, plan.words).view(np.int64), columns=names)
 
-    columns = [F.col(key).cast("long").alias("k"), F.col(text).alias("t"), *([text_hash(text).alias("h")] if own else [])]
-    return docs.select(*columns).mapInPandas(run, ", ".join(["k long", *(["h long"] if own else []), *(f"{n} long" for n in names)]))
+    kept = [F.col(key).cast("long").alias("k"), *([text_hash(text).alias("h")] if own else [])]
+    return docs.select(*kept, signed(F.col(text)).alias("s")).select("k", *(["h"] if own else []), "s.*")
 
 
 def text_hash(text: str) -> Column:
@@ -145,6 +173,9 @@ class GrayIndex:
     def __init__(self, codes: np.ndarray, width: int) -> None:
         self.order = np.argsort(gray_rank(codes), kind="stable")
         pattern = codes[self.order]
+        self.n = len(codes)
+        #: The codes by run of FAN, the last run filled up with its last code.
+        self.runs = np.pad(pattern, (0, -len(pattern) % FAN), mode="edge").reshape(-1, FAN) if len(pattern) else pattern.reshape(0, FAN)
         mask = np.full(len(codes), (1 << width) - 1, U)
         self.levels = [(pattern, mask)]
         while len(pattern) > FAN:
@@ -157,28 +188,32 @@ class GrayIndex:
     def pairs(self, radius: int, joined=None, most: int = 1 << 19) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """Positions (a < b, in Gray order) of codes within radius, in chunks. joined(a, b, span): which pairs of nodes, of span codes
         each, need no look."""
-        top = len(self.levels) - 1
-        n = len(self.levels[top][0])
-        a, b = np.triu_indices(n, 0 if top else 1)
-        work = [(top, a, b)]
+        top = max(1, len(self.levels) - 1)
+        n = len(self.levels[top][0]) if top < len(self.levels) else len(self.runs)
+        work = [(top, *np.triu_indices(n))]
         while work:
             level, a, b = work.pop()
-            pattern, mask = self.levels[level]
-            near = np.bitwise_count((pattern[a] ^ pattern[b]) & mask[a] & mask[b]) <= radius
-            a, b = a[near], b[near]
-            if not level:
-                if len(a):
-                    yield a, b
-                continue
+            if level < len(self.levels):
+                pattern, mask = self.levels[level]
+                near = np.bitwise_count((pattern[a] ^ pattern[b]) & mask[a] & mask[b]) <= radius
+                a, b = a[near], b[near]
             if joined is not None and len(a):
                 open_ = ~joined(a, b, FAN**level)
                 a, b = a[open_], b[open_]
-            below, step = len(self.levels[level - 1][0]), np.arange(FAN)
             for i in range(0, len(a), max(1, most // FAN**2)):
                 x, y = a[i : i + most // FAN**2], b[i : i + most // FAN**2]
+                if level == 1:
+                    # The last level: each code of one run against each of the other.
+                    which, p, q = np.nonzero(np.bitwise_count(self.runs[x][:, :, None] ^ self.runs[y][:, None, :]) <= radius)
+                    p, q = x[which] * FAN + p, y[which] * FAN + q
+                    ok = (p < q) & (q < self.n)
+                    if ok.any():
+                        yield p[ok], q[ok]
+                    continue
+                below, step = len(self.levels[level - 1][0]), np.arange(FAN)
                 p = np.repeat(x[:, None] * FAN + step, FAN, axis=1).ravel()
                 q = np.tile(y[:, None] * FAN + step, FAN).ravel()
-                ok = (p < below) & (q < below) & ((p < q) | ((p == q) & (level > 1)))
+                ok = (p < below) & (q < below) & (p <= q)
                 work.append((level - 1, p[ok], q[ok]))
 
 
@@ -205,74 +240,85 @@ class Classes:
         return (low[a] == high[a]) & (low[b] == high[b]) & (low[a] == low[b])
 
 
-def bucket_edges(ids: np.ndarray, words: np.ndarray, band: tuple[int, int], block: tuple[int, int], plan: Plan) -> tuple[np.ndarray, np.ndarray]:
-    """Edges (id, id of its class's root) of a bucket whose members share a block; only pairs that share the block are looked at."""
-    full = U((1 << plan.width) - 1) if plan.width < 64 else U(0xFFFFFFFFFFFFFFFF)
-    code = (words[:, band[0]] >> U(band[1])) & full
-    low, wide = block
-    # The block's bits go to the top, where Gray order sorts by them first.
-    rest = (code & U((1 << low) - 1)) | ((code >> U(low + wide)) << U(low))
-    turned = (((code >> U(low)) & U((1 << wide) - 1)) << U(plan.width - wide)) | rest
-    index = GrayIndex(turned, plan.width)
-    ids, words = ids[index.order], words[index.order]
+def spanning(ids: np.ndarray, codes: np.ndarray, radius: int, words: np.ndarray | None = None, limit: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (id, id of its class's root) that span the classes of codes within radius and, if given, words (a row an id) within limit."""
+    index = GrayIndex(codes, 64)
+    ids = ids[index.order]
+    words = words[index.order] if words is not None else None
     classes = Classes(len(ids))
-    for a, b in index.pairs(plan.radius, classes.joined):
-        if plan.words > 1:
-            apart = np.zeros(len(a), np.int64)
-            for w in range(plan.words):
-                apart += np.bitwise_count(words[a, w] ^ words[b, w])
-            a, b = a[apart <= plan.limit], b[apart <= plan.limit]
+    for a, b in index.pairs(radius, classes.joined):
+        if words is not None:
+            near = sum(np.bitwise_count(words[a, w] ^ words[b, w]).astype(np.int64) for w in range(words.shape[1])) <= limit
+            a, b = a[near], b[near]
         classes.unite(a, b)
     i = np.flatnonzero(classes.root != np.arange(len(ids)))
     return ids[i], ids[classes.root[i]]
 
 
+def turned(codes: np.ndarray, block: tuple[int, int]) -> np.ndarray:
+    """codes with the block's bits at the top, where Gray order sorts by them first."""
+    low, wide = block
+    rest = (codes & U((1 << low) - 1)) | ((codes >> U(low + wide) << U(low)) if low + wide < 64 else U(0))
+    return (((codes >> U(low)) & U((1 << wide) - 1)) << U(64 - wide)) | rest
+
+
+def dealt(rows: DataFrame, bucket: list[str], most: int) -> DataFrame:
+    """rows (id, ..., bucket) plus (i, j): buckets over HOT rows are cut into parts, and each two parts i <= j meet. most: rows that a bucket may
+    have, at most."""
+    alone = rows.withColumns({"i": F.lit(0), "j": F.lit(0), "parts": F.lit(1)})
+    if most <= HOT:
+        return alone
+    hot = rows.groupBy(*bucket).agg(F.count("*").alias("n")).where(F.col("n") > HOT).select(*bucket, F.ceil(F.col("n") / max(1, HOT // 2)).cast("int").alias("parts"))
+    hot = staged(hot, "hot")
+    if hot.isEmpty():
+        return alone
+    met = rows.join(fitting(hot, 64), bucket, "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
+    met = met.withColumn("p", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).withColumn("q", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    return met.withColumns({"i": F.least("p", "q"), "j": F.greatest("p", "q")}).drop("p", "q")
+
+
 def links(groups: DataFrame, plan: Plan, per_bucket: int = 3000) -> DataFrame:
-    """Edges (a, b) between the ids of groups (id, w0, ...) that span the classes of every bucket. A bucket key takes the
-    leading bits of the block, as many as bring a bucket to about per_bucket rows, so that tasks have whole subtrees to prune."""
-    names = [f"w{i}" for i in range(plan.words)]
+    """Edges (a, b) between the ids of groups (id, w0) that span the classes of every bucket. A bucket key takes the
+    leading bits of a block, as many as bring a bucket to about per_bucket rows, so that tasks have whole subtrees to prune."""
     n = groups.count()
-    want = max(0, (max(1, n) // per_bucket).bit_length())
+    want = max(0, (n // per_bucket).bit_length())
     keys = []
-    for i, (w, s) in enumerate(plan.bands):
-        code = F.shiftrightunsigned(F.col(f"w{w}"), s)
-        for j, (low, wide) in enumerate(plan.blocks):
-            block = F.shiftrightunsigned(code, low).bitwiseAND((1 << wide) - 1)
-            keys.append(F.struct(F.lit(i).alias("band"), F.lit(j).alias("block"), F.shiftrightunsigned(block, max(0, wide - want)).alias("value")))
-    spread = groups.select("id", *names, F.explode(F.array(*keys)).alias("at")).select("id", *names, "at.*", F.lit(-1).alias("sub"), F.lit(0).cast("long").alias("part"))
-    # Buckets over HOT are dealt again by the blocks of their other bits.
-    sizes = spread.groupBy("band", "block", "value").agg(F.count("*").alias("n")).where(F.col("n") > HOT)
-    if n > HOT and (hot := [tuple(r)[:3] for r in sizes.limit(10_001).collect()]):
-        if len(hot) > 10_000:
-            raise ValueError("over 10,000 buckets are hot: raise the width of a band")
-        spread = spread.join(F.broadcast(groups.sparkSession.createDataFrame(hot, "band int, block int, value long").withColumn("hot", F.lit(True))), ["band", "block", "value"], "left")
-        subs = []
-        for j in range(len(plan.blocks)):
-            code = F.lit(None).cast("long")
-            for i, (w, s) in enumerate(plan.bands):
-                for b, (low, wide) in enumerate(plan.blocks):
-                    # Of the bits outside block b, blocks of equal width again.
-                    m = plan.width - wide
-                    cut = [round(x * m / (plan.radius + 1)) for x in range(plan.radius + 2)]
-                    whole = F.shiftrightunsigned(F.col(f"w{w}"), s)
-                    rest = whole.bitwiseAND((1 << low) - 1).bitwiseOR(F.shiftleft(F.shiftrightunsigned(whole, low + wide), low))
-                    # With the exact block value, so that no pair outside the block is needed here.
-                    value = F.shiftrightunsigned(rest, cut[j]).bitwiseAND((1 << (cut[j + 1] - cut[j])) - 1)
-                    exact = F.shiftrightunsigned(whole, low).bitwiseAND((1 << wide) - 1)
-                    code = F.when((F.col("band") == i) & (F.col("block") == b), F.xxhash64(value, exact)).otherwise(code)
-            subs.append(F.struct(F.lit(j).alias("sub"), code.alias("part")))
-        cold = F.array(F.struct(F.lit(-1).alias("sub"), F.lit(0).cast("long").alias("part")))
-        spread = spread.drop("sub", "part").withColumn("more", F.explode(F.when(F.col("hot"), F.array(*subs)).otherwise(cold))).select("id", *names, "band", "block", "value", "more.*")
+    for j, (low, wide) in enumerate(plan.blocks):
+        block = F.shiftrightunsigned("w0", low).bitwiseAND((1 << wide) - 1)
+        keys.append(F.struct(F.lit(j).alias("block"), F.shiftrightunsigned(block, max(0, wide - want)).alias("value")))
+    spread = dealt(groups.select("id", "w0", F.explode(F.array(*keys)).alias("at")).select("id", "w0", "at.*"), ["block", "value"], n)
 
     def run(part: pd.DataFrame) -> pd.DataFrame:
-        if len(part) < 2:
-            return pd.DataFrame({"a": [], "b": []}).astype("int64")
-        i, j = int(part["band"].iloc[0]), int(part["block"].iloc[0])
-        words = np.ascontiguousarray(part[names].to_numpy(dtype=np.int64)).view(U)
-        a, b = bucket_edges(part["id"].to_numpy(dtype=np.int64), words, plan.bands[i], plan.blocks[j], plan)
+        codes = part["w0"].to_numpy(dtype=np.int64).view(U)
+        a, b = spanning(part["id"].to_numpy(dtype=np.int64), turned(codes, plan.blocks[int(part["block"].iloc[0])]), plan.radius)
         return pd.DataFrame({"a": a, "b": b})
 
-    return spread.groupBy("band", "block", "value", "sub", "part").applyInPandas(run, "a long, b long").distinct()
+    return spread.groupBy("block", "value", "i", "j").applyInPandas(run, "a long, b long").distinct()
+
+
+def likely_links(groups: DataFrame, plan: Sketch) -> DataFrame:
+    """Edges (a, b) between the ids of groups (id, w0, ...) that are probably similar. Buckets are packed some PACK rows to a call."""
+    n = groups.count()
+    tables = plan.tables(n)
+    keys = [F.xxhash64(F.lit(t), *(F.col(f"w{w}").bitwiseAND(F.lit(m).cast("long")) for w, m in enumerate(masks) if m)) for t, masks in enumerate(tables)]
+    spread = dealt(groups.select("id", "w0", "w1", F.explode(F.array(*keys)).alias("bucket")), ["bucket"], n)
+    packs = n * len(tables) // PACK + 1
+    pack = F.when(F.col("parts") > 1, F.col("bucket")).otherwise(F.pmod("bucket", F.lit(packs)))
+    spread = spread.select("id", "w0", "w1", "bucket", (F.col("parts") > 1).alias("cut"), pack.alias("pack"), "i", "j")
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values("bucket", kind="stable")
+        ids, words = part["id"].to_numpy(dtype=np.int64), np.ascontiguousarray(part[["w0", "w1"]].to_numpy(dtype=np.int64)).view(U)
+        bucket = part["bucket"].to_numpy()
+        starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+        out = []
+        for s, e in zip(starts, np.r_[starts[1:], len(bucket)], strict=True):
+            if e - s > 1:
+                out.append(spanning(ids[s:e], words[s:e, 0], plan.radius, words[s:e], plan.limit))
+        a, b = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (ids[:0], ids[:0])
+        return pd.DataFrame({"a": a, "b": b}).drop_duplicates()
+
+    return spread.groupBy("cut", "pack", "i", "j").applyInPandas(run, "a long, b long").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -298,8 +344,8 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def classes(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, w0, ..., component_id), one row a row of docs."""
-    names = [f"w{i}" for i in range(plan.words)]
+    """(key, w0, component_id), one row a row of docs."""
+    names = ["w0"]
     prints = staged(fingerprints(docs, plan, key, text), "prints")
     groups = staged(prints.groupBy(*names).agg(F.min("k").alias("id")), "groups")
     parts = components(links(groups.where("id is not null"), plan))
@@ -307,12 +353,12 @@ def classes(docs: DataFrame, plan: Plan = CLOSE, key: str = "doc_id", text: str
     return prints.join(named, names).select(F.col("k").alias(key), *names, "component_id")
 
 
-def similar_edges(sets: list[np.ndarray]) -> list[tuple[int, int]]:
-    """Edges between positions of sets (each of distinct values) that span the classes of the relation `similarity of ALIKE or more`.
+def similar_edges(sets: list[np.ndarray], alike: tuple[int, int] = SIMILAR.alike) -> list[tuple[int, int]]:
+    """Edges between positions of sets (each of distinct values) that span the classes of the relation `similarity of alike or more`.
 
     Two such sets share one of the rarest values of each, as many as one may lack and one more. Every set looks up its rarest values among
     those of the sets before it and is compared with the sets found that are not of its class yet."""
-    up, down = ALIKE
+    up, down = alike
     sizes = np.array([len(x) for x in sets], np.int64)
     if len(sets) < 2 or not sizes.any():
         return [(0, i) for i in range(1, len(sets))]
@@ -351,7 +397,7 @@ def similar_edges(sets: list[np.ndarray]) -> list[tuple[int, int]]:
     return edges
 
 
-def similar(rows: DataFrame, loose: DataFrame, plan: Plan) -> DataFrame:
+def similar(rows: DataFrame, loose: DataFrame, plan: Sketch) -> DataFrame:
     """Edges (a, b) that span the classes of similar texts of rows (g, t), as far as they share a class of loose (node, component).
     Small classes are packed; one over ROOM is cut into parts, and each two parts meet in a task."""
     rows = staged(rows.join(loose, rows["g"] == loose["node"]).select("g", F.col("component").alias("c"), "t", (F.length("t") + 1).alias("n")), "texts")
@@ -368,19 +414,19 @@ def similar(rows: DataFrame, loose: DataFrame, plan: Plan) -> DataFrame:
         out = []
         for _, one in part.groupby("c", sort=False):
             ids = one["g"].to_numpy(dtype=np.int64)
-            out += [(ids[a], ids[b]) for a, b in similar_edges([np.unique(shingle_hashes(t, plan.shingle)) for t in one["t"]])]
+            out += [(ids[a], ids[b]) for a, b in similar_edges([np.unique(shingle_hashes(t, plan.shingle)) for t in one["t"]], plan.alike)]
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
     return dealt.groupBy("cut", "pack", "i", "j").applyInPandas(run, "a long, b long")
 
 
-def one_each(docs: DataFrame, plan: Plan = SIMILAR, key: str = "doc_id", text: str = "text") -> DataFrame:
+def one_each(docs: DataFrame, plan: Sketch = SIMILAR, key: str = "doc_id", text: str = "text") -> DataFrame:
     """docs without the rows whose class of similar texts has a smaller id; rows with a null id stay. A row is told by its id and text."""
     names = [f"w{i}" for i in range(plan.words)]
     prints = staged(fingerprints(docs.where(F.col(key).isNotNull()), plan, key, text, own=True), "prints")
     groups = prints.groupBy(*names).agg(F.min(F.struct("k", "h")).alias("one")).select(*names, "one.*")
     groups = staged(groups.withColumn("id", F.monotonically_increasing_id()), "groups")
-    loose = components(links(groups.select("id", *names), plan))
+    loose = components(likely_links(groups.select("id", *names), plan))
     # A class's name is a member too.
     loose = staged(loose.union(loose.select("component", "component")).distinct(), "loose")
     chosen = groups.join(loose, groups["id"] == loose["node"], "left_semi").select(F.col("k").alias("_k"), F.col("h").alias("_h"), F.col("id").alias("g"))
