@@ -6,11 +6,13 @@ still lacks, mostly exactly. Where it does not fit, all documents are weighed an
 lengths at hand allow wherever the knapsack's rows fit WORK, and near it beyond. Which documents of a length are taken is
 settled by a seeded hash. The plan is made from histograms (source, length, count), never from documents.
 
-Groups of one source and length may be large: `chosen` deals documents of a group to bins by their hash, about BIN each, takes whole bins
-and ranks documents inside the one bin where the count runs out.
+Groups of one source and length may be large: `chosen` deals documents of a group to bins by their hash, about BIN each, takes whole bins,
+and goes on inside the one bin where the count runs out: by document, then (rows that repeat) by file, then by place in the file. No step ranks more
+than a bin, or one document's rows of one file, in a task.
 
 Null text has size 0, and a null source is a source that comes last. Documents of size 0 are never taken. Rows with equal
-ids are documents of their own. The number of sources must be at most MAX_SOURCES: their totals are held on the driver.
+ids are documents of their own, and rows that repeat are taken as often as the plan says, some once more than others. The number of sources must
+be at most MAX_SOURCES: their totals are held on the driver.
 """
 
 from __future__ import annotations
@@ -19,7 +21,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, staged, text_or_empty
+from .common import ROW, WORD, rowed, staged, text_or_empty
 
 WEIGHTS, MOST, BIN, MAX_SOURCES = (5.0, 2.0, 1.0), 3, 256, 100_000
 #: Words that the first knapsack may have to fit, and bits that the rows of any other may take.
@@ -153,46 +155,67 @@ def fitted(counts: dict[int, int], target: float) -> tuple[int, dict[int, int]]:
     return copies, {k: n for k, n in taken.items() if n}
 
 
-def chosen(docs: DataFrame, plan: DataFrame, seed: int) -> DataFrame:
-    """docs (.., source, size, rank_hash) joined to plan (source, size, n, copies, extra), plus `times`."""
-    rows = docs.join(plan, docs["source"].eqNullSafe(plan["p_source"]) & (docs["size"] == plan["p_size"])).drop("p_source", "p_size")
+def narrowed(rows: DataFrame, group: list[str], rung: list[str]) -> DataFrame:
+    """rows (group, rung, room, ...): each group has room for some of its rows, taken in order of the rungs. Returns them with the room inside
+    their own rung, and `n`, how many rows it has."""
+    counts = rows.groupBy(*group, *rung).agg(F.count("*").alias("n"), F.first("room").alias("_room"))
+    before = F.coalesce(F.sum("n").over(Window.partitionBy(*group).orderBy(*rung).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    inside = F.greatest(F.lit(0), F.least(F.col("n"), F.col("_room") - before)).cast("long")
+    # Keys may be null, so they meet as one struct.
+    key = F.struct(*group, *rung)
+    counts = counts.select(key.alias("_key"), "n", inside.alias("_inside"))
+    met = rows.drop("n").withColumn("_at", key).join(counts, F.col("_at").eqNullSafe(F.col("_key")))
+    return met.withColumn("room", F.col("_inside")).drop("_key", "_at", "_inside")
+
+
+def chosen(rows: DataFrame, plan: DataFrame) -> DataFrame:
+    """rows (ROW, doc_id, sid, size, rank_hash) with `times`, by plan (p_sid, p_size, n, copies, extra)."""
+    kept = [*rows.columns, "copies", "further"]
+    rows = rows.join(plan, (rows["sid"] == plan["p_sid"]) & (rows["size"] == plan["p_size"])).drop("p_sid", "p_size")
+    whole = (F.col("extra") <= 0) | (F.col("extra") >= F.col("n"))
+    done = [rows.where(whole).withColumn("further", (F.col("extra") > 0).cast("long")).select(*kept)]
     bins = F.greatest(F.lit(1).cast("long"), F.ceil(F.col("n") / BIN))
-    rows = rows.withColumn("bin", F.when((F.col("extra") > 0) & (F.col("extra") < F.col("n")), F.pmod(F.shiftrightunsigned("rank_hash", 8), bins)))
-    group = ["source", "size"]
-    counts = rows.where("bin is not null").groupBy(*group, "bin").agg(F.count("*").alias("in_bin"), F.first("extra").alias("wanted"))
-    before = F.coalesce(F.sum("in_bin").over(Window.partitionBy(*group).orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    counts = counts.withColumn("room", F.greatest(F.lit(0), F.col("wanted") - before)).select(F.col("source").alias("b_source"), F.col("size").alias("b_size"), F.col("bin").alias("b_bin"), "room", "in_bin")
-    edge = rows.where("bin is not null").join(counts, rows["source"].eqNullSafe(F.col("b_source")) & (rows["size"] == F.col("b_size")) & (rows["bin"] == F.col("b_bin")))
-    rank = F.row_number().over(Window.partitionBy(*group, "bin").orderBy("rank_hash", "doc_id"))
-    edge = edge.withColumn("further", (rank <= F.col("room")).cast("int"))
-    whole = rows.where("bin is null").withColumn("further", (F.col("extra") > 0).cast("int"))
-    keep = [c for c in docs.columns]
-    return whole.select(*keep, "copies", "further").union(edge.select(*keep, "copies", "further")).withColumn("times", F.col("copies") + F.col("further"))
+    open_ = rows.where(~whole).withColumn("bin", F.pmod(F.shiftrightunsigned("rank_hash", 8), bins)).withColumn("room", F.col("extra"))
+    group = ["sid", "size"]
+    for rung in (["bin"], ["rank_hash", "doc_id"], [ROW[0]], [ROW[1]]):
+        # Staged, as both what is settled and what is not come from it.
+        met = staged(narrowed(open_, group, rung), "rungs")
+        settled = (F.col("room") <= 0) | (F.col("room") >= F.col("n"))
+        done.append(met.where(settled).withColumn("further", (F.col("room") > 0).cast("long")).select(*kept))
+        open_, group = met.where(~settled), group + rung
+        if open_.isEmpty():
+            break
+    out = done[0]
+    for more in done[1:]:
+        out = out.union(more)
+    return out.withColumn("times", F.col("copies") + F.col("further")).drop("copies", "further")
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = 1.0, most: int = MOST, seed: int = 17, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """(doc_id, source, size, source_size, target, times), one row a row of docs."""
+    """(ROW, doc_id, source, size, source_size, target, times), one row a row of docs."""
     spark = docs.sparkSession
-    rows = staged(docs.select(F.col(key).alias("doc_id"), F.col(source).cast("string").alias("source"), size_of(text).alias("size"), F.xxhash64(F.lit(seed), F.col(key), F.crc32(F.encode(text_or_empty(text), "UTF-8"))).alias("rank_hash")), "sizes")
+    rank = F.xxhash64(F.lit(seed), F.col(key), F.crc32(F.encode(text_or_empty(text), "UTF-8")))
+    rows = staged(rowed(docs).select(*ROW, F.col(key).alias("doc_id"), F.col(source).cast("string").alias("source"), size_of(text).alias("size"), rank.alias("rank_hash")), "sizes")
     histogram = rows.groupBy("source", "size").agg(F.count("*").alias("n"))
     totals = [tuple(r) for r in histogram.groupBy("source").agg(F.sum(F.col("size") * F.col("n"))).limit(MAX_SOURCES + 1).collect()]
     if len(totals) > MAX_SOURCES:
         raise ValueError("too many sources to share a budget among")
     totals.sort(key=lambda x: (x[0] is None, x[0] or ""))
     shares = targets_of([int(s) for _, s in totals], [weights[i % len(weights)] for i in range(len(totals))], share * sum(int(s) for _, s in totals), most)
-    target = spark.createDataFrame([(n, int(s), float(t)) for (n, s), t in zip(totals, shares, strict=True)], "t_source string, source_size long, target double")
+    target = spark.createDataFrame([(i, n, int(s), float(t)) for i, ((n, s), t) in enumerate(zip(totals, shares, strict=True))], "sid int, t_source string, source_size long, target double")
+    target = F.broadcast(target)
 
     def plan(part: pd.DataFrame) -> pd.DataFrame:
         counts = dict(zip(part["size"].tolist(), part["n"].tolist(), strict=True))
         copies, extra = fitted(counts, float(part["target"].iloc[0]))
-        out = part[["source", "size", "n", "source_size", "target"]].copy()
+        out = part[["sid", "size", "n"]].copy()
         out["copies"] = copies
         out["extra"] = [extra.get(k, 0) if k else 0 for k in out["size"]]
         return out
 
-    with_target = histogram.join(F.broadcast(target), histogram["source"].eqNullSafe(target["t_source"])).drop("t_source")
-    planned = with_target.groupBy("source").applyInPandas(plan, "source string, size long, n long, source_size long, target double, copies long, extra long")
-    planned = staged(planned.withColumnsRenamed({"source": "p_source", "size": "p_size"}), "plan")
-    out = chosen(rows, planned.drop("source_size", "target"), seed)
-    out = out.join(F.broadcast(target), out["source"].eqNullSafe(target["t_source"])).drop("t_source")
-    return out.select("doc_id", "source", "size", "source_size", "target", F.when(F.col("size") > 0, F.col("times")).otherwise(0).alias("times"), "rank_hash")
+    numbered = histogram.join(target, histogram["source"].eqNullSafe(target["t_source"])).select("sid", "size", "n", "target")
+    planned = numbered.groupBy("sid").applyInPandas(plan, "sid int, size long, n long, copies long, extra long")
+    planned = staged(planned.withColumnsRenamed({"sid": "p_sid", "size": "p_size"}), "plan")
+    rows = rows.join(target.select("sid", "t_source"), rows["source"].eqNullSafe(target["t_source"])).drop("t_source")
+    out = chosen(rows, planned).join(target.drop("t_source"), "sid")
+    return out.select(*ROW, "doc_id", "source", "size", "source_size", "target", F.when(F.col("size") > 0, F.col("times")).otherwise(0).alias("times"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import backoff, chat, decontaminate, interleave, lines, mainbody, mixing, simhash, toxicity, warc
-from .common import table, text_or_empty
+from .common import ROW, rowed, table, text_or_empty
 
 
 def op1_media_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -127,12 +127,13 @@ def stage_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def stage_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the mix takes, with `copies`, how often it takes them, and their source's `target`."""
-    found = mixing.mix(docs).where("times > 0")
-    found = found.groupBy(F.col("doc_id").alias("_id"), F.col("rank_hash").alias("_hash")).agg(F.max("times").alias("copies"), F.first("size").alias("size"), F.first("target").alias("target"))
-    own = F.xxhash64(F.lit(17), F.col("doc_id"), F.crc32(F.encode(text_or_empty("text"), "UTF-8")))
-    rows = docs.drop("copies", "size", "target").withColumn("_own", own)
-    return rows.join(found, rows["doc_id"].eqNullSafe(F.col("_id")) & (F.col("_own") == F.col("_hash"))).drop("_id", "_hash", "_own")
+    """Documents that the mix takes, with `copies`, how often it takes them, and their `size` and their source's `target`; a name that documents
+    have already gets `mix_` before it. Each row has the copies that the mix gives to it, also where rows repeat."""
+    rows = rowed(docs)
+    found = mixing.mix(rows).where("times > 0")
+    name = lambda c: c if c not in docs.columns else f"mix_{c}"
+    found = found.select(*ROW, F.col("times").alias(name("copies")), F.col("size").alias(name("size")), F.col("target").alias(name("target")))
+    return rows.join(found, ROW).drop(*ROW)
 
 
 STAGES = [("toxicity", stage_toxicity), ("line_dedup", stage_lines), ("near_dedup", stage_near), ("decontamination", stage_benchmark), ("mixing", stage_mix)]
