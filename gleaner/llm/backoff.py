@@ -1,7 +1,7 @@
 """Stupid-backoff language-model scores: counted, joined and summed as relations whose rows are packed.
 
 Tokens are words between ASCII white space, A-Z lowered. The count of an n-gram is taken over all documents; orders above one
-count only from `cutoff` occurrences. A token scores log(count(gram) / count(context)) at the highest order that counts, times
+count only from `cutoff` occurrences (1: all count). A token scores log(count(gram) / count(context)) at the highest order that counts, times
 `alpha` for each order passed over; no gram reaches over a document's start.
 
 1. `encoded`: texts become token arrays, some BATCH_TOKENS tokens to a row, dealt once by batch; steps 2 and 4 read that one shuffle.
@@ -62,8 +62,8 @@ def encode(ids: list, texts: list, batch: int) -> dict:
     return {
         "batch": batch,
         "n_tokens": len(flat),
-        "ids": np.array([0 if pd.isna(i) else int(i) for i in ids], np.int64).tobytes(),
-        "known": np.array([not pd.isna(i) for i in ids], np.uint8).tobytes(),
+        "ids": np.array([0 if i is None else int(i) for i in ids], np.int64).tobytes(),
+        "known": np.array([i is not None for i in ids], np.uint8).tobytes(),
         "sizes": np.array([len(w) for w in words], np.int32).tobytes(),
         "tokens": zstandard.compress(planes(codes.astype(np.int32)), 3),
         "words": np.array([digest(w) for w in vocabulary], U).tobytes(),
@@ -75,8 +75,9 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", most: int
         base, n = TaskContext.get().partitionId() << 32, 0
         ids, texts, held = [], [], 0
         for part in parts:
-            for i, t in zip(part["k"], part["t"], strict=True):
-                ids.append(i)
+            # Null ids are told by a column of their own: pandas would make a column with nulls one of floats.
+            for i, known, t in zip(part["k"], part["known"], part["t"], strict=True):
+                ids.append(i if known else None)
                 texts.append(t)
                 held += len(t or "") // 5 + 1
                 if held >= most:
@@ -85,7 +86,8 @@ def encoded(docs: DataFrame, key: str = "doc_id", text: str = "text", most: int
         if ids:
             yield pd.DataFrame([encode(ids, texts, base + n)])
 
-    return docs.select(F.col(key).cast("long").alias("k"), F.col(text).alias("t")).mapInPandas(run, ENCODED)
+    k = F.col(key).cast("long")
+    return docs.select(F.coalesce(k, F.lit(0)).alias("k"), k.isNotNull().alias("known"), F.col(text).alias("t")).mapInPandas(run, ENCODED)
 
 
 def grams_of(row: dict, order: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
@@ -147,6 +149,26 @@ def answers(asked: DataFrame) -> DataFrame:
     return asked.groupBy("bucket").applyInPandas(run, "batch long, bucket int, seal long, wide boolean, totals binary")
 
 
+def count_table(docs: DataFrame, order: int = 3, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
+    """(bucket, gram, n): the count table that `score` joins, spelt out: each n-gram's leading hash bits and its number in all documents. An
+    n-gram of every order is hashed with its order, so one table holds them all."""
+    _, bits, width = sizes_of(docs, order, text, bucket_grams)
+
+    def run(part: pd.DataFrame) -> pd.DataFrame:
+        grams = np.concatenate([np.cumsum(unpacked(b, U), dtype=U) for b in part["grams"]])
+        each, at = np.unique(grams, return_inverse=True)
+        n = np.bincount(at, weights=np.concatenate([unpacked(b, np.int32) for b in part["counts"]])).astype(np.int64)
+        return pd.DataFrame({"bucket": part["bucket"].iloc[0], "gram": each.view(np.int64), "n": n})
+
+    return requests(encoded(docs, key, text, batch_tokens), order, bits, width).groupBy("bucket").applyInPandas(run, "bucket int, gram long, n long")
+
+
+def sizes_of(docs: DataFrame, order: int, text: str, bucket_grams: int) -> tuple[int, int, int]:
+    """(tokens, bits of a bucket's number, bits of a hash)."""
+    total = int(docs.agg(F.sum(F.regexp_count(text_or_empty(text), F.lit(WORD)))).first()[0] or 0)
+    return total, max(0, (total * order // bucket_grams).bit_length()), min(64, (total * order).bit_length() + SPARE)
+
+
 def scored(row: dict, order: int, alpha: float, cutoff: int, total: int, width: int) -> tuple[np.ndarray, np.ndarray]:
     """(sizes, sums of log scores) of a batch's documents."""
     grams, place, sizes = grams_of(row, order)
@@ -173,11 +195,9 @@ def scored(row: dict, order: int, alpha: float, cutoff: int, total: int, width:
     return sizes, np.array([score[e - s : e].sum() for s, e in zip(sizes, np.cumsum(sizes), strict=True)])
 
 
-def score(docs: DataFrame, order: int = 3, alpha: float = 0.4, cutoff: int = 2, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
+def score(docs: DataFrame, order: int = 3, alpha: float = 0.4, cutoff: int = 1, key: str = "doc_id", text: str = "text", bucket_grams: int = BUCKET_GRAMS, batch_tokens: int = BATCH_TOKENS) -> DataFrame:
     """(key, n_tokens, log_score, mean_log_score), one row a row of docs."""
-    total = int(docs.agg(F.sum(F.regexp_count(text_or_empty(text), F.lit(WORD)))).first()[0] or 0)
-    bits = max(0, (total * order // bucket_grams).bit_length())
-    width = min(64, (total * order).bit_length() + SPARE)
+    total, bits, width = sizes_of(docs, order, text, bucket_grams)
     rows = encoded(docs, key, text, batch_tokens).repartition("batch")
     told = answers(requests(rows, order, bits, width)).groupBy("batch").agg(F.collect_list(F.struct("bucket", "seal", "wide", "totals")).alias("answers"))
     joined = rows.join(told.hint("merge"), "batch", "left")

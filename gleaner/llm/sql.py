@@ -9,8 +9,8 @@ tok AS (
   SELECT rid, i, ws[i] AS w, CASE WHEN i > 1 THEN ws[i - 1] END AS v, CASE WHEN i > 2 THEN ws[i - 2] END AS u
   FROM (SELECT rid, ws, unnest(range(1, len(ws) + 1)) AS i FROM words)),
 uni AS (SELECT w, count(*) AS n FROM tok GROUP BY w),
-bi AS (SELECT v, w, count(*) AS n FROM tok WHERE v IS NOT NULL GROUP BY v, w HAVING count(*) >= 2),
-tri AS (SELECT u, v, w, count(*) AS n FROM tok WHERE u IS NOT NULL GROUP BY u, v, w HAVING count(*) >= 2),
+bi AS (SELECT v, w, count(*) AS n FROM tok WHERE v IS NOT NULL GROUP BY v, w),
+tri AS (SELECT u, v, w, count(*) AS n FROM tok WHERE u IS NOT NULL GROUP BY u, v, w),
 total AS (SELECT count(*) AS n FROM tok),
 scored AS (
   SELECT rid, CASE WHEN tri.n IS NOT NULL THEN ln(tri.n::DOUBLE / before.n)
