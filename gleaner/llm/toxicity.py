@@ -5,7 +5,8 @@ each has the log ratio of its smoothed document rates among toxic and other trai
 largest ratios enter a logistic regression on the scaled features. A text's score is the regression's probability.
 
 Training reads a bounded sample: of each label at most MAX_EACH rows, those with the smallest hash of the id, whose
-texts have at most MAX_CHARS characters in sum. The sample is fetched by its ids, scores are computed from every whole text.
+texts have at most MAX_CHARS characters in sum. The sample is fetched by its ids and fitted in one task, so that the driver holds ids and
+weights only; scores are computed from every whole text.
 Labels of one id must agree or the larger counts; null labels and ids are not learned from. Null and empty texts score as a text
 without known features. Without both labels, the score is the rate of the label that there is. Language, source and id never enter.
 """
@@ -105,28 +106,42 @@ def held_out(key: Column) -> Column:
     return F.crc32(key.cast("string").cast("binary")) % 3 == 1
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "doc_id", text: str = "text", each: int = MAX_EACH) -> tuple[list[str], list[int]]:
-    """Training texts and labels, in an order that depends on ids and texts alone."""
+def sample(docs: DataFrame, labels: DataFrame, label: str = "toxic", key: str = "doc_id", text: str = "text", each: int = MAX_EACH) -> DataFrame | None:
+    """(h, k, t, y): training texts and labels with the hash of the id and the id; none without labels."""
     known = labels.where(F.col(key).isNotNull() & F.col(label).isNotNull()).where(~held_out(F.col(key))).groupBy(F.col(key).alias("k")).agg(F.max(label).alias("y"))
     picked = [r for y in (0, 1) for r in known.where(F.col("y") == y).orderBy(F.xxhash64("k"), "k").limit(each).collect()]
     if not picked:
-        return [], []
+        return None
     ids = docs.sparkSession.createDataFrame([(int(r["k"]), int(r["y"])) for r in picked], "k long, y int")
-    rows = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(text, F.lit("")).alias("t")).join(F.broadcast(ids), "k")
-    order = [F.xxhash64("k"), F.col("k"), F.col("t")]
-    sized = rows.select("k", F.length("t").cast("long").alias("n"), F.xxhash64("k").alias("h")).orderBy("h", "k").limit(2 * each).collect()
+    rows = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(text, F.lit("")).alias("t")).join(F.broadcast(ids), "k").withColumn("h", F.xxhash64("k"))
+    sized = rows.select("k", F.length("t").cast("long").alias("n"), "h").orderBy("h", "k").limit(2 * each).collect()
     room, fit_ids = MAX_CHARS, set()
     for r in sized:
         if r["n"] <= room:
             room -= r["n"]
             fit_ids.add(r["k"])
     got = rows.where(F.col("k").isin(sorted(fit_ids))) if len(fit_ids) < len({r["k"] for r in sized}) else rows
-    found = got.orderBy(*order).limit(2 * each).collect()
-    return [r["t"] for r in found], [r["y"] for r in found]
+    return got.select("h", "k", "t", "y").orderBy("h", "k", "t").limit(2 * each)
 
 
 def train(docs: DataFrame, labels: DataFrame, **names) -> Model:
-    return fit(*sample(docs, labels, **names))
+    """The model of the sample, fitted in one task in an order that depends on ids and texts alone."""
+
+    def one(part: pd.DataFrame) -> pd.DataFrame:
+        part = part.sort_values(["h", "k", "t"], kind="stable")
+        model = fit(part["t"].tolist(), part["y"].tolist())
+        slots = np.flatnonzero(model.weights)
+        return pd.DataFrame({"slot": np.append(slots, -1), "weight": np.append(model.weights[slots].astype(float), model.bias)})
+
+    rows = sample(docs, labels, **names)
+    found = rows.groupBy().applyInPandas(one, "slot int, weight double").collect() if rows is not None else []
+    if not found:
+        return fit([], [])
+    weights = np.zeros(1 << BITS, np.float32)
+    for r in found:
+        if r["slot"] >= 0:
+            weights[r["slot"]] = r["weight"]
+    return Model(weights, next(r["weight"] for r in found if r["slot"] < 0))
 
 
 def with_scores(docs: DataFrame, model: Model, text: str = "text", column: str = "score") -> DataFrame:
