@@ -191,8 +191,9 @@ def read_archives(manifest: DataFrame, verify: bool = True) -> DataFrame:
                 yield frame(rows)
 
     def frame(rows):
-        x = pd.DataFrame(rows, columns=["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to"])
-        return x.astype({"page_id": "Int64", "refers_to": "Int64", "payload_bytes": "int64"})
+        kinds = {"page_id": "Int64", "payload_bytes": "int64", "payload_digest": object, "record_type": object, "refers_to": "Int64"}
+        # Column by column: a frame of rows would make ids beside nulls floats.
+        return pd.DataFrame({c: pd.Series([r[i] for r in rows], dtype=kind) for i, (c, kind) in enumerate(kinds.items())})
 
     n = max(1, manifest.count())
     return manifest.select("path").repartition(n, "path").mapInPandas(run, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long")
