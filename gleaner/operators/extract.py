@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.shared import staged
@@ -42,12 +43,23 @@ class Extractor:
         return extracted.groupBy("attrs").agg(F.countDistinct("doc_id").alias("support"), F.max("confidence").alias("confidence"))
 
 
-def neighbours(docs: DataFrame, middle: list[str], least: int) -> DataFrame:
-    """(doc_id, before, trigger, after) around each trigger token, both neighbours of at least `least` letters. No shuffle."""
-    toks = with_tokens(docs, "doc_id")
-    at = F.filter(F.sequence(F.lit(0), F.size("toks")), lambda i: F.get("toks", i).isin(middle) & (F.length(F.get("toks", i - 1)) >= least) & (F.length(F.get("toks", i + 1)) >= least))
-    each = toks.select("doc_id", "toks", F.explode(at).alias("i"))
-    return each.select("doc_id", F.get("toks", F.col("i") - 1).alias("before"), F.get("toks", F.col("i")).alias("trigger"), F.get("toks", F.col("i") + 1).alias("after"))
+def tagged(docs: DataFrame) -> DataFrame:
+    """(doc_id, toks): documents as tokens, the stage that an extractor's tagger is."""
+    return with_tokens(docs, "doc_id")
+
+
+def fragments(tags: DataFrame, triggers: list[str], side: int = 1) -> DataFrame:
+    """(doc_id, before, trigger, after) of each trigger token, before and after the side tokens next to it, nearest last and first."""
+    at = F.filter(F.sequence(F.lit(0), F.size("toks") - 1), lambda i: F.get("toks", i).isin(triggers))
+    each = tags.where(F.size("toks") > 0).select("doc_id", "toks", F.explode(at).alias("i"))
+    i = F.col("i")
+    return each.select("doc_id", F.slice("toks", F.greatest(F.lit(1), i + 1 - side), F.least(F.lit(side), i)).alias("before"), F.get("toks", i).alias("trigger"), F.slice("toks", i + 2, side).alias("after"))
+
+
+def neighbours(docs: DataFrame, triggers: list[str], least: int) -> DataFrame:
+    """(doc_id, before, trigger, after): tagged, cut to fragments and matched: both neighbours of at least `least` letters. No shuffle."""
+    near = fragments(tagged(docs), triggers).select("doc_id", F.get("before", F.size("before") - 1).alias("before"), "trigger", F.get("after", F.lit(0)).alias("after"))
+    return near.where((F.length("before") >= least) & (F.length("after") >= least))
 
 
 def shaped(rows: DataFrame, *attrs: Column) -> DataFrame:
@@ -76,37 +88,65 @@ class TauntExtractor(Extractor):
 
 @dataclass
 class LicenseExtractor(Extractor):
-    """Sparse relation of few tuples: lines that grant or name a licence."""
+    """Sparse relation (line, version) of few tuples: lines that grant or name a licence, and the version they name, null if none."""
 
     name: str = "license"
     searchable: tuple[int, ...] = (0,)
 
     def extract(self, docs: DataFrame) -> DataFrame:
         lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.lower(F.trim("line")).alias("line"))
-        return shaped(lines.where(F.contains("line", F.lit("license")) | F.contains("line", F.lit("copyright"))), F.col("line"))
+        version = F.nullif(F.regexp_extract("line", VERSION, 1), F.lit(""))
+        return shaped(lines.where(F.contains("line", F.lit("license")) | F.contains("line", F.lit("copyright"))), F.col("line"), version)
+
+
+#: A version of a licence; the kinds of contacts and secrets.
+VERSION = r"([0-9]+\.[0-9]+|version [0-9]+)"
+KINDS = (
+    ("mail", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}"),
+    ("address", r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}"),
+    ("phone", r"\+?[0-9]{1,3}[ -][(]?[0-9]{2,4}[)]?[ -][0-9]{3,4}[ -][0-9]{3,4}"),
+    ("card", r"[0-9]{16}"),
+    ("secret", r"[0-9a-f]{40}|AKIA[0-9A-Z]{16}"),
+)
+
+
+def found_of(kind: str, pattern: str) -> Column:
+    return F.transform(F.regexp_extract_all("text", F.lit(pattern), 0), lambda v: F.struct(F.lit(kind).alias("kind"), v.alias("value")))
 
 
 @dataclass
 class ContactExtractor(Extractor):
-    """Sparse relation that words do not predict: (kind, value) of mail and network addresses."""
+    """Sparse relation that words do not predict: (kind, value) of mail and network addresses, phone and card numbers and secrets."""
 
     name: str = "contact"
     searchable: tuple[int, ...] = (1,)
 
     def extract(self, docs: DataFrame) -> DataFrame:
-        found = []
-        for kind, pattern in (("mail", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}"), ("address", r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}")):
-            found.append(docs.select("doc_id", F.lit(kind).alias("kind"), F.explode(F.regexp_extract_all("text", F.lit(pattern), 0)).alias("value")))
-        return shaped(found[0].union(found[1]), F.col("kind"), F.col("value"))
+        # All kinds in one pass over the texts.
+        values = F.flatten(F.array(*(found_of(kind, pattern) for kind, pattern in KINDS)))
+        rows = docs.select("doc_id", F.inline(values))
+        return shaped(rows, F.col("kind"), F.col("value"))
+
+
+def pieces(docs: DataFrame) -> DataFrame:
+    """(doc_id, toks, gaps): tokens of the lower-cased text, and after each token what stands between it and the next."""
+    text = F.lower(F.coalesce("text", F.lit("")))
+    both = r"([\p{L}\p{N}]+)([^\p{L}\p{N}]*)"
+    rows = docs.select("doc_id", F.regexp_extract_all(text, F.lit(both), 1).alias("t"), F.regexp_extract_all(text, F.lit(both), 2).alias("g"))
+    return rows.select("doc_id", F.inline(F.array(F.struct(F.col("t").alias("toks"), F.col("g").alias("gaps")))))
 
 
 def contexts(docs: DataFrame, gap: int = 2, least: int = 5, side: int = 2) -> DataFrame:
-    """(doc_id, a, b, left, middle, right): pairs of words of `least` letters or more with 1 to gap tokens between them."""
-    toks = with_tokens(docs, "doc_id")
+    """(doc_id, a, b, left, middle, right, before, between, after): pairs of words of `least` letters or more with 1 to gap tokens between
+    them. left, middle and right are tokens; before, between and after the text itself, punctuation and blanks included, before and
+    after from one token further on each side."""
+    toks = pieces(docs)
     starts = F.filter(F.sequence(F.lit(0), F.size("toks")), lambda i: F.length(F.get("toks", i)) >= least)
     pairs = F.flatten(F.transform(starts, lambda i: F.transform(F.sequence(F.lit(2), F.lit(gap + 1)), lambda d: F.struct(i.alias("i"), (i + d).alias("j")))))
-    each = toks.select("doc_id", "toks", F.explode(F.filter(pairs, lambda p: F.length(F.get("toks", p["j"])) >= least)).alias("p"))
+    each = toks.select("doc_id", "toks", "gaps", F.explode(F.filter(pairs, lambda p: F.length(F.get("toks", p["j"])) >= least)).alias("p"))
     i, j = F.col("p.i"), F.col("p.j")
+    blank = F.lit("")
+    between = F.concat(F.get("gaps", i), *(F.when(i + d < j, F.concat(F.get("toks", i + d), F.get("gaps", i + d))).otherwise(blank) for d in range(1, gap + 1)))
     return each.select(
         "doc_id",
         F.get("toks", i).alias("a"),
@@ -114,13 +154,23 @@ def contexts(docs: DataFrame, gap: int = 2, least: int = 5, side: int = 2) -> Da
         F.slice("toks", F.greatest(F.lit(1), i + 1 - side), F.least(F.lit(side), i)).alias("left"),
         F.slice("toks", i + 2, j - i - 1).alias("middle"),
         F.slice("toks", j + 2, side).alias("right"),
+        F.when(i > 0, F.concat(F.get("toks", i - 1), F.get("gaps", i - 1))).otherwise(blank).alias("before"),
+        between.alias("between"),
+        F.concat(F.coalesce(F.get("gaps", j), blank), F.coalesce(F.get("toks", j + 1), blank)).alias("after"),
     )
 
 
+def shared_start(one: Column, other: Column) -> Column:
+    """The longest start that two strings share. Of the least and the greatest of many strings, it is that of all."""
+    n = F.size(F.filter(F.sequence(F.lit(1), F.greatest(F.lit(1), F.least(F.length(one), F.length(other)))), lambda k: (F.substr(one, F.lit(1), k) == F.substr(other, F.lit(1), k)) & (k <= F.length(one)) & (k <= F.length(other))))
+    return F.substr(one, F.lit(1), n)
+
+
 @dataclass
 class ExactContextExtractor(Extractor):
-    """Bootstrapping with exact strings: known tuples give occurrences, middles that at least `support` tuples share become patterns,
-    patterns give tuples. `train` fixes the patterns; `extract` only applies them."""
+    """Bootstrapping with exact strings: known tuples give occurrences; those with the same string between the attributes, from at least
+    `support` tuples, become a pattern (before, between, after), whose outer strings are what all of them share next to the
+    attributes; patterns give tuples. `train` fixes the patterns; `extract` only applies them. Known tuples stay a table between rounds."""
 
     seeds: list[tuple[str, str]] = field(default_factory=list)
     support: int = 2
@@ -131,33 +181,63 @@ class ExactContextExtractor(Extractor):
 
     def train(self, docs: DataFrame) -> ExactContextExtractor:
         spark = docs.sparkSession
-        pairs = staged(contexts(docs).select("doc_id", "a", "b", F.array_join("middle", " ").alias("middle")), "contexts")
-        known = spark.createDataFrame(self.seeds, "a string, b string")
+        pairs = staged(contexts(docs).select("a", "b", "before", "between", "after"), "contexts")
+        known = spark.createDataFrame(self.seeds, "a string, b string").distinct()
         for _ in range(self.rounds):
-            counts = pairs.join(known.distinct(), ["a", "b"]).groupBy("middle").agg(F.countDistinct("a", "b").alias("support"))
-            best = counts.where(F.col("support") >= self.support).orderBy(F.desc("support"), "middle").limit(self.most).collect()
-            self.learned = [{"middle": r["middle"], "support": r["support"]} for r in best]
+            held = pairs.join(known, ["a", "b"])
+            ends = [f(c).alias(f"{n}_{c}") for c in ("start", "after") for n, f in (("least", F.min), ("most", F.max))]
+            met = held.withColumn("start", F.reverse("before")).groupBy("between").agg(F.countDistinct("a", "b").alias("support"), *ends)
+            sides = met.select("between", "support", F.reverse(shared_start(F.col("least_start"), F.col("most_start"))).alias("before"), shared_start(F.col("least_after"), F.col("most_after")).alias("after"))
+            best = sides.where(F.col("support") >= self.support).orderBy(F.desc("support"), "between").limit(self.most).collect()
+            self.learned = [r.asDict() for r in best]
             if not self.learned:
                 break
-            known = pairs.where(F.col("middle").isin([p["middle"] for p in self.learned])).groupBy("a", "b").agg(F.countDistinct("doc_id").alias("n")).orderBy(F.desc("n"), "a", "b").limit(1000).select("a", "b")
+            known = staged(pairs.where(self.fits()).select("a", "b").distinct(), "known")
         return self
 
+    def fits(self) -> Column:
+        """Whether a context is one of a pattern."""
+        return reduce(lambda x, y: x | y, [(F.col("between") == p["between"]) & F.col("before").endswith(p["before"]) & F.col("after").startswith(p["after"]) for p in self.learned], F.lit(False))
+
     def extract(self, docs: DataFrame) -> DataFrame:
-        rows = contexts(docs).where(F.array_join("middle", " ").isin([p["middle"] for p in self.learned]))
-        return shaped(rows, F.col("a"), F.col("b"))
+        return shaped(contexts(docs).where(self.fits()), F.col("a"), F.col("b"))
 
     def patterns(self) -> list[dict]:
-        return [{"phrases": [p["middle"]], "terms": [], "score": float(p["support"])} for p in self.learned]
+        """Literal parts in order, punctuation kept; those that are empty or all blanks say nothing."""
+        return [{"phrases": [x for x in (p["before"], p["between"], p["after"]) if x.strip()], "terms": [], "score": float(p["support"])} for p in self.learned]
+
+
+def cosine(x: dict[str, float], y: dict[str, float]) -> float:
+    dot = sum(w * y.get(t, 0.0) for t, w in x.items())
+    size = (sum(w * w for w in x.values()) * sum(w * w for w in y.values())) ** 0.5
+    return dot / size if size else 0.0
+
+
+def clustered(vectors: list[tuple[dict[str, float], int]], least: float) -> list[tuple[dict[str, float], int]]:
+    """Vectors (terms, support), best supported first, each added to the most similar cluster if that is at least so similar, else one of its own;
+    a cluster's terms are the sums of its members'."""
+    out: list[tuple[dict[str, float], int]] = []
+    for terms, support in vectors:
+        like, at = max(((cosine(terms, c), -i) for i, (c, _) in enumerate(out)), default=(0.0, 0))
+        if out and like >= least:
+            kept, n = out[-at]
+            out[-at] = ({t: kept.get(t, 0.0) + terms.get(t, 0.0) for t in kept | terms}, n + support)
+        else:
+            out.append((dict(terms), support))
+    return out
 
 
 @dataclass
 class VectorContextExtractor(Extractor):
-    """Bootstrapping with term vectors: a pattern is the unordered weighted terms around known tuples that share a middle term; its
-    confidence is the share of its matches that agree with known tuples; a tuple's is 1 - prod(1 - confidence * similarity)."""
+    """Bootstrapping with term vectors: contexts of known tuples, summed by middle term, are clustered by cosine; a cluster's heaviest
+    terms are a pattern, unordered. Its confidence is the share of its matches that agree with known tuples; a tuple's is
+    1 - prod(1 - confidence * similarity)."""
 
     seeds: list[tuple[str, str]] = field(default_factory=list)
     rounds: int = 1
     most: int = 50
+    top_terms: int = 8
+    likeness_of_clusters: float = 0.6
     similarity: float = 0.4
     threshold: float = 0.5
     name: str = "vector_context"
@@ -181,15 +261,17 @@ class VectorContextExtractor(Extractor):
             held = staged(pairs.join(known.distinct(), ["a", "b"]).select("a", "b", "terms"), "known")
             keyed = held.select("a", "b", "terms", F.explode(F.filter("terms", lambda t: t.startswith("m:"))).alias("key"))
             heads = keyed.groupBy("key").agg(F.countDistinct("a", "b").alias("n")).where("n >= 2").orderBy(F.desc("n"), "key").limit(self.most).collect()
-            weights = keyed.where(F.col("key").isin([h["key"] for h in heads])).select("key", F.explode("terms").alias("term")).groupBy("key", "term").agg(F.count("*").alias("c"))
-            found: dict[str, list] = {}
-            for r in weights.where("c >= 2").orderBy("key", F.desc("c"), "term").collect():
-                found.setdefault(r["key"], []).append((r["term"], r["c"]))
+            counts = keyed.where(F.col("key").isin([h["key"] for h in heads])).select("key", F.explode("terms").alias("term")).groupBy("key", "term").agg(F.count("*").alias("c")).where("c >= 2")
+            # The heaviest terms of each key are cut in Spark, so what comes to the driver is bounded by most and top_terms.
+            place = F.row_number().over(Window.partitionBy("key").orderBy(F.desc("c"), "term"))
+            found: dict[str, dict[str, float]] = {}
+            for r in counts.withColumn("n", place).where(F.col("n") <= self.top_terms).orderBy("key", "n").collect():
+                found.setdefault(r["key"], {})[r["term"]] = float(r["c"])
+            groups = clustered([(found[h["key"]], h["n"]) for h in heads if h["key"] in found], self.likeness_of_clusters)
             fresh = []
-            for h in heads:
-                top = found.get(h["key"], [])[:8]
-                most = max((c for _, c in top), default=1)
-                fresh.append({"terms": {t: c / most for t, c in top}, "support": h["n"], "confidence": 1.0})
+            for terms, support in groups:
+                top = sorted(terms.items(), key=lambda x: (-x[1], x[0]))[: self.top_terms]
+                fresh.append({"terms": {t: c / top[0][1] for t, c in top}, "support": support, "confidence": 1.0})
             if not fresh:
                 break
             self.learned = fresh
@@ -201,7 +283,7 @@ class VectorContextExtractor(Extractor):
             row = judged.agg(*counts, *alls).first()
             for i, p in enumerate(self.learned):
                 p["confidence"] = (row[f"p{i}"] or 0) / row[f"n{i}"] if row[f"n{i}"] else 0.0
-            known = self.extract_pairs(pairs).groupBy("a", "b").agg(F.max("confidence").alias("c"), F.count("*").alias("n")).orderBy(F.desc("c"), F.desc("n"), "a", "b").limit(500).select("a", "b")
+            known = staged(self.extract_pairs(pairs).select("a", "b").distinct(), "known")
         return self
 
     def extract_pairs(self, pairs: DataFrame) -> DataFrame:

@@ -23,8 +23,9 @@ def strip_attributes(rows: DataFrame, extracted: DataFrame, scope: str = "own")
     """rows without attribute words: of the document's own tuples, or (scope all) of any tuple of the sample."""
     if scope == "all":
         words = extracted.select(F.explode(F.flatten(F.transform("attrs", tokens_of))).alias("term")).distinct()
-        kept = rows.select("doc_id", "label", F.explode_outer("terms").alias("term")).join(words, "term", "left_anti")
-        return kept.groupBy("doc_id", "label").agg(F.collect_set("term").alias("terms"))
+        kept = rows.select("doc_id", F.explode("terms").alias("term")).join(words, "term", "left_anti").groupBy("doc_id").agg(F.collect_set("term").alias("kept"))
+        # An example whose words all go stays, without words.
+        return rows.join(kept, "doc_id", "left").select("doc_id", "label", F.coalesce("kept", F.array().cast("array<string>")).alias("terms"))
     own = attribute_terms(extracted)
     return rows.join(own, "doc_id", "left").select("doc_id", "label", F.array_except("terms", F.coalesce("own", F.array().cast("array<string>"))).alias("terms"))
 

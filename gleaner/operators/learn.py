@@ -8,12 +8,12 @@ from __future__ import annotations
 
 import hashlib
 from collections import Counter
-from math import log2
+from math import lgamma, log, log2
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-MAX_EXAMPLES = 50_000
+MAX_EXAMPLES, MAX_WORDS = 50_000, 1 << 18
 RANKED = "qid int, rank int, terms array<string>, phrases array<string>, score double, origin string"
 
 
@@ -33,12 +33,14 @@ def term_weights(examples: DataFrame) -> DataFrame:
     return x.withColumn("weight", F.log(useful / others)).withColumn("selection", r * F.col("weight")).select("term", "n", "r", "weight", "selection")
 
 
-def relevance_weight(examples: DataFrame, k: int | None = None) -> DataFrame:
-    """One-word queries by positive selection weight, ties by term. k bounds the list and the sort; without it the budget decides."""
+def relevance_weight(examples: DataFrame, k: int | None = None, phrases: bool = False) -> DataFrame:
+    """One-word queries by positive selection weight, ties by term. k bounds the list and the sort; without it the budget decides. phrases: the
+    features are phrases (as `features.bigrams` makes them) and are asked as such."""
     best = term_weights(examples).where("selection > 0")
     best = best.orderBy(F.desc("selection"), "term").limit(k) if k else best
     rank = F.row_number().over(Window.orderBy(F.desc("selection"), "term")).cast("int")
-    return best.select(rank.alias("qid"), rank.alias("rank"), F.array("term").alias("terms"), F.array().cast("array<string>").alias("phrases"), F.col("selection").alias("score"), F.lit("relevance_weight").alias("origin"))
+    none = F.array().cast("array<string>")
+    return best.select(rank.alias("qid"), rank.alias("rank"), (none if phrases else F.array("term")).alias("terms"), (F.array("term") if phrases else none).alias("phrases"), F.col("selection").alias("score"), F.lit("relevance_weight").alias("origin"))
 
 
 def collected(examples: DataFrame) -> list[tuple[int, int, frozenset]]:
@@ -53,7 +55,18 @@ def gain(p1: int, n1: int, p0: int, n0: int) -> float:
     return p1 * (log2(p1 / (p1 + n1)) - log2(p0 / (p0 + n0))) if p1 else 0.0
 
 
+def gains(held: list, rule: list[str]) -> dict[str, float]:
+    """The information gain of adding each word, of the positives among held, to the rule that covers held."""
+    p0 = sum(y for _, y, _ in held)
+    n0 = len(held) - p0
+    pos, neg = Counter(), Counter()
+    for _, y, t in held:
+        (pos if y else neg).update(t)
+    return {w: gain(p, neg[w], p0, n0) for w, p in pos.items() if w not in rule}
+
+
 def covered(rows: list, rule: list[str]) -> tuple[int, int]:
+    """(positives, negatives) that hold all words of the rule."""
     hit = [y for _, y, t in rows if all(w in t for w in rule)]
     return sum(hit), len(hit) - sum(hit)
 
@@ -62,15 +75,8 @@ def grown(rows: list, max_terms: int, start: list[str] | None = None) -> list[st
     """Adds the word of the largest information gain until no negative is covered, none gains, or the rule is full."""
     rule = list(start or [])
     held = [x for x in rows if all(w in x[2] for w in rule)]
-    while len(rule) < max_terms:
-        p0 = sum(y for _, y, _ in held)
-        n0 = len(held) - p0
-        if not n0 or not p0:
-            break
-        pos, neg = Counter(), Counter()
-        for _, y, t in held:
-            (pos if y else neg).update(t)
-        best = min(((-gain(p, neg[w], p0, n0), w) for w, p in pos.items() if w not in rule), default=(0, ""))
+    while len(rule) < max_terms and any(not y for _, y, _ in held) and any(y for _, y, _ in held):
+        best = min(((-g, w) for w, g in gains(held, rule).items()), default=(0, ""))
         if best[0] >= 0:
             break
         rule.append(best[1])
@@ -93,9 +99,32 @@ def split(rows: list) -> tuple[list, list]:
     return grow, hold
 
 
+def log2_choose(n: int, k: int) -> float:
+    return (lgamma(n + 1) - lgamma(k + 1) - lgamma(n - k + 1)) / log(2) if 0 <= k <= n else 0.0
+
+
+def description_length(rows: list, rules: list[list[str]], words: int) -> float:
+    """Bits that tell the rules (each word among `words`, half of that as their order in a rule is free) and the examples that they get
+    wrong: which of the covered are negative, which of the others positive."""
+    theory = sum(0.5 * (len(r) * log2(max(2, words)) + log2(len(r) + 1)) for r in rules)
+    hit = [any(all(w in t for w in r) for r in rules) for _, _, t in rows]
+    inside = sum(hit)
+    wrong = sum(1 for (_, y, _), h in zip(rows, hit, strict=True) if h and not y)
+    missed = sum(1 for (_, y, _), h in zip(rows, hit, strict=True) if not h and y)
+    return theory + log2_choose(inside, wrong) + log2_choose(len(rows) - inside, missed) + log2(inside + 1) + log2(len(rows) - inside + 1)
+
+
+#: Rules are added until the description is so many bits longer than the shortest one met.
+SLACK = 64.0
+
+
 def induced(rows: list, max_terms: int = 4, max_rules: int = 60, min_cover: int = 2, passes: int = 2) -> list[list[str]]:
-    """Separate and conquer: rules grown and pruned on what earlier rules leave, until one errs on over half of the held-back rows."""
+    """Separate and conquer: rules grown and pruned on what earlier rules leave, until one errs on over half of the held-back rows or the
+    description grows SLACK bits over the shortest; then passes that try for each rule a fresh and a revised one; then rules whose
+    loss shortens the description go."""
+    words = len({w for _, _, t in rows for w in t})
     rules, left = [], rows
+    shortest = description_length(rows, [], words)
     while len(rules) < max_rules and sum(y for _, y, _ in left) >= min_cover:
         grow, hold = split(left)
         rule = pruned(hold, grown(grow, max_terms))
@@ -107,27 +136,35 @@ def induced(rows: list, max_terms: int = 4, max_rules: int = 60, min_cover: int
         q, m = covered(left, rule)
         if q < min_cover or q <= m:
             break
+        length = description_length(rows, [*rules, rule], words)
+        if length > shortest + SLACK:
+            break
+        shortest = min(shortest, length)
         rules.append(rule)
         left = [x for x in left if not all(w in x[2] for w in rule)]
     for _ in range(passes):
-        # Each rule against a regrown one, on what the other rules leave; the one with fewer errors stays.
         for i, rule in enumerate(rules):
-            rest = [x for x in rows if not any(all(w in x[2] for w in other) for j, other in enumerate(rules) if j != i)]
+            others = rules[:i] + rules[i + 1 :]
+            rest = [x for x in rows if not any(all(w in x[2] for w in other) for other in others)]
             grow, hold = split(rest)
-            fresh = pruned(hold, grown(grow, max_terms))
-            errs = lambda c: sum(c(x) != x[1] for x in rest)
-            if fresh and errs(lambda x: int(all(w in x[2] for w in fresh))) < errs(lambda x: int(all(w in x[2] for w in rule))):  # noqa: B023
-                rules[i] = fresh
+            # A fresh rule from nothing, and the rule itself grown on.
+            tried = [rule, pruned(hold, grown(grow, max_terms)), pruned(hold, grown(grow, max_terms, rule))]
+            rules[i] = min((r for r in tried if r), key=lambda r: description_length(rows, [*others, r], words))
+    for i in range(len(rules) - 1, -1, -1):
+        fewer = rules[:i] + rules[i + 1 :]
+        if fewer and description_length(rows, fewer, words) < description_length(rows, rules, words):
+            rules = fewer
     return [list(r) for r in dict.fromkeys(tuple(sorted(r)) for r in rules)]
 
 
+def rule_stats(rows: list, rules: list[list[str]]) -> list[tuple[list[str], int, int]]:
+    """(rule, positives, negatives) that each rule covers."""
+    return [(r, *covered(rows, r)) for r in rules]
+
+
 def ranked_rules(spark, rows: list, rules: list[list[str]], origin: str) -> DataFrame:
     """Rules by the share of positives among the examples they match, then positives, then text."""
-    scored = []
-    for rule in rules:
-        p, n = covered(rows, rule)
-        if p:
-            scored.append((-(p / (p + n)), -p, sorted(rule)))
+    scored = [(-(p / (p + n)), -p, sorted(rule)) for rule, p, n in rule_stats(rows, rules) if p]
     out = [(i, i, r, [], -s, origin) for i, (s, _, r) in enumerate(sorted(scored), 1)]
     return spark.createDataFrame(out, RANKED)
 
@@ -172,7 +209,10 @@ def linear_margin(examples: DataFrame, max_terms: int = 4, max_rules: int = 200,
     if kinds != {0, 1} or examples.where(F.size("terms") > 0).isEmpty():
         return nothing, "degenerate"
     data = examples.select(F.col("label").cast("double").alias("label"), F.array_sort("terms").alias("terms"))
-    words = CountVectorizer(inputCol="terms", outputCol="features", binary=True, vocabSize=1 << 18).fit(data)
+    vocabulary = examples.select(F.explode("terms").alias("t")).distinct().limit(MAX_WORDS + 1).count()
+    if vocabulary > MAX_WORDS:
+        raise ValueError(f"the separator takes at most {MAX_WORDS} words; prune the examples first")
+    words = CountVectorizer(inputCol="terms", outputCol="features", binary=True, vocabSize=MAX_WORDS).fit(data)
     model = LinearSVC(maxIter=iterations, regParam=ridge, standardization=False).fit(words.transform(data))
     named = list(zip(words.vocabulary, model.coefficients.toArray().tolist(), strict=True))
     positive = sorted(((w, x) for w, x in named if x > 0), key=lambda p: (-p[1], p[0]))[:max_candidates]

@@ -19,6 +19,33 @@ def precision(docs: DataFrame, useful: DataFrame) -> float | None:
     return 100.0 * docs.join(useful.select("doc_id").distinct(), "doc_id", "left_semi").count() / n if n else None
 
 
+def share(docs: DataFrame, size: int) -> float | None:
+    """Percent of a database of the given size that docs are."""
+    return 100.0 * docs.select("doc_id").distinct().count() / size if size else None
+
+
+def curve(ledger: DataFrame, extracted: DataFrame, everything: DataFrame, budgets: list[int]) -> list[dict]:
+    """For each budget, what a ledger (seq, doc_id) cut there yields: docs, useful, tuples, repeated (from several of its documents), and recall and
+    precision in percent against everything. One pass for all budgets, as a smaller budget's documents are the ledger's first ones."""
+    led = ledger.select("seq", "doc_id")
+    useful = everything.select("doc_id").distinct().withColumn("u", F.lit(1))
+    counts = [f(F.when(F.col("seq") <= b, x)).alias(f"{n}{i}") for i, b in enumerate(budgets) for n, f, x in (("docs", F.count, F.lit(1)), ("useful", F.count, F.col("u")))]
+    docs = led.join(useful, "doc_id", "left").agg(*counts).first()
+    per = extracted.select("attrs", "doc_id").distinct().join(led, "doc_id").groupBy("attrs").agg(*(F.count(F.when(F.col("seq") <= b, 1)).alias(f"n{i}") for i, b in enumerate(budgets)))
+    tuples = per.agg(*(F.count(F.when(F.col(f"n{i}") > k, 1)).alias(f"{n}{i}") for i in range(len(budgets)) for n, k in (("tuples", 0), ("repeated", 1)))).first()
+    total = everything.select("attrs").distinct().count()
+    out = []
+    for i, b in enumerate(budgets):
+        n, t = docs[f"docs{i}"], tuples[f"tuples{i}"]
+        out.append({"budget": b, "docs": n, "useful": docs[f"useful{i}"], "tuples": t, "repeated": tuples[f"repeated{i}"], "recall": 100.0 * t / total if total else None, "precision": 100.0 * docs[f"useful{i}"] / n if n else None})
+    return out
+
+
+def pivoted(metrics: DataFrame, measure: str = "recall") -> DataFrame:
+    """One row a share, one column a method."""
+    return metrics.groupBy("share").pivot("method").agg(F.first(measure)).orderBy("share")
+
+
 def database_stats(docs: DataFrame, extracted: DataFrame) -> DataFrame:
     """(docs, useful, useful_percent, tuples, repeated): one row."""
     per = extracted.groupBy("attrs").agg(F.countDistinct("doc_id").alias("n"))

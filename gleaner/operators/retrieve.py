@@ -5,7 +5,11 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-MAX_GREEDY_ROWS = 2_000_000
+from ..functions.shared import staged
+
+LEDGER = "seq int, doc_id long, qid int, query_rank int"
+#: Matches that the unseen reading settles on the driver at a time.
+BATCH_ROWS = 200_000
 
 
 def budget_cut(matches: DataFrame, budget: int) -> DataFrame:
@@ -23,28 +27,46 @@ def budget_cut(matches: DataFrame, budget: int) -> DataFrame:
 def retrieve(engine, queries: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None = None, reading: str = "engine") -> DataFrame:
     """The ledger of new documents. reading engine: the cap counts a query's results as the engine returns them; reading unseen: it counts only
     documents that no earlier query (or `already`) brought."""
-    ranks = queries.select("qid", F.col("rank").alias("query_rank"))
-    if reading == "engine":
-        hits = engine.match(queries, per_query_cap).join(ranks, "qid")
-        if already is not None:
-            hits = hits.join(already.select("doc_id"), "doc_id", "left_anti")
-        return budget_cut(hits, budget)
-    # Earlier queries claim at most cap documents each, so the first rank * cap matches of a query suffice.
-    hits = engine.match(queries)
+    if reading == "unseen":
+        return unseen(engine, queries, per_query_cap, budget, already)
+    hits = engine.match(queries, per_query_cap).join(queries.select("qid", F.col("rank").alias("query_rank")), "qid")
     if already is not None:
         hits = hits.join(already.select("doc_id"), "doc_id", "left_anti")
-    place = F.row_number().over(Window.partitionBy("qid").orderBy("doc_id"))
-    near = hits.join(ranks, "qid").withColumn("n", place).where(F.col("n") <= F.col("query_rank") * per_query_cap)
-    rows = near.select("query_rank", "qid", "doc_id").limit(MAX_GREEDY_ROWS + 1).collect()
-    if len(rows) > MAX_GREEDY_ROWS:
-        raise ValueError("too many matches for the unseen reading; use the engine reading or a smaller cap")
-    seen, out, used = set(), [], {}
-    for r in sorted(rows):
-        if len(out) < budget and r["doc_id"] not in seen and used.get(r["qid"], 0) < per_query_cap:
-            seen.add(r["doc_id"])
-            used[r["qid"]] = used.get(r["qid"], 0) + 1
-            out.append((len(out) + 1, r["doc_id"], r["qid"], r["query_rank"]))
-    return queries.sparkSession.createDataFrame(out, "seq int, doc_id long, qid int, query_rank int")
+    return budget_cut(hits, budget)
+
+
+def unseen(engine, queries: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None = None, batch_rows: int = BATCH_ROWS) -> DataFrame:
+    """The unseen reading, some queries by rank at a time. What earlier batches brought is left out by a join; inside a batch the i-th
+    query needs only its first i * cap matches, as those before it claim at most cap each, so a batch of b queries brings at most
+    b * (b + 1) / 2 * cap rows to the driver, which is kept under batch_rows."""
+    spark = queries.sparkSession
+    b = 1
+    while (b + 1) * (b + 2) // 2 * per_query_cap <= batch_rows:
+        b += 1
+    ranked = staged(queries.select("qid", "rank", "terms", "phrases"), "ranked")
+    ranks = [r[0] for r in ranked.select("rank").orderBy("rank").collect()]
+    ledger = staged(spark.createDataFrame([], LEDGER), "ledger")
+    gone = 0
+    for at in range(0, len(ranks), b):
+        if gone >= budget:
+            break
+        some = ranked.where(F.col("rank").between(ranks[at], ranks[min(at + b, len(ranks)) - 1]))
+        hits = engine.match(some)
+        for before in (already, ledger if gone else None):
+            if before is not None:
+                hits = hits.join(before.select("doc_id"), "doc_id", "left_anti")
+        order = some.select("qid", F.col("rank").alias("query_rank"), F.row_number().over(Window.orderBy("rank")).alias("i"))
+        place = F.row_number().over(Window.partitionBy("qid").orderBy("doc_id"))
+        near = hits.withColumn("n", place).where(F.col("n") <= b * per_query_cap).join(F.broadcast(order), "qid").where(F.col("n") <= F.col("i") * per_query_cap)
+        seen, out, used = set(), [], {}
+        for r in sorted(near.select("query_rank", "doc_id", "qid").collect()):
+            if gone + len(out) < budget and r["doc_id"] not in seen and used.get(r["qid"], 0) < per_query_cap:
+                seen.add(r["doc_id"])
+                used[r["qid"]] = used.get(r["qid"], 0) + 1
+                out.append((gone + len(out) + 1, r["doc_id"], r["qid"], r["query_rank"]))
+        gone += len(out)
+        ledger = staged(ledger.union(spark.createDataFrame(out, LEDGER)), "ledger")
+    return ledger
 
 
 def resume(engine, queries: DataFrame, ledger: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None = None) -> DataFrame:

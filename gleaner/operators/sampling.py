@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.shared import staged
+from ..functions.shared import numbered, staged
 from ..functions.tokens import tokens_of
 from .extract import Extractor
 from .retrieve import budget_cut
@@ -17,7 +17,8 @@ EXTRACTED = "attrs array<string>, doc_id long, confidence double"
 
 @dataclass
 class Sample:
-    """docs: (doc_id, useful); extracted: what the extractor yields from them; status is full or exhausted."""
+    """docs: (doc_id, seq, useful), seq in the order of drawing; extracted: what the extractor yields from them; status is full, exhausted
+    (a round brought nothing new) or rounds (max_rounds were made)."""
 
     docs: DataFrame
     extracted: DataFrame
@@ -51,25 +52,31 @@ def tuple_queries(tuples: DataFrame, searchable: tuple[int, ...]) -> DataFrame:
     return rows.select("attrs", F.col("rank").alias("qid"), "rank", F.array_distinct(F.transform(one, F.lower)).alias("terms"), F.filter("v", lambda v: F.size(tokens_of(v)) != 1).alias("phrases"))
 
 
-def draw_sample(db, extractor: Extractor, seeds: DataFrame, budget: int, per_tuple_cap: int = 50, seed_quota: int = 1000, pick_by: str = "support", random_part: bool = True, seed: int = 42, max_rounds: int = 30) -> Sample:
+def draw_sample(db, extractor: Extractor, seeds: DataFrame, budget: int, per_tuple_cap: int = 50, seed_quota: int = 1000, pick_by: str = "support", random_part: bool = True, seed: int = 42, max_rounds: int | None = None) -> Sample:
     """seeds: (attrs). With random_part, half of the budget is random documents whose tuples join the seeds; then rounds go on until the
-    budget is met or a round brings no new document."""
+    budget is met or a round brings no new document (or, if set, max_rounds are made)."""
     spark = seeds.sparkSession
-    ids = staged(db.random(budget // 2, seed) if random_part else spark.createDataFrame([], "doc_id long"), "sample")
-    found = staged(extractor.extract(db.fetch(ids)), "found") if random_part else spark.createDataFrame([], EXTRACTED)
+    if random_part:
+        ids = staged(numbered(db.random(budget // 2, seed), "doc_id").select("doc_id", "seq"), "sample")
+        found = staged(extractor.extract(db.fetch(ids)), "found")
+    else:
+        ids, found = spark.createDataFrame([], "doc_id long, seq int"), spark.createDataFrame([], EXTRACTED)
     current = seeds.select("attrs").distinct().withColumn("score", F.lit(1e9))
     if random_part:
         current = current.union(best_tuples(found, seed_quota, pick_by, asked=current))
     asked, rounds, issued, held = spark.createDataFrame([], "attrs array<string>"), 0, 0, ids.count()
     status = "full" if held >= budget else "exhausted"
-    while held < budget and rounds < max_rounds:
+    while held < budget:
+        if rounds == max_rounds:
+            status = "rounds"
+            break
         queries = staged(tuple_queries(current, extractor.searchable), "tuple-queries")
         if not (n := queries.count()):
             break
         rounds, issued = rounds + 1, issued + n
         hits = db.engine.match(queries.select("qid", "rank", "terms", "phrases"), per_tuple_cap)
-        ranked = hits.join(queries.select("qid", "rank"), "qid").select("qid", F.col("rank").alias("query_rank"), "doc_id")
-        new = staged(budget_cut(ranked.join(ids, "doc_id", "left_anti"), budget - held).select("doc_id"), "new")
+        ranked = hits.join(queries.select("qid", F.col("rank").alias("query_rank")), "qid")
+        new = staged(budget_cut(ranked.join(ids, "doc_id", "left_anti"), budget - held).select("doc_id", (F.col("seq") + held).cast("int").alias("seq")), "new")
         asked = staged(asked.union(queries.select("attrs")), "asked")
         added = new.count()
         if not added:
@@ -78,7 +85,9 @@ def draw_sample(db, extractor: Extractor, seeds: DataFrame, budget: int, per_tup
         ids, found, held = staged(ids.union(new), "sample"), staged(found.union(fresh), "found"), held + added
         current = staged(best_tuples(fresh, seed_quota, pick_by, asked), "seeds")
         status = "full" if held >= budget else "exhausted"
-    labelled = ids.join(Extractor.useful(found).withColumn("u", F.lit(True)), "doc_id", "left").select("doc_id", F.coalesce("u", F.lit(False)).alias("useful"))
-    return Sample(labelled, found, rounds, issued, status)
+    return Sample(labelled(ids, found), found, rounds, issued, status)
 
 
+def labelled(ids: DataFrame, extracted: DataFrame) -> DataFrame:
+    """ids with `useful`: whether a tuple came from the document."""
+    return ids.join(Extractor.useful(extracted).withColumn("u", F.lit(True)), "doc_id", "left").select(*ids.columns, F.coalesce("u", F.lit(False)).alias("useful"))

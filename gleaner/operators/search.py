@@ -1,16 +1,24 @@
-"""A Boolean search engine kept as tables: postings by term, conjunctions, phrases, OR and NOT, result caps, no ranking."""
+"""A Boolean search engine kept as tables: postings by term, conjunctions, phrases, OR and NOT, result caps, no ranking.
+
+Postings lie bucketed by term and sorted, so a lookup of a few words reads their buckets alone. A conjunction starts from its rarest
+word: that word's documents are the candidates which the others are looked up for. Phrases are verified on the texts of the
+candidates, which are not dealt while the candidates fit a broadcast.
+"""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cached_property
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.shared import BROADCAST_ROWS
+from ..functions.shared import BROADCAST_ROWS, LITERALS, bucketed, fitting, staged
 from ..functions.tokens import tokens_of, with_tokens
 
 QUERY = "qid int, rank int, terms array<string>, phrases array<string>"
+#: Documents to a segment of the index, and distinct words to a bucket, about.
+SEGMENT_DOCS, BUCKET_DOCS = 5_000_000, 20_000
 
 
 def build_postings(docs: DataFrame) -> DataFrame:
@@ -19,8 +27,15 @@ def build_postings(docs: DataFrame) -> DataFrame:
     return each.groupBy("term", "doc_id").agg(F.count("*").alias("tf"))
 
 
+def stored_postings(docs: DataFrame) -> DataFrame:
+    """The postings as a bucketed, sorted table in the shared folder, cut into segments of documents."""
+    n = docs.count()
+    segments, buckets = n // SEGMENT_DOCS + 1, min(4096, n // BUCKET_DOCS + 8)
+    return bucketed(build_postings(docs), "postings", "term", ["term", "doc_id"], buckets, F.pmod(F.xxhash64("doc_id"), F.lit(segments)).cast("int"))
+
+
 def write_postings(docs: DataFrame, name: str, buckets: int = 64) -> None:
-    """The index as a table bucketed and sorted by term: a lookup reads only the buckets of its words."""
+    """The index as a named table bucketed and sorted by term: a lookup reads only the buckets of its words."""
     build_postings(docs).write.bucketBy(buckets, "term").sortBy("term", "doc_id").mode("overwrite").saveAsTable(name)
 
 
@@ -41,33 +56,66 @@ def capped(matches: DataFrame, most: int | None) -> DataFrame:
     return matches.withColumn("_n", place).where(F.col("_n") <= most).drop("_n")
 
 
+def holds_all(text: str | Column, phrases: str) -> Column:
+    return F.forall(phrases, lambda p: F.contains(text, F.lower(p)))
+
+
 @dataclass
 class SearchEngine:
     docs: DataFrame
     postings: DataFrame
     max_results: int | None = None
 
-    def match(self, queries: DataFrame, cap: int | None = None, few: bool = True) -> DataFrame:
-        """(qid, doc_id) of documents that hold all terms and phrases. A query with neither matches nothing. few: the caller bounds the
-        list, so its words may be broadcast."""
-        words = F.array_distinct(F.concat(F.coalesce("terms", F.array().cast("array<string>")), F.flatten(F.transform(F.coalesce("phrases", F.array().cast("array<string>")), tokens_of))))
-        asked = queries.select("qid", words.alias("words"), F.coalesce(F.size("phrases"), F.lit(0)).alias("n_phrases"))
+    @cached_property
+    def frequencies(self) -> DataFrame:
+        """(term, df) of the whole index."""
+        return staged(document_frequency(self.postings), "frequencies")
+
+    def lookup(self, each: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """(postings, each): postings cut to the words of each (.., term) where these are few enough to be literals, else whole; and each with a
+        broadcast hint where its rows fit."""
+        rows = each.limit(BROADCAST_ROWS + 1).count()
+        if rows <= BROADCAST_ROWS:
+            words = [r[0] for r in each.select("term").distinct().limit(LITERALS + 1).collect()]
+            if len(words) <= LITERALS:
+                return self.postings.where(F.col("term").isin(words)), F.broadcast(each)
+            return self.postings, F.broadcast(each)
+        return self.postings, each
+
+    def match(self, queries: DataFrame, cap: int | None = None) -> DataFrame:
+        """(qid, doc_id) of documents that hold all terms and phrases. A query with neither matches nothing, nor does one whose phrases
+        have no word."""
+        none = F.array().cast("array<string>")
+        words = F.array_distinct(F.concat(F.coalesce("terms", none), F.flatten(F.transform(F.coalesce("phrases", none), tokens_of))))
+        asked = staged(queries.select("qid", words.alias("words"), F.coalesce("phrases", none).alias("phrases")), "asked")
         each = asked.select("qid", F.size("words").alias("n"), F.explode("words").alias("term"))
-        bound = few and each.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-        hits = self.postings.select("term", "doc_id").join(F.broadcast(each) if bound else each, "term")
-        found = hits.groupBy("qid", "doc_id").agg(F.count("*").alias("held"), F.first("n").alias("n")).where("held = n").select("qid", "doc_id")
-        if not asked.where("n_phrases > 0").isEmpty():
-            phrases = queries.select("qid", "phrases")
+        postings, each = self.lookup(each)
+        if not asked.where(F.size("words") > 1).isEmpty():
+            by = Window.partitionBy("qid").orderBy(F.coalesce("df", F.lit(0)), "term")
+            each = each.join(self.frequencies, "term", "left").withColumn("place", F.row_number().over(by))
+            each = fitting(staged(each.select("qid", "n", "term", "place"), "ordered"))
+            lead = postings.join(each.where("place = 1"), "term").select("qid", "n", "doc_id")
+            # The other words of a candidate, looked up for it alone.
+            more = lead.where("n > 1").join(each.where("place > 1").select("qid", "term"), "qid")
+            met = more.join(postings.select("term", "doc_id"), ["term", "doc_id"]).groupBy("qid", "doc_id").agg(F.count("*").alias("held"), F.first("n").alias("n"))
+            found = lead.where("n = 1").select("qid", "doc_id").union(met.where("held = n - 1").select("qid", "doc_id"))
+        else:
+            found = postings.join(each, "term").select("qid", "doc_id")
+        if not asked.where(F.size("phrases") > 0).isEmpty():
+            found = staged(found, "candidates")
+            wanted = asked.select("qid", "phrases")
+            pairs = found.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "qid")
+            plain = pairs.where(F.size("phrases") == 0).select("qid", "doc_id")
             texts = self.docs.select("doc_id", F.lower("text").alias("text"))
-            held = found.join(phrases, "qid").join(texts, "doc_id")
-            found = held.where(F.forall("phrases", lambda p: F.contains(F.col("text"), F.lower(p)))).select("qid", "doc_id")
+            held = texts.join(fitting(pairs.where(F.size("phrases") > 0), found.count()), "doc_id")
+            found = held.where(holds_all(F.col("text"), "phrases")).select("qid", "doc_id").union(plain)
         most = min((x for x in (cap, self.max_results) if x is not None), default=None)
         return capped(found, most)
 
     def either(self, queries: DataFrame) -> DataFrame:
         """(qid, doc_id) of documents with any of the query's terms."""
-        each = queries.select("qid", F.explode("terms").alias("term")).distinct()
-        return self.postings.select("term", "doc_id").join(each, "term").select("qid", "doc_id").distinct()
+        postings, each = self.lookup(queries.select("qid", F.explode("terms").alias("term")).distinct())
+        return postings.select("term", "doc_id").join(each, "term").select("qid", "doc_id").distinct()
 
     def without(self, matches: DataFrame, excluded: DataFrame) -> DataFrame:
         """matches but for those in excluded, query by query."""

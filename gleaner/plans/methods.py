@@ -5,31 +5,36 @@ from __future__ import annotations
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.shared import staged
+from ..functions.shared import LITERALS, numbered, staged
 from ..operators import features, learn
 from ..operators.extract import Extractor
 from ..operators.retrieve import retrieve
-from ..operators.sampling import Sample, draw_sample
-from ..operators.search import QUERY
+from ..operators.sampling import Sample, draw_sample, sample_budget
+from ..operators.search import QUERY, SearchEngine, build_postings
+from ..sources.database import random_key
 
 
 @dataclass(frozen=True)
 class RetrievalConfig:
-    """fraction of the database, or docs, an absolute number; the others are the tuned parameters and their variants."""
+    """fraction of the database, or docs, an absolute number. The tuned parameters have their published values; sample_low and sample_high are the
+    sample's size up to a share of 5 % and above (sample_budget sets it outright). The others are variants."""
 
     fraction: float | None = 0.1
     docs: int | None = None
-    sample_budget: int = 370
-    per_tuple_cap: int = 10
-    seed_quota: int = 100
+    sample_low: int = 2000
+    sample_high: int = 5000
+    sample_budget: int | None = None
+    per_tuple_cap: int = 50
+    seed_quota: int = 1000
     pick_by: str = "support"
     strategy: str = "round_robin"
-    per_query_cap: int = 150
+    per_query_cap: int = 1000
     cap_reading: str = "engine"
     count_sample: bool = True
+    features: str = "words"
     strip_scope: str = "own"
     df_min: float = 0.01
     df_max: float = 0.99
@@ -38,7 +43,8 @@ class RetrievalConfig:
     passes: int = 2
     guard: str = "absent"
     merge: str = "plain"
-    top_words: int | None = 2000
+    top_words: int | None = None
+    max_rounds: int | None = None
     seed: int = 42
 
     def budget(self, size: int | None) -> int:
@@ -48,6 +54,12 @@ class RetrievalConfig:
             raise ValueError("the database's size is unknown: give docs, an absolute budget")
         return int(self.fraction * size)
 
+    def sample(self, size: int | None) -> int:
+        """Documents of the sample, by the rule of the share; those of a database of unknown size are as for a large share."""
+        budget = self.budget(size)
+        share = budget / size if size else 1.0
+        return min(budget, sample_budget(share, self.sample_low, self.sample_high) if self.sample_budget is None else self.sample_budget)
+
 
 @dataclass
 class Retrieval:
@@ -61,9 +73,9 @@ class Retrieval:
     sample: Sample | None = field(default=None, repr=False)
 
 
-def ledger_of(ids: DataFrame) -> DataFrame:
-    seq = F.row_number().over(Window.orderBy("doc_id")).cast("int")
-    return ids.select(seq.alias("seq"), "doc_id", F.lit(0).alias("qid"), F.lit(0).alias("query_rank"))
+def ledger_of(ids: DataFrame, *order: str) -> DataFrame:
+    """ids as a ledger in the given order, rank 0."""
+    return numbered(ids, *order).select("seq", "doc_id", F.lit(0).alias("qid"), F.lit(0).alias("query_rank"))
 
 
 def status_of(n: int, budget: int) -> str:
@@ -83,14 +95,19 @@ def full_scan(db, extractor: Extractor) -> Retrieval:
 
 
 def random_retriever(db, extractor: Extractor, cfg: RetrievalConfig) -> Retrieval:
-    docs = staged(ledger_of(db.random(cfg.budget(db.size), cfg.seed)), "ledger")
+    ids = db.random(cfg.budget(db.size), cfg.seed).withColumn("key", random_key(cfg.seed))
+    docs = staged(ledger_of(ids, "key", "doc_id"), "ledger")
     return Retrieval(docs, staged(extractor.extract(db.fetch(docs)), "relation"))
 
 
 def tuple_query_retriever(db, extractor: Extractor, seeds: DataFrame, cfg: RetrievalConfig) -> Retrieval:
     """The sampling rounds up to the whole budget, without random documents and without learning."""
-    s = draw_sample(db, extractor, seeds, cfg.budget(db.size), cfg.per_tuple_cap, cfg.seed_quota, cfg.pick_by, random_part=False, seed=cfg.seed)
-    return Retrieval(staged(ledger_of(s.docs), "ledger"), s.extracted, rounds=s.rounds, status=s.status, sample=s)
+    s = draw_sample(db, extractor, seeds, cfg.budget(db.size), cfg.per_tuple_cap, cfg.seed_quota, cfg.pick_by, random_part=False, seed=cfg.seed, max_rounds=cfg.max_rounds)
+    return Retrieval(staged(sample_ledger(s), "ledger"), s.extracted, rounds=s.rounds, status=s.status, sample=s)
+
+
+def sample_ledger(s: Sample) -> DataFrame:
+    return s.docs.select("seq", "doc_id", F.lit(0).alias("qid"), F.lit(0).alias("query_rank"))
 
 
 def curated(spark, queries: list[tuple[list[str], list[str]]]) -> DataFrame:
@@ -125,7 +142,10 @@ def learned_queries(db, sample: Sample, cfg: RetrievalConfig) -> tuple[DataFrame
         found, status = learn.linear_margin(near, max_terms=cfg.max_terms, guard=cfg.guard)
         lists.append(found)
     if cfg.strategy in ("relevance_weight", "round_robin"):
-        lists.append(learn.relevance_weight(rows, cfg.top_words))
+        asked = rows
+        if cfg.features == "bigrams":
+            asked = staged(features.bigrams(docs, sample.docs), "bigrams")
+        lists.append(learn.relevance_weight(asked, cfg.top_words, cfg.features == "bigrams"))
     merged = learn.round_robin(lists) if len(lists) > 1 else lists[0]
     if cfg.merge == "greedy_cover":
         merged = learn.greedy_cover(db.docs.sparkSession, rows, merged)
@@ -142,13 +162,17 @@ def spend(db, extractor: Extractor, sample: Sample, queries: DataFrame, cfg: Ret
     docs = new
     if cfg.count_sample:
         relation = relation.unionByName(sample.extracted)
-        docs = ledger_of(sample.docs).union(new.select((F.col("seq") + held).alias("seq"), "doc_id", "qid", "query_rank"))
+        docs = sample_ledger(sample).union(new.select((F.col("seq") + held).alias("seq"), "doc_id", "qid", "query_rank"))
     docs = staged(docs, "ledger")
     return Retrieval(docs, staged(relation, "relation"), queries, sample.rounds, status_of(docs.count(), budget), sample)
 
 
+def sample_of(db, extractor: Extractor, seeds: DataFrame, cfg: RetrievalConfig) -> Sample:
+    return draw_sample(db, extractor, seeds, cfg.sample(db.size), cfg.per_tuple_cap, cfg.seed_quota, cfg.pick_by, seed=cfg.seed, max_rounds=cfg.max_rounds)
+
+
 def learned_query_retriever(db, extractor: Extractor, seeds: DataFrame, cfg: RetrievalConfig, sample: Sample | None = None) -> Retrieval:
-    sample = sample or draw_sample(db, extractor, seeds, min(cfg.sample_budget, cfg.budget(db.size)), cfg.per_tuple_cap, cfg.seed_quota, cfg.pick_by, seed=cfg.seed)
+    sample = sample or sample_of(db, extractor, seeds, cfg)
     queries, status = learned_queries(db, sample, cfg)
     out = spend(db, extractor, sample, queries, cfg)
     return replace(out, status="degenerate" if status == "degenerate" and queries.isEmpty() else out.status)
@@ -162,14 +186,20 @@ def curated_plus_learned_retriever(db, extractor: Extractor, learned: DataFrame,
 
 
 def filter_scan(db, extractor: Extractor, literals: list[str]) -> Retrieval:
-    """Every document is scanned; those that hold a literal go to the extractor. Also what patterns' literals give as a filter."""
-    holds = reduce(lambda a, b: a | b, [F.contains(F.lower("text"), F.lit(x.lower())) for x in literals], F.lit(False))
-    docs = db.docs.where(holds)
+    """Every document is scanned; those that hold a literal go to the extractor. Also what patterns' literals give as a filter. A few literals
+    are an expression, more are broadcast and looked for one by one, without a bound on their number."""
+    if len(literals) <= LITERALS // 10:
+        holds = reduce(lambda a, b: a | b, [F.contains(F.lower("text"), F.lit(x.lower())) for x in literals], F.lit(False))
+        docs = db.docs.where(holds)
+    else:
+        wanted = db.docs.sparkSession.createDataFrame([(x.lower(),) for x in literals], "literal string")
+        docs = db.docs.join(F.broadcast(wanted), F.contains(F.lower("text"), F.col("literal")), "left_semi")
     return Retrieval(docs.select("doc_id"), staged(extractor.extract(docs), "relation"))
 
 
-def classifier_filter(db, extractor: Extractor, rules: DataFrame, most: int = 5000) -> Retrieval:
-    """Every document is scanned; those that a learned rule accepts go to the extractor. At most `most` rules, by rank."""
-    kept = rules.orderBy("rank").limit(most)
-    ids = staged(db.engine.match(kept.select("qid", "rank", "terms", "phrases")).select("doc_id").distinct(), "accepted")
+def classifier_filter(db, extractor: Extractor, rules: DataFrame) -> Retrieval:
+    """Every document is scanned (its words are looked up in the rules, no index is asked); those that a learned rule accepts go to the
+    extractor."""
+    scan = SearchEngine(db.docs, build_postings(db.docs))
+    ids = staged(scan.match(rules.select("qid", "rank", "terms", "phrases")).select("doc_id").distinct(), "accepted")
     return Retrieval(ids, staged(extractor.extract(db.fetch(ids)), "relation"))

@@ -14,6 +14,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(steps.QUERIE
         workloads.sweep_dense_vector,
         workloads.sweep_dense_exact,
         workloads.sweep_sparse,
+        workloads.sweep_contact,
         workloads.strategy_ablation,
         workloads.query_listing_dense_vector,
         workloads.query_listing_dense_exact,

@@ -10,14 +10,14 @@ from pyspark.sql import functions as F
 from ..functions.shared import staged
 from ..functions.tokens import tokens_of
 from ..operators import features, learn, measure
-from ..operators.extract import CopulaExtractor, Extractor, TauntExtractor, contexts
+from ..operators.extract import CopulaExtractor, ExactContextExtractor, Extractor, TauntExtractor
 from ..operators.retrieve import resume, retrieve
-from ..operators.sampling import best_tuples, tuple_queries
-from ..operators.search import QUERY, build_postings, document_frequency
+from ..operators.sampling import best_tuples, draw_sample, labelled, tuple_queries
+from ..operators.search import QUERY, document_frequency
 from ..sources.database import TextDatabase
 from ..streaming import incremental
 from . import methods
-from .workloads import CURATED, EXTRACTORS, documents, half
+from .workloads import CURATED, EXTRACTORS, database, documents, half
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -61,33 +61,33 @@ def tokenize_stats(spark, d):
 
 @step(f"WITH {TOK}, e AS (SELECT unnest(list_distinct(toks)) AS term FROM tok) SELECT term, count(*)::BIGINT AS df FROM e GROUP BY term")
 def doc_frequency(spark, d):
-    return document_frequency(build_postings(documents(spark, d)))
+    return document_frequency(database(spark, d).engine.postings)
 
 
 @step(f"WITH {TOK}, e AS (SELECT doc_id, unnest(toks) AS term FROM tok) SELECT term, doc_id, count(*)::BIGINT AS tf FROM e WHERE term IN ('trash', 'idiot', 'the') GROUP BY term, doc_id")
 def postings_lookup(spark, d):
-    return build_postings(documents(spark, d)).where(F.col("term").isin("trash", "idiot", "the")).select("term", "doc_id", F.col("tf").cast("long").alias("tf"))
+    return database(spark, d).engine.postings.where(F.col("term").isin("trash", "idiot", "the")).select("term", "doc_id", F.col("tf").cast("long").alias("tf"))
 
 
 @step(f"WITH {TOK} SELECT 1 AS qid, doc_id FROM tok WHERE list_has_all(toks, ['moron', 'the']) UNION ALL SELECT 2, doc_id FROM tok WHERE list_has_all(toks, ['is', 'the', 'and'])")
 def conjunctive_match(spark, d):
-    return TextDatabase(documents(spark, d)).engine.match(methods.curated(spark, [(["moron", "the"], []), (["is", "the", "and"], [])]))
+    return database(spark, d).engine.match(methods.curated(spark, [(["moron", "the"], []), (["is", "the", "and"], [])]))
 
 
 @step(f"WITH {TOK} SELECT 1 AS qid, doc_id FROM tok WHERE list_has_all(toks, ['of', 'the']) AND contains(lower(text), 'of the') UNION ALL SELECT 2, doc_id FROM tok WHERE list_has_all(toks, ['is', 'the']) AND contains(lower(text), 'is. the')")
 def phrase_match(spark, d):
-    return TextDatabase(documents(spark, d)).engine.match(methods.curated(spark, [([], ["of the"]), ([], ["is. The"])]))
+    return database(spark, d).engine.match(methods.curated(spark, [([], ["of the"]), ([], ["is. The"])]))
 
 
 @step(f"WITH {TOK} SELECT 1 AS qid, doc_id FROM tok WHERE (list_contains(toks, 'trash') OR list_contains(toks, 'idiot')) AND NOT list_contains(toks, 'the')")
 def boolean_or_not(spark, d):
-    engine = TextDatabase(documents(spark, d)).engine
+    engine = database(spark, d).engine
     return engine.without(engine.either(methods.curated(spark, [(["trash", "idiot"], [])])), engine.match(methods.curated(spark, [(["the"], [])])))
 
 
 @step(RANDOM.format(n=100))
 def random_half(spark, d):
-    return TextDatabase(documents(spark, d)).random(100)
+    return database(spark, d).random(100)
 
 
 @step(f"WITH {COPULA} SELECT doc_id, a, b FROM rel")
@@ -100,15 +100,19 @@ def extract_taunt(spark, d):
     return pair(TauntExtractor().extract(documents(spark, d)), "doc_id")
 
 
-LICENSE = "rel AS (SELECT DISTINCT doc_id, line AS a FROM (SELECT doc_id, lower(trim(unnest(string_split(text, chr(10))))) AS line FROM documents) WHERE contains(line, 'license') OR contains(line, 'copyright'))"
+VERSION = r"nullif(regexp_extract(line, '([0-9]+\.[0-9]+|version [0-9]+)', 1), '')"
+LICENSE = f"rel AS (SELECT DISTINCT doc_id, line AS a, {VERSION} AS b FROM (SELECT doc_id, lower(trim(unnest(string_split(text, chr(10))))) AS line FROM documents) WHERE contains(line, 'license') OR contains(line, 'copyright'))"
 CONTACT = r"""rel AS (SELECT DISTINCT doc_id, kind || '|' || value AS a FROM (
   SELECT doc_id, 'mail' AS kind, unnest(regexp_extract_all(text, '[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\.[A-Za-z]{2,}')) AS value FROM documents
-  UNION ALL SELECT doc_id, 'address', unnest(regexp_extract_all(text, '[0-9]{1,3}(?:\.[0-9]{1,3}){3}')) FROM documents))"""
+  UNION ALL SELECT doc_id, 'address', unnest(regexp_extract_all(text, '[0-9]{1,3}(?:\.[0-9]{1,3}){3}')) FROM documents
+  UNION ALL SELECT doc_id, 'phone', unnest(regexp_extract_all(text, '\+?[0-9]{1,3}[ -][(]?[0-9]{2,4}[)]?[ -][0-9]{3,4}[ -][0-9]{3,4}')) FROM documents
+  UNION ALL SELECT doc_id, 'card', unnest(regexp_extract_all(text, '[0-9]{16}')) FROM documents
+  UNION ALL SELECT doc_id, 'secret', unnest(regexp_extract_all(text, '[0-9a-f]{40}|AKIA[0-9A-Z]{16}')) FROM documents))"""
 
 
-@step(f"WITH {LICENSE} SELECT doc_id, a AS value FROM rel")
+@step(f"WITH {LICENSE} SELECT doc_id, a AS value, b AS version FROM rel")
 def extract_license(spark, d):
-    return EXTRACTORS["license"]().extract(documents(spark, d)).select("doc_id", F.get("attrs", F.lit(0)).alias("value"))
+    return EXTRACTORS["license"]().extract(documents(spark, d)).select("doc_id", F.get("attrs", F.lit(0)).alias("value"), F.get("attrs", F.lit(1)).alias("version"))
 
 
 @step(f"WITH {CONTACT} SELECT doc_id, a AS value FROM rel")
@@ -150,29 +154,27 @@ def tuple_query_list(spark, d):
 TRAIN = "CAST(substr(source, 4, 9) AS INT) < 10"
 
 
-@step(f"""WITH {COPULA}, best AS ({BEST.format(where=f"WHERE {TRAIN}", n=10)}), q AS (SELECT row_number() OVER (ORDER BY score DESC, a, b) AS qid, a, b FROM best),
+@step(f"""WITH {COPULA}, best AS ({BEST.format(where=f"WHERE {TRAIN}", n=10)}), q AS (SELECT row_number() OVER (ORDER BY a, b) AS qid, a, b FROM best),
+  r AS (SELECT doc_id, row_number() OVER (ORDER BY doc_id) AS seq FROM ({RANDOM.format(n=17)})),
   m AS (SELECT qid, doc_id FROM q JOIN tok ON list_contains(toks, a) AND list_contains(toks, b)),
   capped AS (SELECT * FROM m QUALIFY row_number() OVER (PARTITION BY qid ORDER BY doc_id) <= 5),
-  firsts AS (SELECT doc_id, min(qid) AS qid FROM capped WHERE doc_id NOT IN ({RANDOM.format(n=20)}) GROUP BY doc_id)
-  SELECT doc_id FROM firsts ORDER BY qid, doc_id LIMIT 15""")
+  firsts AS (SELECT doc_id, min(qid) AS qid FROM capped WHERE doc_id NOT IN (SELECT doc_id FROM r) GROUP BY doc_id),
+  s AS (SELECT doc_id, seq FROM r UNION ALL SELECT doc_id, (SELECT count(*) FROM r) + row_number() OVER (ORDER BY qid, doc_id) FROM firsts)
+  SELECT doc_id, seq::INT AS seq, doc_id IN (SELECT doc_id FROM rel) AS useful FROM s WHERE seq <= 35""")
 def sample_round_one(spark, d):
-    docs = documents(spark, d)
-    db = TextDatabase(docs)
-    queries = staged(tuple_queries(best_tuples(CopulaExtractor().extract(half(docs, True)), 10), (0, 1)), "q").drop("attrs")
-    return retrieve(db.engine, queries, 5, 15, already=db.random(20)).select("doc_id")
+    """A random half and one round of tuple queries from seeds of the training half, up to a budget inside the round."""
+    seeds = staged(best_tuples(CopulaExtractor().extract(half(documents(spark, d), True)), 10).select("attrs"), "seeds")
+    return draw_sample(database(spark, d), CopulaExtractor(), seeds, 35, 5, 0, max_rounds=1).docs
 
 
 @step(f"WITH {COPULA}, s AS ({RANDOM.format(n=200)}) SELECT doc_id, doc_id IN (SELECT doc_id FROM rel) AS useful FROM s")
 def label_examples(spark, d):
-    db = TextDatabase(documents(spark, d))
-    ids = db.random(200)
-    useful = Extractor.useful(CopulaExtractor().extract(db.fetch(ids))).withColumn("u", F.lit(True))
-    return ids.join(useful, "doc_id", "left").select("doc_id", F.coalesce("u", F.lit(False)).alias("useful"))
+    """The random half alone: without seeds there is no round."""
+    return draw_sample(database(spark, d), CopulaExtractor(), spark.createDataFrame([], "attrs array<string>"), 400, seed_quota=0).docs.select("doc_id", "useful")
 
 
-def labelled(docs: DataFrame, extracted: DataFrame) -> DataFrame:
-    useful = Extractor.useful(extracted).withColumn("u", F.lit(True))
-    return docs.select("doc_id").join(useful, "doc_id", "left").select("doc_id", F.coalesce("u", F.lit(False)).alias("useful"))
+def judged(docs: DataFrame, extracted: DataFrame) -> DataFrame:
+    return labelled(docs.select("doc_id"), extracted)
 
 
 @step(f"""WITH {TAUNT}, own AS (SELECT doc_id, list_distinct(flatten(list([a, b]))) AS own FROM rel GROUP BY doc_id)
@@ -181,7 +183,7 @@ def labelled(docs: DataFrame, extracted: DataFrame) -> DataFrame:
 def strip_attributes(spark, d):
     docs = documents(spark, d)
     found = staged(TauntExtractor().extract(docs), "found")
-    rows = features.strip_attributes(features.examples(docs, labelled(docs, found)), found)
+    rows = features.strip_attributes(features.examples(docs, judged(docs, found)), found)
     return rows.select("doc_id", "label", F.size("terms").cast("long").alias("n"), F.md5(F.array_join(F.array_sort("terms"), " ")).alias("digest"))
 
 
@@ -198,7 +200,7 @@ def df_band_prune(spark, d):
 def line_context(spark, d):
     docs = documents(spark, d)
     found = staged(TauntExtractor().extract(docs), "found")
-    rows = features.line_context(docs, features.examples(docs, labelled(docs, found)), found)
+    rows = features.line_context(docs, features.examples(docs, judged(docs, found)), found)
     return rows.where("label = 1 and size(terms) > 0").select("doc_id", F.size("terms").cast("long").alias("n"))
 
 
@@ -210,7 +212,7 @@ TAUNT_EXAMPLES = "SELECT doc_id, CASE WHEN doc_id IN (SELECT doc_id FROM rel) TH
 
 def taunt_examples(spark, d):
     docs = documents(spark, d)
-    return features.examples(docs, labelled(docs, TauntExtractor().extract(docs)))
+    return features.examples(docs, judged(docs, TauntExtractor().extract(docs)))
 
 
 @step(f"WITH {TAUNT}, {WEIGHT.format(examples=TAUNT_EXAMPLES)} SELECT term, n::BIGINT AS n, r::BIGINT AS r, round(weight, 6) AS weight FROM w")
@@ -252,9 +254,10 @@ for _c in ("toxic", "quality"):
 
 @step(f"WITH {TOK}, ex AS ({label_sql('toxic')}), tot AS (SELECT sum(label) AS p0, count(*) - sum(label) AS n0 FROM ex), st AS (SELECT term, sum(label) AS p, count(*) - sum(label) AS n FROM (SELECT label, unnest(terms) AS term FROM ex) GROUP BY term) SELECT term, p::BIGINT AS p, n::BIGINT AS n, round(p * (log2(p / (p + n)) - log2(p0 / (p0 + n0))), 6) AS gain FROM st, tot WHERE p > 0")
 def rule_first_gain(spark, d):
-    x = learn.term_stats(label_rows(spark, d, "toxic")).where("r > 0")
-    gain = F.col("r") * (F.log2(F.col("r") / F.col("n")) - F.log2(F.col("n_useful") / F.col("n_docs")))
-    return x.select("term", F.col("r").alias("p"), (F.col("n") - F.col("r")).alias("n"), F.round(gain, 6).alias("gain"))
+    rows = learn.collected(label_rows(spark, d, "toxic"))
+    pos = {w: learn.covered(rows, [w]) for w in learn.gains(rows, [])}
+    found = [(w, *pos[w], g) for w, g in learn.gains(rows, []).items()]
+    return spark.createDataFrame(found, "term string, p long, n long, gain double").withColumn("gain", F.round("gain", 6))
 
 
 RULES = [["trash"], ["idiot", "the"], ["moron"], ["is"], ["scum", "of"]]
@@ -262,11 +265,9 @@ RULES = [["trash"], ["idiot", "the"], ["moron"], ["is"], ["scum", "of"]]
 
 @step(f"WITH {TOK}, ex AS ({label_sql('toxic')}), q AS (SELECT * FROM (VALUES (1, ['trash']), (2, ['idiot', 'the']), (3, ['moron']), (4, ['is']), (5, ['scum', 'of'])) v(qid, ws)) SELECT qid, sum(label)::BIGINT AS p, (count(*) - sum(label))::BIGINT AS n, round(sum(label) / count(*), 6) AS precision FROM q JOIN ex ON list_has_all(terms, ws) GROUP BY qid")
 def rule_precision(spark, d):
-    rules = spark.createDataFrame([(i, i, r, []) for i, r in enumerate(RULES, 1)], QUERY)
-    each = rules.select("qid", F.size("terms").alias("k"), F.explode("terms").alias("term"))
-    rows = label_rows(spark, d, "toxic").select("doc_id", "label", F.explode("terms").alias("term")).join(F.broadcast(each), "term")
-    hit = rows.groupBy("qid", "doc_id").agg(F.count("*").alias("c"), F.first("k").alias("k"), F.first("label").alias("y")).where("c = k")
-    return hit.groupBy("qid").agg(F.sum("y").alias("p"), (F.count("*") - F.sum("y")).alias("n"), F.round(F.sum("y") / F.count("*"), 6).alias("precision"))
+    rows = learn.collected(label_rows(spark, d, "toxic"))
+    found = [(i, p, n, p / (p + n)) for i, (_, p, n) in enumerate(learn.rule_stats(rows, RULES), 1) if p + n]
+    return spark.createDataFrame(found, "qid int, p long, n long, precision double").withColumn("precision", F.round("precision", 6))
 
 
 LISTS = [[["a", "b"], ["c"], ["d"]], [["c"], ["b", "a"]], [["e"], ["a"], ["c", "d"], ["d"]]]
@@ -279,56 +280,77 @@ def round_robin_merge(spark, d):
     return learn.round_robin(lists).select("rank", F.array_join(F.array_sort("terms"), " ").alias("query"))
 
 
-def curated_ledger(spark, d):
-    return retrieve(TextDatabase(documents(spark, d)).engine, methods.curated(spark, CURATED), 15, 60)
+CURATED_RUN = methods.RetrievalConfig(docs=60, per_query_cap=15)
+
+
+def curated_run(spark, d) -> methods.Retrieval:
+    return methods.curated_query_retriever(database(spark, d), TauntExtractor(), CURATED, CURATED_RUN)
 
 
 @step(f"WITH {TOK}, {LEDGER} SELECT qid, doc_id FROM capped")
 def retrieve_engine_cap(spark, d):
-    return TextDatabase(documents(spark, d)).engine.match(methods.curated(spark, CURATED), 15)
+    return database(spark, d).engine.match(methods.curated(spark, CURATED), 15)
 
 
 @step(f"WITH {TOK}, {LEDGER} SELECT seq::INT AS seq, doc_id, qid AS query_rank FROM led")
 def ledger_budget(spark, d):
-    return curated_ledger(spark, d).select("seq", "doc_id", "query_rank")
+    return curated_run(spark, d).docs.select("seq", "doc_id", "query_rank")
 
 
 @step(f"WITH {TAUNT}, {LEDGER} SELECT DISTINCT a, b FROM rel JOIN led USING (doc_id)")
 def curated_retrieval(spark, d):
-    docs = documents(spark, d)
-    return pair(TauntExtractor().extract(docs.join(curated_ledger(spark, d), "doc_id", "left_semi"))).distinct()
+    return pair(curated_run(spark, d).relation).distinct()
 
 
 MEASURES = """SELECT round(100.0 * (SELECT count(*) FROM (SELECT DISTINCT a, b FROM rel JOIN {t} USING (doc_id))) / (SELECT count(*) FROM (SELECT DISTINCT a, b FROM rel)), 6) AS recall,
   round(100.0 * (SELECT count(DISTINCT doc_id) FROM rel JOIN {t} USING (doc_id)) / (SELECT count(*) FROM {t}), 6) AS precision, (SELECT count(*) FROM {t})::BIGINT AS docs"""
 
 
-def measured(spark, extractor: Extractor, docs: DataFrame, ids: DataFrame) -> DataFrame:
-    ids = staged(ids.select("doc_id"), "ids")
+def measured(spark, extractor: Extractor, docs: DataFrame, got: methods.Retrieval) -> DataFrame:
     everything = staged(extractor.extract(docs), "all")
-    found = everything.join(ids, "doc_id", "left_semi")
-    return spark.createDataFrame([(measure.recall(found, everything), measure.precision(ids, everything), ids.count())], "recall double, precision double, docs long").select(F.round("recall", 6).alias("recall"), F.round("precision", 6).alias("precision"), "docs")
+    row = (measure.recall(got.relation, everything), measure.precision(got.docs, everything), got.docs.count())
+    return spark.createDataFrame([row], "recall double, precision double, docs long").select(F.round("recall", 6).alias("recall"), F.round("precision", 6).alias("precision"), "docs")
 
 
 @step(f"WITH {TAUNT}, {LEDGER} {MEASURES.format(t='led')}")
 def recall_precision_fixed_queries(spark, d):
-    return measured(spark, TauntExtractor(), documents(spark, d), curated_ledger(spark, d))
+    return measured(spark, TauntExtractor(), documents(spark, d), curated_run(spark, d))
 
 
 @step(f"WITH {COPULA}, pick AS (SELECT doc_id FROM documents ORDER BY md5('42|' || doc_id), doc_id LIMIT (SELECT count(*) // 10 FROM documents)) {MEASURES.format(t='pick')}")
 def random_baseline(spark, d):
-    db = TextDatabase(documents(spark, d))
-    return measured(spark, CopulaExtractor(), db.docs, db.random(db.size // 10))
+    db = database(spark, d)
+    return measured(spark, CopulaExtractor(), db.docs, methods.random_retriever(db, CopulaExtractor(), methods.RetrievalConfig(docs=db.size // 10)))
+
+
+START = "substr({x}, 1, list_max(list_filter(range(0, least(length({x}), length({y})) + 1), lambda k: substr({x}, 1, k) = substr({y}, 1, k)))::BIGINT)"
+PATTERNS = rf"""{COPULA}, best AS ({BEST.format(where=f"WHERE {TRAIN}", n=40)}),
+  cut AS (SELECT regexp_extract_all(lower(text), '([\p{{L}}\p{{N}}]+)([^\p{{L}}\p{{N}}]*)', 1) AS t, regexp_extract_all(lower(text), '([\p{{L}}\p{{N}}]+)([^\p{{L}}\p{{N}}]*)', 2) AS g FROM documents WHERE {TRAIN}),
+  spots AS (SELECT t, g, unnest(range(1, len(t) + 1)) AS i FROM cut),
+  pr AS (SELECT t[i] AS a, t[i + k] AS b, CASE WHEN i > 1 THEN t[i - 1] || g[i - 1] ELSE '' END AS before,
+    g[i] || t[i + 1] || g[i + 1] || CASE WHEN k = 3 THEN t[i + 2] || g[i + 2] ELSE '' END AS mid, g[i + k] || coalesce(t[i + k + 1], '') AS after
+    FROM spots, (VALUES (2), (3)) v(k) WHERE i + k <= len(t) AND length(t[i]) >= 5 AND length(t[i + k]) >= 5),
+  met AS (SELECT mid, count(DISTINCT a || ' ' || b) AS support, min(reverse(before)) AS s1, max(reverse(before)) AS s2, min(after) AS e1, max(after) AS e2 FROM pr JOIN best USING (a, b) GROUP BY mid HAVING support >= 2),
+  pat AS (SELECT reverse({START.format(x="s1", y="s2")}) AS before, mid AS "between", {START.format(x="e1", y="e2")} AS after, support FROM met ORDER BY support DESC, mid LIMIT 50)"""
 
 
-@step(f"""WITH {COPULA}, best AS ({BEST.format(where=f"WHERE {TRAIN}", n=40)}), pr AS (SELECT DISTINCT toks[i] AS a, toks[i + g] AS b, array_to_string(toks[i + 1:i + g - 1], ' ') AS middle
-  FROM pos, (VALUES (2), (3)) v(g) WHERE {TRAIN} AND i + g <= len(toks) AND length(toks[i]) >= 5 AND length(toks[i + g]) >= 5)
-  SELECT middle, count(*)::BIGINT AS support FROM pr JOIN best USING (a, b) GROUP BY middle HAVING count(*) >= 2""")
+def exact_patterns(spark, d) -> ExactContextExtractor:
+    train = half(documents(spark, d), True)
+    seeds = [tuple(r["attrs"]) for r in best_tuples(CopulaExtractor().extract(train), 40).collect()]
+    return ExactContextExtractor(seeds=seeds, rounds=1).train(train)
+
+
+@step(f'WITH {PATTERNS} SELECT before, "between", after, support::BIGINT AS support FROM pat')
 def pattern_to_query(spark, d):
-    docs = half(documents(spark, d), True)
-    known = pair(best_tuples(CopulaExtractor().extract(docs), 40))
-    pairs = contexts(docs).select("a", "b", F.array_join("middle", " ").alias("middle"))
-    return pairs.join(known, ["a", "b"]).groupBy("middle").agg(F.countDistinct("a", "b").alias("support")).where("support >= 2")
+    """Literal parts of the exact-context patterns, punctuation and blanks kept."""
+    return spark.createDataFrame([(p["before"], p["between"], p["after"], p["support"]) for p in exact_patterns(spark, d).learned], "before string, between string, after string, support long")
+
+
+@step(f"""WITH {PATTERNS}, q AS (SELECT list_filter([before, "between", after], lambda x: trim(x, ' ' || chr(9) || chr(10) || chr(13)) <> '') AS ps, max(support) AS support FROM pat GROUP BY 1)
+  SELECT array_to_string(ps, '|') AS query FROM q WHERE len(ps) > 0""")
+def pattern_query_list(spark, d):
+    """The pattern queries: conjunctions of literal phrases."""
+    return methods.pattern_queries(spark, exact_patterns(spark, d)).select(F.array_join("phrases", "|").alias("query"))
 
 
 @step(f"WITH {COPULA}, per AS (SELECT a, b, count(DISTINCT doc_id) AS docs FROM rel GROUP BY a, b) SELECT docs::BIGINT AS docs, count(*)::BIGINT AS tuples FROM per GROUP BY docs")
@@ -340,7 +362,7 @@ def repeat_tuples(spark, d):
   count(DISTINCT a || ' ' || b)::BIGINT AS tuples, round(100.0 * count(DISTINCT a || ' ' || b) / (SELECT count(DISTINCT a || ' ' || b) FROM rel), 6) AS recall FROM m LEFT JOIN rel USING (doc_id) GROUP BY m.qid""")
 def per_query_quality(spark, d):
     docs = documents(spark, d)
-    return measure.query_quality(TextDatabase(docs).engine.match(methods.curated(spark, CURATED)), TauntExtractor().extract(docs))
+    return measure.query_quality(database(spark, d).engine.match(methods.curated(spark, CURATED)), TauntExtractor().extract(docs))
 
 
 @step(f"WITH {COPULA}, per AS (SELECT a, b, count(DISTINCT doc_id) AS n FROM rel GROUP BY a, b) SELECT share, round(100 * avg(1 - pow(1 - share, n)), 6) AS recall FROM per, (VALUES (0.05::DOUBLE), (0.1::DOUBLE), (0.25::DOUBLE)) v(share) GROUP BY share")
@@ -352,7 +374,7 @@ def random_expectation(spark, d):
   r AS (SELECT share, round(100.0 * count(DISTINCT a || ' ' || b) / (SELECT count(DISTINCT a || ' ' || b) FROM rel), 6) AS recall FROM s LEFT JOIN pick ON n <= (SELECT count(*) FROM documents) // part LEFT JOIN rel USING (doc_id) GROUP BY share)
   SELECT 'random' AS method, share, recall, round((recall - lag(recall) OVER (ORDER BY share)) / (100 * (share - lag(share) OVER (ORDER BY share))), 6) AS marginal FROM r""")
 def marginal_recall(spark, d):
-    db = TextDatabase(documents(spark, d))
+    db = database(spark, d)
     everything = staged(TauntExtractor().extract(db.docs), "all")
     rows = [("random", s, measure.recall(everything.join(db.random(db.size // k), "doc_id", "left_semi"), everything)) for s, k in ((0.1, 10), (0.2, 5), (0.5, 2))]
     return measure.marginal_recall(spark.createDataFrame(rows, "method string, share double, recall double").withColumn("recall", F.round("recall", 6)))
@@ -382,7 +404,7 @@ def relation_join_labels(spark, d):
 
 @step(f"WITH {TAUNT} SELECT DISTINCT doc_id, a, b FROM rel JOIN documents d USING (doc_id) WHERE contains(lower(d.text), 'trash') OR contains(lower(d.text), 'moron')")
 def filter_scan(spark, d):
-    return pair(methods.filter_scan(TextDatabase(documents(spark, d)), TauntExtractor(), ["trash", "Moron"]).relation, "doc_id")
+    return pair(methods.filter_scan(database(spark, d), TauntExtractor(), ["trash", "Moron"]).relation, "doc_id")
 
 
 @step("SELECT time_bucket(INTERVAL '1 hour', ts) AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY 1, 2")
@@ -408,37 +430,36 @@ KEYWORDS = ["trash", "idiot", "scum", "loser"]
   led AS (SELECT doc_id FROM firsts QUALIFY row_number() OVER (ORDER BY qid, doc_id) <= 40) SELECT DISTINCT a, b FROM rel JOIN led USING (doc_id)""")
 def keyword_list(spark, d):
     """A fixed list of single words sent to the search engine."""
-    db = TextDatabase(documents(spark, d))
+    db = database(spark, d)
     cfg = methods.RetrievalConfig(docs=40, per_query_cap=15)
     return pair(methods.curated_query_retriever(db, TauntExtractor(), [([w], []) for w in KEYWORDS], cfg).relation).distinct()
 
 
-@step("WITH " + ORACLES["pattern_to_query"].replace("WITH ", "", 1).replace("\n  SELECT middle, count(*)::BIGINT AS support FROM pr", ",\n  lit AS (SELECT middle FROM pr", 1)
-      + ") SELECT DISTINCT rel.doc_id, a, b FROM rel JOIN documents d USING (doc_id) WHERE EXISTS (SELECT 1 FROM lit WHERE contains(lower(d.text), middle))")
+@step(f'WITH {PATTERNS} SELECT DISTINCT rel.doc_id, a, b FROM rel JOIN documents d USING (doc_id) WHERE EXISTS (SELECT 1 FROM pat WHERE contains(lower(d.text), "between"))')
 def pattern_filter(spark, d):
     """The literals of learned patterns as a filter over a scan, no caps."""
-    literals = [r["middle"] for r in pattern_to_query(spark, d).orderBy("middle").limit(5000).collect()]
-    return pair(methods.filter_scan(TextDatabase(documents(spark, d)), CopulaExtractor(), literals).relation, "doc_id")
+    literals = [p["between"] for p in exact_patterns(spark, d).learned]
+    return pair(methods.filter_scan(database(spark, d), CopulaExtractor(), literals).relation, "doc_id")
 
 
 @step(f"WITH {TAUNT}, q AS (SELECT * FROM (VALUES (['trash']), (['idiot', 'the']), (['moron']), (['is']), (['scum', 'of'])) v(ws)) SELECT DISTINCT rel.doc_id, a, b FROM rel JOIN tok USING (doc_id) WHERE EXISTS (SELECT 1 FROM q WHERE list_has_all(tok.toks, ws))")
 def classifier_filter(spark, d):
     """Rules as a classifier of every document; what they accept is extracted from."""
     rules = spark.createDataFrame([(i, i, r, []) for i, r in enumerate(RULES, 1)], QUERY)
-    return pair(methods.classifier_filter(TextDatabase(documents(spark, d)), TauntExtractor(), rules).relation, "doc_id")
+    return pair(methods.classifier_filter(database(spark, d), TauntExtractor(), rules).relation, "doc_id")
 
 
 @step(f"WITH {TOK}, {LEDGER} SELECT 6::BIGINT AS generated, (SELECT count(DISTINCT qid) FROM m)::BIGINT AS valid, (SELECT coalesce(max(qid), 0) FROM led)::BIGINT AS issued, (SELECT count(DISTINCT qid) FROM led)::BIGINT AS productive")
 def query_counts(spark, d):
     asked = methods.curated(spark, CURATED)
-    engine = TextDatabase(documents(spark, d)).engine
+    engine = database(spark, d).engine
     return measure.query_counts(asked, engine.match(asked), staged(retrieve(engine, asked, 15, 60), "ledger"))
 
 
 @step(f"WITH {TOK}, {LEDGER} SELECT seq::INT AS seq, doc_id, qid AS query_rank FROM led WHERE seq > 30")
 def ledger_resumed(spark, d):
     """What a budget of 60 adds to a ledger of 30."""
-    engine, asked = TextDatabase(documents(spark, d)).engine, methods.curated(spark, CURATED)
+    engine, asked = database(spark, d).engine, methods.curated(spark, CURATED)
     first = staged(retrieve(engine, asked, 15, 30), "ledger")
     return resume(engine, asked, first, 15, 60).select("seq", "doc_id", "query_rank")
 
@@ -446,13 +467,13 @@ def ledger_resumed(spark, d):
 @step()
 def ledger_unseen(spark, d):
     """The other reading of the cap: only documents that no earlier query brought count."""
-    return retrieve(TextDatabase(documents(spark, d)).engine, methods.curated(spark, CURATED), 15, 60, reading="unseen").select("seq", "doc_id", "query_rank")
+    return retrieve(database(spark, d).engine, methods.curated(spark, CURATED), 15, 60, reading="unseen").select("seq", "doc_id", "query_rank")
 
 
 @step(f"WITH {TOK}, {LEDGER}, c AS (SELECT (SELECT count(*) FROM documents) AS n, (SELECT count(*) FROM led) AS k) SELECT round(n * 9.6::DOUBLE, 4) AS full_seconds, round(k * 9.6::DOUBLE, 4) AS retrieved_seconds, round(n / k, 6) AS speedup FROM c WHERE k > 0")
 def timing_curated(spark, d):
     """Extraction of everything against that of a ledger, at 9.6 seconds a document; own seconds are left to the benchmark."""
-    got = measure.timing_report(documents(spark, d).count(), curated_ledger(spark, d).count(), 9.6)
+    got = measure.timing_report(documents(spark, d).count(), curated_run(spark, d).docs.count(), 9.6)
     rows = [tuple(got.values())] if got["retrieved_seconds"] else []
     return spark.createDataFrame(rows, "full_seconds double, retrieved_seconds double, speedup double").select(F.round("full_seconds", 4).alias("full_seconds"), F.round("retrieved_seconds", 4).alias("retrieved_seconds"), F.round("speedup", 6).alias("speedup"))
 
@@ -461,3 +482,47 @@ def timing_curated(spark, d):
   SELECT user_id, min(ts) AS start, max(ts) + INTERVAL '30 minutes' AS "end", count(*)::BIGINT AS n FROM s GROUP BY user_id, k""")
 def event_sessions(spark, d):
     return incremental.sessions(spark.read.parquet(f"{d}/events.parquet"))
+
+
+def test_half(sql: str) -> str:
+    """A relation's SQL over the test half."""
+    return sql.replace("FROM documents)", f"FROM documents WHERE NOT ({TRAIN}))")
+
+
+CURVE = """n AS (SELECT count(*) AS n FROM tok), b AS (SELECT unnest([n // 20, n // 10, n // 4]) AS budget FROM n), led AS ({ledger}), u AS (SELECT DISTINCT doc_id FROM rel),
+  cut AS (SELECT budget, seq, doc_id FROM b JOIN led ON seq <= budget), per AS (SELECT budget, a, b, count(DISTINCT doc_id) AS k FROM cut JOIN rel USING (doc_id) GROUP BY ALL),
+  ts AS (SELECT budget, count(*) AS tuples, count(*) FILTER (WHERE k > 1) AS repeated FROM per GROUP BY 1), ds AS (SELECT budget, count(*) AS docs, count(u.doc_id) AS useful FROM cut LEFT JOIN u USING (doc_id) GROUP BY 1)
+  SELECT b.budget::BIGINT AS budget, coalesce(docs, 0)::BIGINT AS docs, coalesce(useful, 0)::BIGINT AS useful, coalesce(tuples, 0)::BIGINT AS tuples, coalesce(repeated, 0)::BIGINT AS repeated,
+  round(100.0 * coalesce(tuples, 0) / (SELECT count(*) FROM (SELECT DISTINCT a, b FROM rel)), 6) AS recall, round(100.0 * useful / docs, 6) AS precision FROM b LEFT JOIN ts USING (budget) LEFT JOIN ds USING (budget)"""
+
+
+def curve_rows(spark, d, run) -> DataFrame:
+    """recall and precision of a method on the test half at 5, 10 and 25 %."""
+    db, extractor = database(spark, d, "test"), TauntExtractor()
+    n = db.size
+    got = run(db, extractor, methods.RetrievalConfig(docs=n // 4, per_query_cap=15))
+    rows = [tuple(x.values()) for x in measure.curve(got.docs, got.relation, staged(extractor.extract(db.docs), "all"), [n // 20, n // 10, n // 4])]
+    found = spark.createDataFrame(rows, "budget long, docs long, useful long, tuples long, repeated long, recall double, precision double")
+    return found.withColumns({"recall": F.round("recall", 6), "precision": F.round("precision", 6)})
+
+
+@step(f"WITH {test_half(TAUNT)}, {CURVE.format(ledger="SELECT row_number() OVER (ORDER BY md5('42|' || doc_id), doc_id) AS seq, doc_id FROM tok")}")
+def random_curve(spark, d):
+    return curve_rows(spark, d, methods.random_retriever)
+
+
+@step(f"WITH {test_half(TAUNT)}, {LEDGER.split('led AS')[0].rstrip().rstrip(',')}, {CURVE.format(ledger='SELECT row_number() OVER (ORDER BY qid, doc_id) AS seq, doc_id FROM firsts')}")
+def curated_curve(spark, d):
+    return curve_rows(spark, d, lambda db, extractor, cfg: methods.curated_query_retriever(db, extractor, CURATED, cfg))
+
+
+@step(f"WITH {TOK}, {WEIGHT.format(examples=label_sql('toxic').replace('list_distinct(toks)', "list_distinct(list_transform(range(1, len(toks)), lambda i: toks[i] || ' ' || toks[i + 1]))"))} SELECT term, n::BIGINT AS n, r::BIGINT AS r, round(r * weight, 6) + 0.0 AS selection FROM w")
+def weights_bigrams(spark, d):
+    """The weights of pairs of adjacent words instead of words."""
+    labels = spark.read.parquet(f"{d}/labels.parquet").where("toxic is not null").select("doc_id", F.col("toxic").alias("useful"))
+    return learn.term_weights(features.bigrams(documents(spark, d), labels)).select("term", "n", "r", F.round("selection", 6).alias("selection"))
+
+
+@step(r"SELECT item_id AS doc_id, len(regexp_extract_all(lower(text), '[\p{L}\p{N}]+'))::BIGINT AS tokens FROM benchmark")
+def items_database(spark, d):
+    return TextDatabase.from_items(spark, f"{d}/benchmark.parquet").docs.select("doc_id", F.size(tokens_of("text")).cast("long").alias("tokens"))

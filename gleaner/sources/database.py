@@ -5,11 +5,37 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import cached_property
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.shared import staged
-from ..operators.search import SearchEngine, build_postings
+from ..functions.shared import LITERALS, fitting
+from ..operators.search import SearchEngine, stored_postings
+
+#: Cells of the histogram that finds the bound of a random share.
+CELLS = 1 << 16
+
+
+def random_key(seed: int) -> Column:
+    """What random order goes by: the MD5 of seed and id."""
+    return F.md5(F.concat(F.lit(f"{seed}|"), F.col("doc_id").cast("string")))
+
+
+def first_by(ids: DataFrame, n: int, seed: int) -> DataFrame:
+    """The n first ids (doc_id) in random order. A histogram of the key's leading digits finds the cell where the count runs out; cells before
+    it are taken whole and only that cell is ordered, so no task holds the share."""
+    if n <= 0:
+        return ids.select("doc_id").limit(0)
+    keyed = ids.select("doc_id", random_key(seed).alias("_key"))
+    keyed = keyed.withColumn("_cell", F.conv(F.substring("_key", 1, 4), 16, 10).cast("int"))
+    counts = sorted(tuple(r) for r in keyed.groupBy("_cell").agg(F.count("*")).collect())
+    bound, room = CELLS, 0
+    for cell, count in counts:
+        if count > n:
+            bound, room = cell, n
+            break
+        n -= count
+    edge = keyed.where(F.col("_cell") == bound).orderBy("_key", "doc_id").limit(room)
+    return keyed.where(F.col("_cell") < bound).select("doc_id").union(edge.select("doc_id"))
 
 
 @dataclass
@@ -42,21 +68,30 @@ class TextDatabase:
         """Turns as documents; the id packs conversation and turn."""
         return TextDatabase(spark.read.parquet(path).select((F.col("conv_id") * 1_000_000 + F.col("turn")).alias("doc_id"), "text"))
 
+    @staticmethod
+    def from_items(spark: SparkSession, path: str) -> TextDatabase:
+        """Benchmark items as documents."""
+        return TextDatabase(spark.read.parquet(path).select(F.col("item_id").alias("doc_id"), "text"))
+
     @cached_property
     def engine(self) -> SearchEngine:
-        return SearchEngine(self.docs, staged(build_postings(self.docs), "postings"), self.max_results)
+        return SearchEngine(self.docs, stored_postings(self.docs), self.max_results)
 
     @cached_property
     def size(self) -> int | None:
         return self.docs.count()
 
     def random(self, n: int, seed: int = 42) -> DataFrame:
-        """n document ids in the order of the MD5 of seed and id."""
-        return self.docs.select("doc_id").orderBy(F.md5(F.concat(F.lit(f"{seed}|"), F.col("doc_id").cast("string"))), "doc_id").limit(n)
+        """n document ids, the first in the order of the MD5 of seed and id."""
+        return first_by(self.docs, n, seed)
 
     def fetch(self, ids: DataFrame) -> DataFrame:
-        """Documents of the given ids."""
-        return self.docs.join(ids.select("doc_id").distinct(), "doc_id", "left_semi")
+        """Documents of the given ids: few as literals that the scan prunes by, more as a broadcast, most by shuffle."""
+        ids = ids.select("doc_id").distinct()
+        few = [r[0] for r in ids.limit(LITERALS + 1).collect()]
+        if len(few) <= LITERALS:
+            return self.docs.where(F.col("doc_id").isin([i for i in few if i is not None]))
+        return self.docs.join(fitting(ids), "doc_id", "left_semi")
 
 
 class SearchOnlyDatabase(TextDatabase):
@@ -72,5 +107,4 @@ class SearchOnlyDatabase(TextDatabase):
     def random(self, n: int, seed: int = 42) -> DataFrame:
         spark = self.docs.sparkSession
         asked = spark.createDataFrame([(i, i, [w], []) for i, w in enumerate(self.probes)], "qid int, rank int, terms array<string>, phrases array<string>")
-        found = self.engine.match(asked).select("doc_id").distinct()
-        return found.orderBy(F.md5(F.concat(F.lit(f"{seed}|"), F.col("doc_id").cast("string"))), "doc_id").limit(n)
+        return first_by(self.engine.match(asked).select("doc_id").distinct(), n, seed)

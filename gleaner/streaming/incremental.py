@@ -5,27 +5,50 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..functions.shared import LITERALS, staged
 from ..functions.tokens import with_tokens
 from ..operators.extract import Extractor
 
 
 def matching(docs: DataFrame, queries: DataFrame) -> DataFrame:
-    """docs that hold all terms of some query of a learned list, which is small and broadcast. Works on streams: no shuffle."""
-    lists = [r["terms"] for r in queries.select("terms").collect() if r["terms"]]
+    """docs that hold all terms of some query of a learned list, whose heads of at most LITERALS queries go into the plan. Works on streams: no
+    shuffle."""
+    lists = [r["terms"] for r in queries.select("terms").limit(LITERALS + 1).collect() if r["terms"]]
+    if len(lists) > LITERALS:
+        raise ValueError(f"a stream is matched against at most {LITERALS} queries; cut the list by rank")
     held = F.exists(F.lit(None).cast("array<array<string>>") if not lists else F.array(*(F.array(*map(F.lit, t)) for t in lists)), lambda q: F.size(F.array_except(q, F.col("toks"))) == 0)
     keep = docs.columns
     return with_tokens(docs, *keep).where(F.coalesce(held, F.lit(False))).select(*keep)
 
 
-def follow(docs: DataFrame, queries: DataFrame, extractor: Extractor, relation_path: str, checkpoint: str):
-    """Starts a stream that appends the relation. A batch's rows lie in a folder of its number, so a replayed batch replaces itself."""
+def batches_of(spark: SparkSession, path: str, schema: str, below: int) -> DataFrame:
+    """What earlier batches wrote under path; a replayed batch does not see itself."""
+    try:
+        return spark.read.schema(f"{schema}, batch long").option("basePath", path).parquet(path).where(F.col("batch") < below).drop("batch")
+    except AnalysisException:
+        return spark.createDataFrame([], schema)
+
+
+def follow(docs: DataFrame, queries: DataFrame, extractor: Extractor, relation_path: str, checkpoint: str, ledger_path: str | None = None, budget: int | None = None):
+    """Starts a stream that appends the relation and the ledger (doc_id) of the documents that went to the extractor. A document comes once however
+    often it arrives, and no more than budget of them are taken, by id within a batch. A batch's rows lie in a folder of its number,
+    so a replayed batch replaces itself."""
+    ledger_path = ledger_path or f"{relation_path}-ledger"
 
     def write(batch: DataFrame, number: int) -> None:
-        extractor.extract(matching(batch, queries)).write.mode("overwrite").parquet(f"{relation_path}/batch={number}")
+        spark = batch.sparkSession
+        done = batches_of(spark, ledger_path, "doc_id long", number)
+        new = matching(batch.dropDuplicates(["doc_id"]).join(done, "doc_id", "left_anti"), queries)
+        if budget is not None:
+            new = new.orderBy("doc_id").limit(max(0, budget - done.count()))
+        new = staged(new, "arrived")
+        new.select("doc_id").write.mode("overwrite").parquet(f"{ledger_path}/batch={number}")
+        extractor.extract(new).write.mode("overwrite").parquet(f"{relation_path}/batch={number}")
 
     return docs.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

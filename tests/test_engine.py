@@ -138,7 +138,7 @@ def test_round_robin_strategy_and_degenerate_margin(spark, db):
 def test_bootstrapping_extractors_export_patterns(spark, db):
     seeds = [tuple(r["attrs"]) for r in CopulaExtractor().extract(db.docs).select("attrs").distinct().orderBy("attrs").limit(40).collect()]
     exact = ExactContextExtractor(seeds=seeds).train(db.docs)
-    assert "is" in {p["middle"] for p in exact.learned} and exact.extract(db.docs).count() >= 40
+    assert " is " in {p["between"] for p in exact.learned} and exact.extract(db.docs).count() >= 40
     vector = VectorContextExtractor(seeds=seeds).train(db.docs)
     assert vector.learned and all(0 <= p["confidence"] <= 1 for p in vector.learned)
     got = methods.pattern_query_retriever(db, exact, RetrievalConfig(fraction=0.2, per_query_cap=20))
