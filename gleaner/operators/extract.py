@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -187,7 +188,14 @@ class ExactContextExtractor(Extractor):
             held = pairs.join(known, ["a", "b"])
             ends = [f(c).alias(f"{n}_{c}") for c in ("start", "after") for n, f in (("least", F.min), ("most", F.max))]
             met = held.withColumn("start", F.reverse("before")).groupBy("between").agg(F.countDistinct("a", "b").alias("support"), *ends)
-            sides = met.select("between", "support", F.reverse(shared_start(F.col("least_start"), F.col("most_start"))).alias("before"), shared_start(F.col("least_after"), F.col("most_after")).alias("after"))
+            sides = met.select(
+                "between",
+                "support",
+                F.reverse(shared_start(F.col("least_start"), F.col("most_start"))).alias("before"),
+                shared_start(F.col("least_after"), F.col("most_after")).alias("after"),
+                (F.col("least_start") == F.col("most_start")).alias("whole_before"),
+                (F.col("least_after") == F.col("most_after")).alias("whole_after"),
+            )
             best = sides.where(F.col("support") >= self.support).orderBy(F.desc("support"), "between").limit(self.most).collect()
             self.learned = [r.asDict() for r in best]
             if not self.learned:
@@ -203,8 +211,14 @@ class ExactContextExtractor(Extractor):
         return shaped(contexts(docs).where(self.fits()), F.col("a"), F.col("b"))
 
     def patterns(self) -> list[dict]:
-        """Literal parts in order, punctuation kept; those that are empty or all blanks say nothing."""
-        return [{"phrases": [x for x in (p["before"], p["between"], p["after"]) if x.strip()], "terms": [], "score": float(p["support"])} for p in self.learned]
+        """Literal parts in order, punctuation kept, but for words of which occurrences share a part only, as an index holds whole words; those that
+        are empty or all blanks say nothing."""
+        out = []
+        for p in self.learned:
+            before = p["before"] if p["whole_before"] else re.sub(r"^[^\W_]+", "", p["before"])
+            after = p["after"] if p["whole_after"] else re.sub(r"[^\W_]+$", "", p["after"])
+            out.append({"phrases": [x for x in (before, p["between"], after) if x.strip()], "terms": [], "score": float(p["support"])})
+        return out
 
 
 def cosine(x: dict[str, float], y: dict[str, float]) -> float:

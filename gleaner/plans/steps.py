@@ -331,7 +331,7 @@ PATTERNS = rf"""{COPULA}, best AS ({BEST.format(where=f"WHERE {TRAIN}", n=40)}),
     g[i] || t[i + 1] || g[i + 1] || CASE WHEN k = 3 THEN t[i + 2] || g[i + 2] ELSE '' END AS mid, g[i + k] || coalesce(t[i + k + 1], '') AS after
     FROM spots, (VALUES (2), (3)) v(k) WHERE i + k <= len(t) AND length(t[i]) >= 5 AND length(t[i + k]) >= 5),
   met AS (SELECT mid, count(DISTINCT a || ' ' || b) AS support, min(reverse(before)) AS s1, max(reverse(before)) AS s2, min(after) AS e1, max(after) AS e2 FROM pr JOIN best USING (a, b) GROUP BY mid HAVING support >= 2),
-  pat AS (SELECT reverse({START.format(x="s1", y="s2")}) AS before, mid AS "between", {START.format(x="e1", y="e2")} AS after, support FROM met ORDER BY support DESC, mid LIMIT 50)"""
+  pat AS (SELECT reverse({START.format(x="s1", y="s2")}) AS before, mid AS "between", {START.format(x="e1", y="e2")} AS after, support, s1 = s2 AS wb, e1 = e2 AS wa FROM met ORDER BY support DESC, mid LIMIT 50)"""
 
 
 def exact_patterns(spark, d) -> ExactContextExtractor:
@@ -346,7 +346,7 @@ def pattern_to_query(spark, d):
     return spark.createDataFrame([(p["before"], p["between"], p["after"], p["support"]) for p in exact_patterns(spark, d).learned], "before string, between string, after string, support long")
 
 
-@step(f"""WITH {PATTERNS}, q AS (SELECT list_filter([before, "between", after], lambda x: trim(x, ' ' || chr(9) || chr(10) || chr(13)) <> '') AS ps, max(support) AS support FROM pat GROUP BY 1)
+@step(rf"""WITH {PATTERNS}, q AS (SELECT list_filter([CASE WHEN wb THEN before ELSE regexp_replace(before, '^[\p{{L}}\p{{N}}]+', '') END, "between", CASE WHEN wa THEN after ELSE regexp_replace(after, '[\p{{L}}\p{{N}}]+$', '') END], lambda x: trim(x, ' ' || chr(9) || chr(10) || chr(13)) <> '') AS ps, max(support) AS support FROM pat GROUP BY 1)
   SELECT array_to_string(ps, '|') AS query FROM q WHERE len(ps) > 0""")
 def pattern_query_list(spark, d):
     """The pattern queries: conjunctions of literal phrases."""
