@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import steps, workloads
+from . import runs, steps, workloads  # noqa: F401 (runs adds its queries to those of steps)
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = dict(steps.QUERIES) | {
     f.__name__: f

@@ -464,12 +464,6 @@ def ledger_resumed(spark, d):
     return resume(engine, asked, first, 15, 60).select("seq", "doc_id", "query_rank")
 
 
-@step()
-def ledger_unseen(spark, d):
-    """The other reading of the cap: only documents that no earlier query brought count."""
-    return retrieve(database(spark, d).engine, methods.curated(spark, CURATED), 15, 60, reading="unseen").select("seq", "doc_id", "query_rank")
-
-
 @step(f"WITH {TOK}, {LEDGER}, c AS (SELECT (SELECT count(*) FROM documents) AS n, (SELECT count(*) FROM led) AS k) SELECT round(n * 9.6::DOUBLE, 4) AS full_seconds, round(k * 9.6::DOUBLE, 4) AS retrieved_seconds, round(n / k, 6) AS speedup FROM c WHERE k > 0")
 def timing_curated(spark, d):
     """Extraction of everything against that of a ledger, at 9.6 seconds a document; own seconds are left to the benchmark."""

@@ -1,8 +1,8 @@
 import pytest
 
-from gleaner.plans import steps
+from gleaner.plans import registry
 
 
-@pytest.mark.parametrize("name", sorted(steps.ORACLES))
+@pytest.mark.parametrize("name", sorted(registry.ORACLES))
 def test_step_agrees_with_sql(same, name):
-    same(steps.QUERIES[name], steps.ORACLES[name])
+    same(registry.QUERIES[name], registry.ORACLES[name])
