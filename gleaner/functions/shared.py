@@ -33,6 +33,24 @@ def staged(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+class Grown:
+    """A table in the shared folder that grows by parts: a part is written once and read back, and no earlier one is written again."""
+
+    def __init__(self, spark: SparkSession, schema: str, tag: str) -> None:
+        self.spark, self.empty, self.parts = spark, spark.createDataFrame([], schema), []
+        self.path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+
+    def add(self, df: DataFrame) -> DataFrame:
+        """df as the next part, in the table's columns and types."""
+        part = f"{self.path}/{len(self.parts)}"
+        df.select(*(F.col(f.name).cast(f.dataType) for f in self.empty.schema)).write.parquet(part)
+        self.parts.append(part)
+        return self.spark.read.schema(self.empty.schema).parquet(part)
+
+    def all(self) -> DataFrame:
+        return self.spark.read.schema(self.empty.schema).parquet(*self.parts) if self.parts else self.empty
+
+
 def bucketed(df: DataFrame, tag: str, key: str, order: list[str], buckets: int, segment: Column | None = None) -> DataFrame:
     """df as a table in the shared folder, bucketed by key and sorted by order within a bucket. segment cuts each bucket, so that a
     hot key is written by many tasks."""

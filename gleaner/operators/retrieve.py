@@ -5,17 +5,21 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.shared import staged
+from ..functions.shared import BROADCAST_ROWS, fitting, staged
 
 LEDGER = "seq int, doc_id long, qid int, query_rank int"
 #: Matches that the unseen reading settles on the driver at a time.
 BATCH_ROWS = 200_000
 
 
-def budget_cut(matches: DataFrame, budget: int) -> DataFrame:
+def budget_cut(matches: DataFrame, budget: int, most: int | None = None) -> DataFrame:
     """(seq, doc_id, qid, query_rank): each document under its first query, in order of (query_rank, doc_id), up to budget. Counts per query
-    are summed first, so only the query where the budget ends has its documents ranked, and no task sees them all."""
+    are summed first, so only the query where the budget ends has its documents ranked, and no task sees them all; but matches that
+    are known to be at most `most` rows, few enough to broadcast, are numbered by one task."""
     first = matches.groupBy("doc_id").agg(F.min(F.struct("query_rank", "qid")).alias("at")).select("doc_id", "at.query_rank", "at.qid")
+    if most is not None and most <= BROADCAST_ROWS:
+        place = F.row_number().over(Window.orderBy("query_rank", "doc_id")).cast("int")
+        return first.select(place.alias("seq"), "doc_id", "qid", "query_rank").where(F.col("seq") <= budget)
     counts = first.groupBy("query_rank").agg(F.count("*").alias("n"))
     before = F.coalesce(F.sum("n").over(Window.orderBy("query_rank").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     open_ = counts.select("query_rank", before.alias("before")).where(F.col("before") < budget)
@@ -29,10 +33,11 @@ def retrieve(engine, queries: DataFrame, per_query_cap: int, budget: int, alread
     documents that no earlier query (or `already`) brought."""
     if reading == "unseen":
         return unseen(engine, queries, per_query_cap, budget, already)
-    hits = engine.match(queries, per_query_cap).join(queries.select("qid", F.col("rank").alias("query_rank")), "qid")
+    n = queries.count()
+    hits = engine.match(queries, per_query_cap).join(fitting(queries.select("qid", F.col("rank").alias("query_rank")), n), "qid")
     if already is not None:
         hits = hits.join(already.select("doc_id"), "doc_id", "left_anti")
-    return budget_cut(hits, budget)
+    return budget_cut(hits, budget, n * per_query_cap)
 
 
 def unseen(engine, queries: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None = None, batch_rows: int = BATCH_ROWS) -> DataFrame:

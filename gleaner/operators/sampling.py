@@ -7,10 +7,11 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.shared import numbered, staged
+from ..functions.shared import Grown, fitting, numbered
 from ..functions.tokens import tokens_of
 from .extract import Extractor
 from .retrieve import budget_cut
+from .search import QUERY
 
 EXTRACTED = "attrs array<string>, doc_id long, confidence double"
 
@@ -56,36 +57,31 @@ def draw_sample(db, extractor: Extractor, seeds: DataFrame, budget: int, per_tup
     """seeds: (attrs). With random_part, half of the budget is random documents whose tuples join the seeds; then rounds go on until the
     budget is met or a round brings no new document (or, if set, max_rounds are made)."""
     spark = seeds.sparkSession
+    ids, found, asked = Grown(spark, "doc_id long, seq int", "sample"), Grown(spark, EXTRACTED, "found"), Grown(spark, f"attrs array<string>, {QUERY}", "asked")
+    current, held, rounds, issued = seeds.select("attrs").distinct().withColumn("score", F.lit(1e9)), 0, 0, 0
     if random_part:
-        ids = staged(numbered(db.random(budget // 2, seed), "doc_id").select("doc_id", "seq"), "sample")
-        found = staged(extractor.extract(db.fetch(ids)), "found")
-    else:
-        ids, found = spark.createDataFrame([], "doc_id long, seq int"), spark.createDataFrame([], EXTRACTED)
-    current = seeds.select("attrs").distinct().withColumn("score", F.lit(1e9))
-    if random_part:
-        current = current.union(best_tuples(found, seed_quota, pick_by, asked=current))
-    asked, rounds, issued, held = spark.createDataFrame([], "attrs array<string>"), 0, 0, ids.count()
+        new = ids.add(numbered(db.random(budget // 2, seed), "doc_id"))
+        held = new.count()
+        current = current.union(best_tuples(found.add(extractor.extract(db.fetch(new))), seed_quota, pick_by, asked=current))
     status = "full" if held >= budget else "exhausted"
     while held < budget:
         if rounds == max_rounds:
             status = "rounds"
             break
-        queries = staged(tuple_queries(current, extractor.searchable), "tuple-queries")
+        queries = asked.add(tuple_queries(current, extractor.searchable))
         if not (n := queries.count()):
             break
         rounds, issued = rounds + 1, issued + n
-        hits = db.engine.match(queries.select("qid", "rank", "terms", "phrases"), per_tuple_cap)
-        ranked = hits.join(queries.select("qid", F.col("rank").alias("query_rank")), "qid")
-        new = staged(budget_cut(ranked.join(ids, "doc_id", "left_anti"), budget - held).select("doc_id", (F.col("seq") + held).cast("int").alias("seq")), "new")
-        asked = staged(asked.union(queries.select("attrs")), "asked")
+        hits = db.engine.match(queries.drop("attrs"), per_tuple_cap)
+        ranked = hits.join(fitting(queries.select("qid", F.col("rank").alias("query_rank")), n), "qid")
+        new = ids.add(budget_cut(ranked.join(ids.all(), "doc_id", "left_anti"), budget - held, n * per_tuple_cap).withColumn("seq", F.col("seq") + held))
         added = new.count()
         if not added:
             break
-        fresh = staged(extractor.extract(db.fetch(new)), "fresh")
-        ids, found, held = staged(ids.union(new), "sample"), staged(found.union(fresh), "found"), held + added
-        current = staged(best_tuples(fresh, seed_quota, pick_by, asked), "seeds")
+        held += added
+        current = best_tuples(found.add(extractor.extract(db.fetch(new))), seed_quota, pick_by, asked.all())
         status = "full" if held >= budget else "exhausted"
-    return Sample(labelled(ids, found), found, rounds, issued, status)
+    return Sample(labelled(ids.all(), found.all()), found.all(), rounds, issued, status)
 
 
 def labelled(ids: DataFrame, extracted: DataFrame) -> DataFrame:

@@ -27,11 +27,15 @@ def build_postings(docs: DataFrame) -> DataFrame:
     return each.groupBy("term", "doc_id").agg(F.count("*").alias("tf"))
 
 
+def index_buckets(n: int) -> int:
+    return min(4096, n // BUCKET_DOCS + 8)
+
+
 def stored_postings(docs: DataFrame) -> DataFrame:
     """The postings as a bucketed, sorted table in the shared folder, cut into segments of documents."""
     n = docs.count()
-    segments, buckets = n // SEGMENT_DOCS + 1, min(4096, n // BUCKET_DOCS + 8)
-    return bucketed(build_postings(docs), "postings", "term", ["term", "doc_id"], buckets, F.pmod(F.xxhash64("doc_id"), F.lit(segments)).cast("int"))
+    segments = n // SEGMENT_DOCS + 1
+    return bucketed(build_postings(docs), "postings", "term", ["term", "doc_id"], index_buckets(n), F.pmod(F.xxhash64("doc_id"), F.lit(segments)).cast("int"))
 
 
 def write_postings(docs: DataFrame, name: str, buckets: int = 64) -> None:
@@ -68,8 +72,8 @@ class SearchEngine:
 
     @cached_property
     def frequencies(self) -> DataFrame:
-        """(term, df) of the whole index."""
-        return staged(document_frequency(self.postings), "frequencies")
+        """(term, df) of the whole index, bucketed by term as the postings are."""
+        return bucketed(document_frequency(self.postings), "frequencies", "term", ["term"], index_buckets(self.docs.count()))
 
     def lookup(self, each: DataFrame) -> tuple[DataFrame, DataFrame]:
         """(postings, each): postings cut to the words of each (.., term) where these are few enough to be literals, else whole; and each with a
@@ -82,18 +86,43 @@ class SearchEngine:
             return self.postings, F.broadcast(each)
         return self.postings, each
 
-    def match(self, queries: DataFrame, cap: int | None = None) -> DataFrame:
-        """(qid, doc_id) of documents that hold all terms and phrases. A query with neither matches nothing, nor does one whose phrases
-        have no word."""
-        none = F.array().cast("array<string>")
-        words = F.array_distinct(F.concat(F.coalesce("terms", none), F.flatten(F.transform(F.coalesce("phrases", none), tokens_of))))
-        asked = staged(queries.select("qid", words.alias("words"), F.coalesce("phrases", none).alias("phrases")), "asked")
+    def short(self, asked: DataFrame) -> tuple[DataFrame, DataFrame, int, bool] | None:
+        """What `long` gives, settled on the driver for a list of at most LITERALS queries and words; None for a longer one."""
+        rows = asked.limit(LITERALS + 1).collect()
+        words = sorted({w for r in rows for w in r["words"]})
+        if len(rows) > LITERALS or len(words) > LITERALS:
+            return None
+        most, df = max((len(r["words"]) for r in rows), default=0), {}
+        if most > 1:
+            df = dict(self.frequencies.where(F.col("term").isin(words)).collect())
+        each = [(r["qid"], len(r["words"]), w, i) for r in rows for i, w in enumerate(sorted(r["words"], key=lambda w: (df.get(w, 0), w)), 1)]
+        spark = asked.sparkSession
+        return self.postings.where(F.col("term").isin(words)), F.broadcast(spark.createDataFrame(each, "qid int, n int, term string, place int")), most, any(r["phrases"] for r in rows)
+
+    def long(self, asked: DataFrame) -> tuple[DataFrame, DataFrame, int, bool]:
+        """(postings, each, most, phrased): each (qid, n, term, place) word of a query of n words, the rarest of them at place 1; the most words that a
+        query has; and whether one has phrases."""
         each = asked.select("qid", F.size("words").alias("n"), F.explode("words").alias("term"))
         postings, each = self.lookup(each)
-        if not asked.where(F.size("words") > 1).isEmpty():
+        most, phrased = asked.agg(F.max(F.size("words")), F.max(F.size("phrases"))).first()
+        if (most or 0) > 1:
             by = Window.partitionBy("qid").orderBy(F.coalesce("df", F.lit(0)), "term")
             each = each.join(self.frequencies, "term", "left").withColumn("place", F.row_number().over(by))
             each = fitting(staged(each.select("qid", "n", "term", "place"), "ordered"))
+        return postings, each, most or 0, bool(phrased)
+
+    def match(self, queries: DataFrame, cap: int | None = None) -> DataFrame:
+        """(qid, doc_id) of documents that hold all terms and phrases. A query with neither matches nothing, nor does one whose phrases
+        have no word."""
+        none = F.array().cast("array<string>")
+        words = F.array_distinct(F.concat(F.coalesce("terms", none), F.flatten(F.transform(F.coalesce("phrases", none), tokens_of))))
+        asked = queries.select("qid", words.alias("words"), F.coalesce("phrases", none).alias("phrases"))
+        settled = self.short(asked)
+        if settled is None:
+            asked = staged(asked, "asked")
+            settled = self.long(asked)
+        postings, each, most, phrased = settled
+        if most > 1:
             lead = postings.join(each.where("place = 1"), "term").select("qid", "n", "doc_id")
             # The other words of a candidate, looked up for it alone.
             more = lead.where("n > 1").join(each.where("place > 1").select("qid", "term"), "qid")
@@ -101,7 +130,7 @@ class SearchEngine:
             found = lead.where("n = 1").select("qid", "doc_id").union(met.where("held = n - 1").select("qid", "doc_id"))
         else:
             found = postings.join(each, "term").select("qid", "doc_id")
-        if not asked.where(F.size("phrases") > 0).isEmpty():
+        if phrased:
             found = staged(found, "candidates")
             wanted = asked.select("qid", "phrases")
             pairs = found.join(F.broadcast(wanted) if wanted.count() <= BROADCAST_ROWS else wanted, "qid")
@@ -109,8 +138,7 @@ class SearchEngine:
             texts = self.docs.select("doc_id", F.lower("text").alias("text"))
             held = texts.join(fitting(pairs.where(F.size("phrases") > 0), found.count()), "doc_id")
             found = held.where(holds_all(F.col("text"), "phrases")).select("qid", "doc_id").union(plain)
-        most = min((x for x in (cap, self.max_results) if x is not None), default=None)
-        return capped(found, most)
+        return capped(found, min((x for x in (cap, self.max_results) if x is not None), default=None))
 
     def either(self, queries: DataFrame) -> DataFrame:
         """(qid, doc_id) of documents with any of the query's terms."""

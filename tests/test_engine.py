@@ -86,6 +86,9 @@ def test_budget_cut_is_an_ordered_prefix(spark):
     hits = spark.createDataFrame([(q, q, d) for q in range(1, 5) for d in range(q, 20, q)], "qid int, query_rank int, doc_id long")
     whole = [r["doc_id"] for r in budget_cut(hits, 99).orderBy("seq").collect()]
     assert whole == list(range(1, 20)) and [r["doc_id"] for r in budget_cut(hits, 7).orderBy("seq").collect()] == whole[:7]
+    # A known bound of the matches changes the plan alone.
+    for budget in (0, 7, 99):
+        assert sorted(map(tuple, budget_cut(hits, budget, 100).collect())) == sorted(map(tuple, budget_cut(hits, budget).collect()))
 
 
 def test_engine_semantics(spark, toy):

@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from gleaner.functions.shared import numbered
+from gleaner.functions.shared import Grown, numbered
 from gleaner.operators import features, learn, measure, search
 from gleaner.operators.extract import ContactExtractor, CopulaExtractor, ExactContextExtractor, LicenseExtractor, TauntExtractor, VectorContextExtractor, clustered, cosine
 from gleaner.operators.retrieve import unseen
@@ -208,6 +208,15 @@ def test_numbers_run_on_over_parts(spark):
     assert sorted((r["x"], r["seq"]) for r in got.collect()) == [(i, i + 6) for i in range(50)]
 
 
+def test_a_table_grows_by_parts(spark):
+    table = Grown(spark, "doc_id long, name string", "grown")
+    assert table.all().count() == 0
+    assert [tuple(r) for r in table.add(spark.createDataFrame([("a", 1)], "name string, doc_id int")).collect()] == [(1, "a")]
+    table.add(spark.createDataFrame([], "doc_id long, name string"))
+    table.add(spark.createDataFrame([(2, None, 0)], "doc_id long, name string, more int"))
+    assert sorted(map(tuple, table.all().collect())) == [(1, "a"), (2, None)]
+
+
 def test_unseen_in_small_batches(spark, db):
     asked = methods.curated(spark, workloads.CURATED)
     rows = lambda **k: sorted(map(str, unseen(db.engine, asked, 4, 20, **k).collect()))
