@@ -189,7 +189,7 @@ def test_rates_of_useful_documents_carry_over_batches(spark, tmp_path):
 
 
 def test_unseen_ledger_against_a_plain_loop(spark):
-    from gleaner.plans import steps
+    from gleaner.plans import runs, steps
 
     d = "/root/testdata/sf0.001"
     hits = TextDatabase(steps.documents(spark, d)).engine.match(methods.curated(spark, steps.CURATED)).collect()
@@ -198,5 +198,5 @@ def test_unseen_ledger_against_a_plain_loop(spark):
         new = [i for i in sorted(h["doc_id"] for h in hits if h["qid"] == rank) if i not in seen][:15]
         seen.update(new)
         want += [(i, rank) for i in new]
-    got = steps.ledger_unseen(spark, d).orderBy("seq").collect()
+    got = runs.ledger_unseen(spark, d).orderBy("seq").collect()
     assert [(r["doc_id"], r["query_rank"]) for r in got] == want[:60]
