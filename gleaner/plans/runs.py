@@ -222,8 +222,8 @@ VALUES = ", ".join(f"({i}, '{w}', {x}::DOUBLE)" for i, (w, x) in enumerate(WEIGH
   SELECT (row_number() OVER (ORDER BY p / n DESC, p DESC, ws))::INT AS rank, array_to_string(ws, ' AND ') AS query FROM pn WHERE p > 0""")
 def margin_rules(spark, d):
     """The minimal word sets of given weights, ranked by the examples they match."""
-    rows = learn.collected(label_rows(spark, d, "toxic"))
-    found = learn.ranked_rules(spark, rows, learn.minimal_sets(WEIGHTS, BIAS), "linear_margin")
+    stats = learn.rule_counts(label_rows(spark, d, "toxic"), learn.minimal_sets(WEIGHTS, BIAS))
+    found = learn.ranked_rules(spark, stats, "linear_margin")
     return found.select("rank", F.array_join("terms", " AND ").alias("query"))
 
 
