@@ -399,3 +399,36 @@ def test_events_come_once_within_the_watermark(spark, tmp_path):
     run = incremental.first_events(spark.readStream.schema("event_id long, ts timestamp").parquet(f"{tmp_path}/in")).writeStream
     run.foreachBatch(lambda b, n: seen.extend(r["event_id"] for r in b.collect())).option("checkpointLocation", f"{tmp_path}/state").trigger(availableNow=True).start().awaitTermination()
     assert sorted(seen) == [1, 2]
+
+
+def many(spark):
+    """More examples than the rule learner takes, in two shapes; word b and positives thin out."""
+    from pyspark.sql import functions as F
+
+    n = learn.MAX_EXAMPLES + 10
+    terms = F.when(F.col("id") % 5 == 0, F.array(F.lit("a"), F.lit("b"))).when(F.col("id") % 5 == 1, F.array(F.lit("b"))).otherwise(F.array(F.lit("c")))
+    return n, spark.range(n).select(F.col("id").alias("doc_id"), (F.col("id") % 10 == 0).cast("int").alias("label"), terms.alias("terms"))
+
+
+def test_rules_are_counted_over_any_number_of_examples(spark):
+    n, rows = many(spark)
+    rules = [["a", "b"], ["b"], ["c"], ["a", "c"], []]
+    assert learn.rule_counts(rows, rules) == [(["a", "b"], n // 10, n // 10), (["b"], n // 10, 3 * n // 10), (["c"], 0, 3 * n // 5), (["a", "c"], 0, 0), ([], n // 10, 9 * n // 10)]
+    few = [(i, int(i % 10 == 0), frozenset(x)) for i, x in enumerate((["a", "b"], ["b"], ["c"], ["c"], ["c"]) * 6)]
+    small = spark.createDataFrame([(i, y, sorted(t)) for i, y, t in few], "doc_id long, label int, terms array<string>")
+    assert learn.rule_counts(small, rules) == learn.rule_stats(few, rules)
+
+
+def test_greedy_cover_takes_any_number_of_examples(spark):
+    _, rows = many(spark)
+    asked = spark.createDataFrame([(i, i, t, [], 0.0, "x") for i, t in enumerate([["b"], ["a"], ["c"]], 1)], learn.RANKED)
+    assert [(r["rank"], r["terms"]) for r in learn.greedy_cover(spark, rows, asked).orderBy("rank").collect()] == [(1, ["a"])]
+
+
+def test_first_gains_are_those_of_the_empty_rule(spark):
+    few = [(0, 1, frozenset("ab")), (1, 0, frozenset("b")), (2, 1, frozenset("a")), (3, 0, frozenset("c"))]
+    small = spark.createDataFrame([(i, y, sorted(t)) for i, y, t in few], "doc_id long, label int, terms array<string>")
+    got = {r["term"]: (r["p"], r["n"], round(r["gain"], 9)) for r in learn.first_gains(small).collect()}
+    assert got == {w: (*learn.covered(few, [w]), round(g, 9)) for w, g in learn.gains(few, []).items()}
+    n, rows = many(spark)
+    assert sorted((r["term"], r["p"], r["n"]) for r in learn.first_gains(rows).collect()) == [("a", n // 10, n // 10), ("b", n // 10, 3 * n // 10)]
