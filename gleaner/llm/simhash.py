@@ -21,8 +21,9 @@ HOT signatures is cut into parts, and each two parts meet in a task, without los
 Null text is empty; without words the signature is all zeros and links like any other. Rows with equal ids share
 their class only through equal signatures; a null id never is a class's name unless the group has no other.
 
-`one_each` takes links as candidates only. Texts that may be similar lie in one loose class of candidates; inside it, the sets of shingles
-decide, by a join on the rarest shingles (`similar_edges`) that misses no pair of the class and never lists the pairs of one group.
+`one_each` is exact and uses no signatures. Sets of shingles meet by their rarest members (`alike_links`), which misses no pair and gives loose
+classes of candidates; inside one, the sets themselves decide, again by a join on the rarest shingles (`similar_edges`) that misses no
+pair of the class and never lists the pairs of one group. A shingle is its 64-bit hash.
 """
 
 from __future__ import annotations
@@ -36,7 +37,7 @@ from random import Random
 import numpy as np
 import pandas as pd
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import fitting, staged, text_or_empty
@@ -46,6 +47,8 @@ FAN, HOT, SEED = 16, 60_000, 42
 PER_BUCKET, PACK = 512, 50_000
 #: Characters of text whose sets of shingles are compared in one task.
 ROOM = 3_000_000
+#: Characters of text whose shingles meet in one part, some 1.6 million of them; shingles that a worker packs at a time.
+PART, FLUSH = 12_000_000, 2_000_000
 U = np.uint64
 
 
@@ -420,21 +423,101 @@ def similar(rows: DataFrame, loose: DataFrame, plan: Sketch) -> DataFrame:
     return dealt.groupBy("cut", "pack", "i", "j").applyInPandas(run, "a long, b long")
 
 
+def dealt_shingles(texts: DataFrame, plan: Sketch, parts: int) -> DataFrame:
+    """The sets of shingles of texts (id, k, h, t), dealt over parts by hash and met there. A row with a key is a shingle that several texts hold,
+    under each of its texts (id), with df, their number; a row without one is a text's: n, the size of its set, and s0, s1, a hash of the set.
+    A shingle travels as 6 bytes: 32 bits of its hash (its part and those are the key; where two shingles share a key, df is that
+    of both) and the place of its text in the flush."""
+
+    def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            sets, at, held = [], 0, 0
+            for i, t in enumerate(batch["t"]):
+                sets.append(np.unique(shingle_hashes(t, plan.shingle)))
+                held += len(sets[-1])
+                if held >= FLUSH or len(sets) == 1 << 16 or i + 1 == len(batch):
+                    yield packed(batch.iloc[at : i + 1], sets)
+                    sets, at, held = [], i + 1, 0
+
+    def packed(rows: pd.DataFrame, sets: list[np.ndarray]) -> pd.DataFrame:
+        ids = np.ascontiguousarray(rows["id"].to_numpy(dtype=np.int64))
+        sizes = np.array([len(x) for x in sets], np.int64)
+        names = [[xxhash.xxh64_intdigest(x.tobytes(), seed) for x in sets] for seed in (0, 1)]
+        told = np.stack([sizes, *(np.array(x, U).view(np.int64) for x in names), rows["k"].to_numpy(dtype=np.int64), rows["h"].to_numpy(dtype=np.int64)], axis=1)
+        out = [(int(ids[0]) % parts, ids.tobytes(), told.tobytes(), None)]
+        hashes, place = np.concatenate(sets), np.repeat(np.arange(len(sets)).astype("<u2"), sizes)
+        part = ((hashes >> U(32)) % U(parts)).astype(np.int64)
+        order = np.argsort(part, kind="stable")
+        low, place = (hashes & U(0xFFFFFFFF)).astype("<u4")[order], place[order]
+        ends = np.cumsum(np.bincount(part, minlength=parts))
+        for p in np.flatnonzero(np.diff(ends, prepend=0)).tolist():
+            one = slice(ends[p - 1] if p else 0, ends[p])
+            # Only the ids of texts that have a shingle here.
+            who, near = np.unique(place[one], return_inverse=True)
+            out.append((p, ids[who].tobytes(), low[one].tobytes(), near.astype("<u2").tobytes()))
+        return pd.DataFrame(out, columns=["p", "ids", "a", "b"])
+
+    def meet(part: pd.DataFrame) -> pd.DataFrame:
+        facts = part[part["b"].isna()]
+        told = np.frombuffer(b"".join(facts["a"]), np.int64).reshape(-1, 5)
+        texts = pd.DataFrame(dict(zip(("n", "s0", "s1", "k", "h"), told.T, strict=True)))
+        texts.insert(0, "id", np.frombuffer(b"".join(facts["ids"]), np.int64))
+        held = part[part["b"].notna()]
+        low = np.frombuffer(b"".join(held["a"]), "<u4")
+        ids = np.concatenate([np.frombuffer(i, np.int64)[np.frombuffer(b, "<u2")] for i, b in zip(held["ids"], held["b"], strict=True)]) if len(held) else np.empty(0, np.int64)
+        order = np.argsort(low, kind="stable")
+        low = low[order]
+        starts = np.flatnonzero(np.r_[True, low[1:] != low[:-1]]) if len(low) else np.empty(0, np.int64)
+        df = np.diff(np.r_[starts, len(low)])
+        df = np.repeat(df, df)
+        again = df > 1
+        keys = (int(part["p"].iloc[0]) << 32) | low[again].astype(np.int64)
+        met = pd.DataFrame({"id": ids[order][again], "key": keys, "df": df[again]})
+        return pd.concat([met.astype({"key": "Int64", "df": "Int64"}), texts.astype({c: "Int64" for c in ("n", "s0", "s1", "k", "h")})])[["id", "key", "df", "n", "s0", "s1", "k", "h"]]
+
+    rows = texts.mapInPandas(deal, "p int, ids binary, a binary, b binary")
+    return rows.groupBy("p").applyInPandas(meet, "id long, key long, df long, n long, s0 long, s1 long, k long, h long")
+
+
+def alike_links(shared: DataFrame, groups: DataFrame, alike: tuple[int, int]) -> DataFrame:
+    """Edges (a, b) whose classes hold every pair of sets, among groups (id, n), with a similarity of alike or more. shared: (id, key, df), the
+    shingles that several texts hold.
+
+    In any fixed order of all shingles, two such sets share one among the first n - alike * n + 1 of each (n its size). The order is by df, so a
+    set's own shingles come first, and most sets have enough of them to be alike to none. Sets that share a key and whose sizes allow it are
+    linked to the smallest of them."""
+    up, down = alike
+    least = F.expr(f"(n * {up} + {down - 1}) div {down}")
+    held = shared.groupBy("id").agg(F.count("*").alias("r"))
+    live = staged(groups.join(held, "id").where(F.col("r") >= least).select("id", "n", (F.col("r") - least + 1).alias("first")), "live")
+    place = F.row_number().over(Window.partitionBy("id").orderBy("df", "key"))
+    met = shared.join(fitting(live), "id").withColumn("at", place).where("at <= first")
+    # Sizes of alike sets are in one band or in two next to each other; the bands are a little wide, so that rounding parts none.
+    band = F.floor(F.log("n") / log(1.01 * down / up)).cast("int")
+    met = staged(met.select("key", "id", F.explode(F.array(band, band + 1)).alias("band")), "first")
+    low = met.groupBy("key", "band").agg(F.min("id").alias("b"), F.count("*").alias("c")).where("c > 1")
+    return met.join(low, ["key", "band"]).where("id <> b").select(F.col("id").alias("a"), "b").distinct()
+
+
 def one_each(docs: DataFrame, plan: Sketch = SIMILAR, key: str = "doc_id", text: str = "text") -> DataFrame:
     """docs without the rows whose class of similar texts has a smaller id; rows with a null id stay. A row is told by its id and text."""
-    names = [f"w{i}" for i in range(plan.words)]
-    prints = staged(fingerprints(docs.where(F.col(key).isNotNull()), plan, key, text, own=True), "prints")
-    groups = prints.groupBy(*names).agg(F.min(F.struct("k", "h")).alias("one")).select(*names, "one.*")
-    groups = staged(groups.withColumn("id", F.monotonically_increasing_id()), "groups")
-    loose = components(likely_links(groups.select("id", *names), plan))
+    rows = docs.select(F.col(key).cast("long").alias("k"), text_hash(text).alias("h"), text_or_empty(text).alias("t")).where("k is not null")
+    texts = staged(rows.groupBy("h").agg(F.min("k").alias("k"), F.max(F.length("t")).alias("chars")), "hashes")
+    parts = (texts.agg(F.sum("chars")).first()[0] or 0) // PART + 1
+    # Texts that are equal are dealt once.
+    once = rows.join(fitting(texts.select("k", "h")), ["k", "h"]).withColumn("id", F.monotonically_increasing_id())
+    met = staged(dealt_shingles(once.select("id", "k", "h", "t"), plan, parts), "shingles")
+    told, names = met.where("key is null").select("id", "n", "s0", "s1", "k", "h"), ["n", "s0", "s1"]
+    groups = staged(told.groupBy(*names).agg(F.min(F.struct("id", "k", "h")).alias("one")).select(*names, "one.*"), "groups")
+    loose = components(alike_links(met.where("key is not null").select("id", "key", "df"), groups.select("id", "n"), plan.alike))
     # A class's name is a member too.
     loose = staged(loose.union(loose.select("component", "component")).distinct(), "loose")
-    chosen = groups.join(loose, groups["id"] == loose["node"], "left_semi").select(F.col("k").alias("_k"), F.col("h").alias("_h"), F.col("id").alias("g"))
-    texts = docs.select(F.col(key).cast("long").alias("k"), text_hash(text).alias("h"), text_or_empty(text).alias("t"))
+    chosen = groups.join(loose, groups["id"] == loose["node"], "left_semi").select("k", "h", F.col("id").alias("g"))
     # Rows of one id and one text count once.
-    texts = texts.join(chosen, (F.col("k") == F.col("_k")) & (F.col("h") == F.col("_h"))).select("g", "t").dropDuplicates(["g"])
-    same = components(similar(texts, loose, plan))
-    named = groups.join(same, groups["id"] == same["node"], "left").select(*names, "k", F.coalesce("component", "id").alias("c"))
+    same = components(similar(rows.join(fitting(chosen, 24), ["k", "h"]).select("g", "t").dropDuplicates(["g"]), loose, plan))
+    named = groups.join(same, groups["id"] == same["node"], "left").select(*names, F.coalesce("component", "id").alias("c"))
+    named = told.join(named, names).select("k", "h", "c")
     least = named.groupBy("c").agg(F.min("k").alias("least"))
-    gone = prints.join(named.drop("k").join(least, "c"), names).where("k > least").select(F.col("k").alias("_k"), F.col("h").alias("_h")).distinct()
+    bounds = named.join(least, "c").groupBy("h").agg(F.min("least").alias("least"))
+    gone = rows.select("k", "h").join(bounds, "h").where("k > least").select(F.col("k").alias("_k"), F.col("h").alias("_h")).distinct()
     return docs.join(gone, (docs[key].cast("long") == F.col("_k")) & (text_hash(text) == F.col("_h")), "left_anti")

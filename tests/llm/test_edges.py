@@ -434,3 +434,38 @@ def test_op1_query_with_null_and_repeated_texts(spark, tmp_path):
     got = rows_of(queries.op1_media_sequences(spark, str(tmp_path)))
     assert sorted((str(r["doc_id"]), r["n_bytes"], r["payload_bytes"]) for r in got) == [("1", 0, 64), ("2", 0, 64), ("3", 4, 64), ("3", 4, 64), ("None", 200, 256)]
     assert len({r["payload_sha256"] for r in got}) == 3
+
+
+@pytest.mark.parametrize("part", [12_000_000, 2_000])
+def test_no_pair_over_the_limit_is_left_out(spark, monkeypatch, part):
+    """Short texts too, of which drawn bits of signatures miss many: the rows that stay are those of a brute force."""
+    monkeypatch.setattr(simhash, "PART", part)
+    r = random.Random(23)
+    word = lambda: "".join(r.choice("abcdefghijkl") for _ in range(7))
+    texts = {}
+    for i in range(400):
+        base = [word() for _ in range(r.choice([8, 9, 12, 13, 30, 80]))]
+        near = base + [word()] if i % 2 else base[:-1] if i % 4 else base[:2] + [word()] + base[3:]
+        texts[2 * i], texts[2 * i + 1] = " ".join(base), " ".join(near)
+    texts |= {800: "", 801: " ", 802: None, 803: "one", 804: "ONE", 805: texts[0].upper(), 806: "two words"}
+    sets = {i: shingles_of(t) for i, t in texts.items()}
+    want = {i for i in texts if not any(similarity(sets[i], sets[j]) >= 0.8 for j in range(i))}
+    assert 100 < len(texts) - len(want)
+    got = {x["doc_id"] for x in simhash.one_each(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert got == want
+
+
+def test_a_pair_that_signatures_set_apart_is_found(spark):
+    """Signatures of alike short texts may differ in more bits than a signature's radius or limit; the pair counts all the same."""
+    r = random.Random(31)
+    word = lambda: "".join(r.choice("abcdefghijkl") for _ in range(7))
+    found = {}
+    while len(found) < 10:
+        base = [word() for _ in range(8)]
+        a, b = " ".join(base), " ".join([*base, word()])
+        bits = [int(x ^ y).bit_count() for x, y in zip(simhash.signature(a, simhash.SIMILAR), simhash.signature(b, simhash.SIMILAR), strict=True)]
+        if bits[0] > simhash.SIMILAR.radius or sum(bits[:2]) > simhash.SIMILAR.limit:
+            assert similarity(shingles_of(a), shingles_of(b)) >= 0.8
+            found |= {len(found): a, len(found) + 1: b}
+    got = {x["doc_id"] for x in simhash.one_each(spark.createDataFrame(list(found.items()), "doc_id long, text string")).collect()}
+    assert got == {i for i in found if i % 2 == 0}
