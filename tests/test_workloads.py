@@ -432,3 +432,11 @@ def test_first_gains_are_those_of_the_empty_rule(spark):
     assert got == {w: (*learn.covered(few, [w]), round(g, 9)) for w, g in learn.gains(few, []).items()}
     n, rows = many(spark)
     assert sorted((r["term"], r["p"], r["n"]) for r in learn.first_gains(rows).collect()) == [("a", n // 10, n // 10), ("b", n // 10, 3 * n // 10)]
+
+
+def test_merged_lists_come_from_the_documents(spark):
+    from gleaner.plans import registry
+
+    got = [r["query"] for r in registry.QUERIES["round_robin_merge"](spark, SF).orderBy("rank").collect()]
+    firsts = {w[0] for r in spark.read.parquet(f"{SF}/documents.parquet").select("text").collect() if len(w := re.findall(r"[^\W_]+", (r["text"] or "").lower())) > 1}
+    assert firsts <= set(got) and len(got) == len(set(got)) and any(len(q.split(" ")) == 2 for q in got)
