@@ -440,3 +440,14 @@ def test_merged_lists_come_from_the_documents(spark):
     got = [r["query"] for r in registry.QUERIES["round_robin_merge"](spark, SF).orderBy("rank").collect()]
     firsts = {w[0] for r in spark.read.parquet(f"{SF}/documents.parquet").select("text").collect() if len(w := re.findall(r"[^\W_]+", (r["text"] or "").lower())) > 1}
     assert firsts <= set(got) and len(got) == len(set(got)) and any(len(q.split(" ")) == 2 for q in got)
+
+
+def test_a_pattern_is_looked_up_not_tried_one_by_one(spark):
+    """The plan of an extraction does not grow with the patterns, as code for many of them could not be compiled."""
+    learned = [{"between": f" {i} is ", "before": "", "after": "" if i % 2 else ".", "support": 2} for i in range(50)]
+    docs = spark.createDataFrame([(1, "alpha 7 is gamma. alpha 8 is delta. alpha 8 is omega, alpha 60 is sigma.")], DOCS)
+    found = ExactContextExtractor(learned=learned).extract(docs)
+    assert {tuple(r["attrs"]) for r in found.collect()} == {("alpha", "gamma"), ("alpha", "delta")}
+    one = ExactContextExtractor(learned=learned[:1]).extract(docs)
+    size = lambda df: len(df._jdf.queryExecution().optimizedPlan().toString())
+    assert size(found) < 2 * size(one)
