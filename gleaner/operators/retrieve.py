@@ -5,18 +5,25 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.shared import BROADCAST_ROWS, fitting, staged
+from ..functions.shared import BROADCAST_ROWS, LITERALS, fitting, staged
 
 LEDGER = "seq int, doc_id long, qid int, query_rank int"
 #: Matches that the unseen reading settles on the driver at a time.
 BATCH_ROWS = 200_000
+#: Queries of a list that are matched at first, few enough for the search engine's short way; each later batch has GROWTH times as many.
+HEAD, GROWTH = LITERALS // 4, 8
+
+
+def first_of(matches: DataFrame) -> DataFrame:
+    """(doc_id, query_rank, qid): each document under its first query."""
+    return matches.groupBy("doc_id").agg(F.min(F.struct("query_rank", "qid")).alias("at")).select("doc_id", "at.query_rank", "at.qid")
 
 
 def budget_cut(matches: DataFrame, budget: int, most: int | None = None) -> DataFrame:
     """(seq, doc_id, qid, query_rank): each document under its first query, in order of (query_rank, doc_id), up to budget. Counts per query
     are summed first, so only the query where the budget ends has its documents ranked, and no task sees them all; but matches that
     are known to be at most `most` rows, few enough to broadcast, are numbered by one task."""
-    first = matches.groupBy("doc_id").agg(F.min(F.struct("query_rank", "qid")).alias("at")).select("doc_id", "at.query_rank", "at.qid")
+    first = first_of(matches)
     if most is not None and most <= BROADCAST_ROWS:
         place = F.row_number().over(Window.orderBy("query_rank", "doc_id")).cast("int")
         return first.select(place.alias("seq"), "doc_id", "qid", "query_rank").where(F.col("seq") <= budget)
@@ -34,10 +41,31 @@ def retrieve(engine, queries: DataFrame, per_query_cap: int, budget: int, alread
     if reading == "unseen":
         return unseen(engine, queries, per_query_cap, budget, already)
     n = queries.count()
+    if n > HEAD:
+        return headed(engine, queries, per_query_cap, budget, already)
+    return budget_cut(ranked_hits(engine, queries, n, per_query_cap, already), budget, n * per_query_cap)
+
+
+def ranked_hits(engine, queries: DataFrame, n: int, per_query_cap: int, already: DataFrame | None) -> DataFrame:
+    """(qid, doc_id, query_rank) of the n queries' matches that are not in `already`."""
     hits = engine.match(queries, per_query_cap).join(fitting(queries.select("qid", F.col("rank").alias("query_rank")), n), "qid")
-    if already is not None:
-        hits = hits.join(already.select("doc_id"), "doc_id", "left_anti")
-    return budget_cut(hits, budget, n * per_query_cap)
+    return hits if already is None else hits.join(already.select("doc_id"), "doc_id", "left_anti")
+
+
+def headed(engine, queries: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None, head: int = HEAD) -> DataFrame:
+    """The engine reading of a long list, by batches of its ranks until the budget is met. The ledger goes by rank first, so queries after the one
+    where the budget ends change nothing in it and need not be matched; where it is not met, all are."""
+    ranks = [r[0] for r in queries.select("rank").orderBy("rank").collect()]
+    first, held, at = None, 0, 0
+    while at < len(ranks) and (first is None or held < budget):
+        end = at + head
+        while end < len(ranks) and ranks[end] == ranks[end - 1]:
+            end += 1
+        end = min(end, len(ranks))
+        hits = ranked_hits(engine, queries.where(F.col("rank").between(ranks[at], ranks[end - 1])), end - at, per_query_cap, already).select("doc_id", "query_rank", "qid")
+        first = staged(first_of(hits if first is None else first.union(hits)), "first")
+        held, at, head = first.count(), end, head * GROWTH
+    return budget_cut(first, budget, held)
 
 
 def unseen(engine, queries: DataFrame, per_query_cap: int, budget: int, already: DataFrame | None = None, batch_rows: int = BATCH_ROWS) -> DataFrame:

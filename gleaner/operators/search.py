@@ -118,15 +118,20 @@ class SearchEngine:
         words = F.array_distinct(F.concat(F.coalesce("terms", none), F.flatten(F.transform(F.coalesce("phrases", none), tokens_of))))
         asked = queries.select("qid", words.alias("words"), F.coalesce("phrases", none).alias("phrases"))
         settled = self.short(asked)
-        if settled is None:
+        if whole := settled is None:
             asked = staged(asked, "asked")
             settled = self.long(asked)
         postings, each, most, phrased = settled
         if most > 1:
             lead = postings.join(each.where("place = 1"), "term").select("qid", "n", "doc_id")
             # The other words of a candidate, looked up for it alone.
-            more = lead.where("n > 1").join(each.where("place > 1").select("qid", "term"), "qid")
-            met = more.join(postings.select("term", "doc_id"), ["term", "doc_id"]).groupBy("qid", "doc_id").agg(F.count("*").alias("held"), F.first("n").alias("n"))
+            others = each.where("place > 1").select("qid", "term")
+            more = lead.where("n > 1").join(others, "qid")
+            near = postings.select("term", "doc_id")
+            if whole:
+                # Postings of other words are not dealt.
+                near = near.join(fitting(others.select("term").distinct()), "term", "left_semi")
+            met = more.join(near, ["term", "doc_id"]).groupBy("qid", "doc_id").agg(F.count("*").alias("held"), F.first("n").alias("n"))
             found = lead.where("n = 1").select("qid", "doc_id").union(met.where("held = n - 1").select("qid", "doc_id"))
         else:
             found = postings.join(each, "term").select("qid", "doc_id")

@@ -132,13 +132,14 @@ def pattern_query_retriever(db, extractor: Extractor, cfg: RetrievalConfig) -> R
 
 def learned_queries(db, sample: Sample, cfg: RetrievalConfig) -> tuple[DataFrame, str]:
     """The ranked list of the configured strategy, from a labelled sample."""
-    docs = db.fetch(sample.docs)
+    docs = staged(db.fetch(sample.docs).select("doc_id", "text"), "texts")
     rows = staged(features.strip_attributes(features.examples(docs, sample.docs), sample.extracted, cfg.strip_scope), "examples")
     lists, status = [], "ok"
     if cfg.strategy in ("rule_induction", "round_robin"):
         lists.append(learn.rule_induction(rows, max_terms=cfg.max_terms, max_rules=cfg.max_rules, passes=cfg.passes))
     if cfg.strategy in ("linear_margin", "round_robin"):
-        near = staged(features.prune(features.line_context(docs, rows, sample.extracted), cfg.df_min, cfg.df_max), "margin")
+        near = staged(features.line_context(docs, rows, sample.extracted), "near")
+        near = staged(features.prune(near, cfg.df_min, cfg.df_max), "margin")
         found, status = learn.linear_margin(near, max_terms=cfg.max_terms, guard=cfg.guard)
         lists.append(found)
     if cfg.strategy in ("relevance_weight", "round_robin"):

@@ -1,5 +1,6 @@
 """Experiments: plain-Python twins of the methods, invariants of the sweeps, plans that read little, learners against other arithmetic."""
 
+import random
 import re
 from collections import Counter
 from hashlib import md5
@@ -10,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gleaner.functions.shared import Grown, numbered
-from gleaner.operators import features, learn, measure, search
+from gleaner.operators import features, learn, measure, retrieve, search
 from gleaner.operators.extract import ContactExtractor, CopulaExtractor, ExactContextExtractor, LicenseExtractor, TauntExtractor, VectorContextExtractor, clustered, cosine
 from gleaner.operators.retrieve import unseen
 from gleaner.operators.sampling import best_tuples, draw_sample
@@ -451,3 +452,100 @@ def test_a_pattern_is_looked_up_not_tried_one_by_one(spark):
     one = ExactContextExtractor(learned=learned[:1]).extract(docs)
     size = lambda df: len(df._jdf.queryExecution().optimizedPlan().toString())
     assert size(found) < 2 * size(one)
+
+
+def test_tuning_draws_once_a_sample_and_learns_once_a_list(spark, monkeypatch):
+    calls = []
+    for name in ("sample_of", "learned_queries"):
+        monkeypatch.setattr(methods, name, lambda *a, name=name, f=getattr(methods, name): (calls.append(name), f(*a))[1])
+    tuned = {r["method"]: r for r in workloads.tune(spark, SF).collect()}
+    # Half a sample is the least one here, as the whole one is: three different samples, one of them learned from in two ways.
+    assert (calls.count("sample_of"), calls.count("learned_queries")) == (3, 4)
+    # The shared sample gives what a run of its own gives.
+    train = workloads.database(spark, SF, "train")
+    everything = workloads.full_row(train, TauntExtractor())[0]
+    cfg = workloads.scaled(train.size, 0.10)
+    own = methods.learned_query_retriever(train, TauntExtractor(), workloads.seeds_of(train.docs, TauntExtractor()), cfg)
+    row = workloads.rows_of("base", "taunt", own, everything, {0.10: cfg.budget(train.size)}, 0)[0]
+    assert row[:-1] == tuple(tuned["base"])[:-1]
+
+
+def test_long_lists_stop_where_the_budget_ends(spark):
+    class Engine:
+        asked = 0
+
+        def match(self, queries, cap):
+            ids = queries.select("qid", F.explode(F.sequence(F.col("qid") * 3 % 50, F.col("qid") * 3 % 50 + 4)).cast("long").alias("doc_id"))
+            Engine.asked += queries.count()
+            return ids.where(F.col("doc_id") < 40)
+
+    # Two queries a rank, so batches would cut a rank in two.
+    queries = spark.createDataFrame([(i, i // 2, ["w"], []) for i in range(60)], "qid int, rank int, terms array<string>, phrases array<string>")
+    already = spark.createDataFrame([(i,) for i in range(0, 40, 7)], "doc_id long")
+    for budget in (0, 3, 11, 25, 100):
+        plain = retrieve.budget_cut(retrieve.ranked_hits(Engine(), queries, 60, 5, already), budget)
+        Engine.asked = 0
+        got = retrieve.headed(Engine(), queries, 5, budget, already, head=3)
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, plain.collect()))
+        assert Engine.asked == (60 if budget > 25 else Engine.asked) and (budget > 11 or Engine.asked < 60)
+
+
+def plain_rules(rows, max_terms=4, passes=2):
+    """What `induced` does, row by row."""
+    words = len({w for _, _, t in rows for w in t})
+    length = lambda rules: learn.description_length(rows, rules, words)
+    holds = lambda x, rule: all(w in x[2] for w in rule)
+
+    def split(rows):
+        seen, out = {0: 0, 1: 0}, ([], [])
+        for x in rows:
+            seen[x[1]] += 1
+            out[seen[x[1]] % 3 == 0].append(x)
+        return out
+
+    def tried(rows, start=()):
+        grow, hold = split(rows)
+        rule, held = list(start), [x for x in grow if holds(x, start)]
+        while len(rule) < max_terms and {y for _, y, _ in held} == {0, 1}:
+            best = min(((-g, w) for w, g in learn.gains(held, rule).items()), default=(0, ""))
+            if best[0] >= 0:
+                break
+            rule.append(best[1])
+            held = [x for x in held if best[1] in x[2]]
+        worth = []
+        for k in range(1, len(rule) + 1):
+            p, n = learn.covered(hold, rule[:k])
+            worth.append(((p - n) / (p + n) if p + n else -1.0, -k))
+        return rule[: -max(worth)[1]] if rule else rule, hold
+
+    rules, left, shortest = [], rows, length([])
+    while len(rules) < 60 and sum(y for _, y, _ in left) >= 2:
+        rule, hold = tried(left)
+        if not rule or (c := learn.covered(hold, rule))[1] > c[0]:
+            break
+        q, m = learn.covered(left, rule)
+        if q < 2 or q <= m or length([*rules, rule]) > shortest + learn.SLACK:
+            break
+        rules.append(rule)
+        shortest = min(shortest, length(rules))
+        left = [x for x in left if not holds(x, rule)]
+    for _ in range(passes):
+        for i, rule in enumerate(rules):
+            others = rules[:i] + rules[i + 1 :]
+            rest = [x for x in rows if not any(holds(x, o) for o in others)]
+            rules[i] = min((r for r in (rule, tried(rest)[0], tried(rest, rule)[0]) if r), key=lambda r: length([*others, r]))
+    for i in range(len(rules) - 1, -1, -1):
+        if (fewer := rules[:i] + rules[i + 1 :]) and length(fewer) < length(rules):
+            rules = fewer
+    return [list(r) for r in dict.fromkeys(tuple(sorted(r)) for r in rules)]
+
+
+def test_rules_by_arrays_are_those_found_row_by_row():
+    rng, some = random.Random(3), 0
+    for n, v in [(1, 3), (30, 8), (120, 8), (120, 40), (300, 40), (300, 200)] * 5:
+        words = [frozenset(f"w{int(v * rng.random() ** 2)}" for _ in range(rng.randint(0, 12))) for _ in range(n)]
+        rows = [(i, int(("w0" in t) ^ (rng.random() < 0.1) or {"w2", "w3"} <= t), t) for i, t in enumerate(words)]
+        got = learn.induced(rows)
+        assert got == plain_rules(rows)
+        some += len(got)
+    assert some > 20
