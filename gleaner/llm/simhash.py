@@ -21,9 +21,10 @@ HOT signatures is cut into parts, and each two parts meet in a task, without los
 Null text is empty; without words the signature is all zeros and links like any other. Rows with equal ids share
 their class only through equal signatures; a null id never is a class's name unless the group has no other.
 
-`one_each` is exact and uses no signatures. Sets of shingles meet by their rarest members (`alike_links`), which misses no pair and gives loose
-classes of candidates; inside one, the sets themselves decide, again by a join on the rarest shingles (`similar_edges`) that misses no
-pair of the class and never lists the pairs of one group. A shingle is its 64-bit hash.
+`one_each` is exact. Its candidates are the links of signatures (`signed_links`) and, as those miss a pair now and then, sets of shingles that meet
+by their rarest members (`alike_links`), which misses none; both give loose classes. Inside one, the sets themselves decide, again by a
+join on the rarest shingles (`similar_edges`) that misses no pair of the class and never lists the pairs of one group. A shingle is
+its 64-bit hash.
 """
 
 from __future__ import annotations
@@ -324,6 +325,14 @@ def likely_links(groups: DataFrame, plan: Sketch) -> DataFrame:
     return spread.groupBy("cut", "pack", "i", "j").applyInPandas(run, "a long, b long").distinct()
 
 
+def signed_links(prints: DataFrame, plan: Sketch) -> DataFrame:
+    """Edges (a, b) between the ids of prints (id, w0, ...): equal signatures link to the smallest id of their group, and the groups by `likely_links`."""
+    names = [f"w{i}" for i in range(plan.words)]
+    groups = staged(prints.groupBy(*names).agg(F.min("id").alias("b")), "signed")
+    equal = prints.join(groups, names).where("id <> b").select(F.col("id").alias("a"), "b")
+    return likely_links(groups.withColumnRenamed("b", "id"), plan).union(equal)
+
+
 def components(edges: DataFrame) -> DataFrame:
     """(node, component) of every node with an edge; the component is its smallest node. Alternates large-star and small-star
     steps, each written to the shared folder; hubs are dealt by a join on the neighbour minimum, which can be split."""
@@ -509,7 +518,10 @@ def one_each(docs: DataFrame, plan: Sketch = SIMILAR, key: str = "doc_id", text:
     met = staged(dealt_shingles(once.select("id", "k", "h", "t"), plan, parts), "shingles")
     told, names = met.where("key is null").select("id", "n", "s0", "s1", "k", "h"), ["n", "s0", "s1"]
     groups = staged(told.groupBy(*names).agg(F.min(F.struct("id", "k", "h")).alias("one")).select(*names, "one.*"), "groups")
-    loose = components(alike_links(met.where("key is not null").select("id", "key", "df"), groups.select("id", "n"), plan.alike))
+    prints = fingerprints(rows, plan, "k", "t", own=True).dropDuplicates(["k", "h"])
+    prints = staged(groups.select("id", "k", "h").join(prints, ["k", "h"]).drop("k", "h"), "prints")
+    shared = alike_links(met.where("key is not null").select("id", "key", "df"), groups.select("id", "n"), plan.alike)
+    loose = components(signed_links(prints, plan).union(shared))
     # A class's name is a member too.
     loose = staged(loose.union(loose.select("component", "component")).distinct(), "loose")
     chosen = groups.join(loose, groups["id"] == loose["node"], "left_semi").select("k", "h", F.col("id").alias("g"))

@@ -469,3 +469,23 @@ def test_a_pair_that_signatures_set_apart_is_found(spark):
             found |= {len(found): a, len(found) + 1: b}
     got = {x["doc_id"] for x in simhash.one_each(spark.createDataFrame(list(found.items()), "doc_id long, text string")).collect()}
     assert got == {i for i in found if i % 2 == 0}
+
+
+def test_the_near_stage_links_signatures_too(spark, monkeypatch):
+    """Signatures are made of every text and linked, copies of a signature by their group; the sets still decide what stays."""
+    r = random.Random(41)
+    word = lambda: "".join(r.choice("abcdefghijkl") for _ in range(7))
+    base = [word() for _ in range(300)]
+    texts = {0: " ".join(base), 1: " ".join([*base, word()]), 2: " ".join(word() for _ in range(300)), 3: "", 4: None, 5: " ".join(base[:150])}
+    made, dealt = [], []
+    real, linked = simhash.fingerprints, simhash.likely_links
+    monkeypatch.setattr(simhash, "fingerprints", lambda docs, *a, **k: (made.append(docs.count()), real(docs, *a, **k))[1])
+    monkeypatch.setattr(simhash, "likely_links", lambda groups, plan: (dealt.append(groups.count()), linked(groups, plan))[1])
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    got = {x["doc_id"] for x in queries.stage_near(spark, docs, "").collect()}
+    assert got == {0, 2, 3, 5}
+    assert made == [6] and len(dealt) == 1 and 3 <= dealt[0] <= 5
+    # Signatures that are equal, and those that differ in few bits, are links by themselves.
+    prints = spark.createDataFrame([(4, 5, 6, 7, 8), (2, 5, 6, 7, 8), (9, 4, 6, 7, 8), (11, -1, -1, 0, 0)], "id long, w0 long, w1 long, w2 long, w3 long")
+    found = simhash.components(simhash.signed_links(prints, simhash.SIMILAR))
+    assert {x["node"]: x["component"] for x in found.collect() if x["node"] != 2} == {4: 2, 9: 2}
