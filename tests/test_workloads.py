@@ -11,7 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gleaner.functions.shared import Grown, numbered
-from gleaner.operators import features, learn, measure, retrieve, search
+from gleaner.operators import extract, features, learn, measure, retrieve, search
 from gleaner.operators.extract import ContactExtractor, CopulaExtractor, ExactContextExtractor, LicenseExtractor, TauntExtractor, VectorContextExtractor, clustered, cosine
 from gleaner.operators.retrieve import unseen
 from gleaner.operators.sampling import best_tuples, draw_sample
@@ -549,3 +549,47 @@ def test_rules_by_arrays_are_those_found_row_by_row():
         assert got == plain_rules(rows)
         some += len(got)
     assert some > 20
+
+
+def plain_contexts(text, gap=2, least=5, side=2):
+    cut = re.findall(r"([^\W_]+)((?:[\W_])*)", text.lower())
+    toks, gaps = [x for x, _ in cut], [y for _, y in cut]
+    for i in range(len(toks)):
+        for j in range(i + 2, min(i + gap + 2, len(toks))):
+            if len(toks[i]) >= least and len(toks[j]) >= least:
+                between = gaps[i] + "".join(toks[k] + gaps[k] for k in range(i + 1, j))
+                after = gaps[j] + (toks[j + 1] if j + 1 < len(toks) else "")
+                yield toks[i], toks[j], tuple(toks[max(0, i - side) : i]), tuple(toks[i + 1 : j]), tuple(toks[j + 1 : j + 1 + side]), toks[i - 1] + gaps[i - 1] if i else "", between, after
+
+
+def test_wanted_contexts_are_those_of_all_contexts_that_are_asked_for(spark, monkeypatch):
+    monkeypatch.setattr(extract, "PAIRS", 7)
+    r = random.Random(5)
+    words = ["alpha", "bravo", "charlie", "is", "of", "the", "été1", "straße", "x", "delta"]
+    texts = ["", None, "alpha", "alpha is bravo", "..., !"] + ["".join(r.choice(words) + r.choice([" ", ", ", ".\n", "-"]) for _ in range(r.choice([3, 9, 40]))) for _ in range(60)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    rows = lambda df: sorted((x["doc_id"], x["a"], x["b"], tuple(x["left"]), tuple(x["middle"]), tuple(x["right"]), x["before"], x["between"], x["after"]) for x in df.collect())
+    for gap, least, side in ((2, 5, 2), (1, 1, 1), (3, 2, 3)):
+        whole = sorted((i, *c) for i, t in enumerate(texts) for c in plain_contexts(t or "", gap, least, side))
+        assert rows(extract.contexts(docs, gap, least, side)) == whole
+        assert rows(extract.contexts(docs, gap, least, side, extract.Wanted(first=["alpha", "none"], second=["delta", "bravo"]))) == [x for x in whole if x[1] == "alpha" and x[2] in ("delta", "bravo")]
+        assert rows(extract.contexts(docs, gap, least, side, extract.Wanted(between=[" is ", ", the "]))) == [x for x in whole if x[7] in (" is ", ", the ")]
+        assert rows(extract.contexts(docs, gap, least, side, extract.Wanted(first=[]))) == []
+    assert not set(extract.contexts(docs, texts=False).columns) & {"before", "between", "after"}
+
+
+def test_contexts_near_a_tuple_miss_none(spark):
+    """Sums on the worker only leave out what the exact ones do: at every threshold the tuples are those of all candidates."""
+    r = random.Random(6)
+    words = ["alpha", "bravo", "charlie", "is", "of", "the", "delta"]
+    docs = spark.createDataFrame([(i, " ".join(r.choice(words) for _ in range(30))) for i in range(80)], "doc_id long, text string")
+    learned = [{"terms": {f"{s}:{w}": r.choice([0.1, 0.2, 0.3, 0.4, 1.0]) for s in "lmr" for w in r.sample(words, 2)}, "support": 2, "confidence": r.choice([0.0, 0.3, 0.5, 0.9])} for _ in range(5)]
+    found = []
+    for some in (learned, learned[:1], []):
+        for similarity, threshold in ((0.4, 0.5), (0.3, 0.27), (0.4, 0.0), (1.0, 0.9)):
+            x = VectorContextExtractor(learned=some, similarity=similarity, threshold=threshold)
+            rows = lambda df: sorted((y["doc_id"], y["a"], y["b"], tuple(y["terms"]), y["confidence"]) for y in df.collect())
+            got = rows(x.extract_pairs(x.candidates(docs, x.heavy())))
+            assert got == rows(x.extract_pairs(x.candidates(docs)))
+            found.append(len(got))
+    assert 0 < found[0] < found[2]
