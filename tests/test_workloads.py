@@ -593,3 +593,23 @@ def test_contexts_near_a_tuple_miss_none(spark):
             assert got == rows(x.extract_pairs(x.candidates(docs)))
             found.append(len(got))
     assert 0 < found[0] < found[2]
+
+
+def test_examples_come_to_the_driver_as_numbers(spark, monkeypatch):
+    """Rule induction collects no rows of words: its arrays are those that the rows give, and the rules with them."""
+    r = random.Random(8)
+    held = [r.sample("abcdefghé", r.randrange(9)) for _ in range(150)]
+    rows = [(i, int("a" in t and "é" in t), t) for i, t in enumerate(held)] + [(150, 1, ["a", "é", "a"]), (151, 0, [])]
+    examples = spark.createDataFrame(rows, "doc_id long, label int, terms array<string>").repartition(3)
+    plain = learn.collected(examples)
+    one, two = learn.Coded.of(plain), learn.Coded.collected(examples)
+    assert one.words == two.words and (one.label == two.label).all()
+    assert sorted(zip(one.row, one.word, strict=True)) == sorted(zip(two.row, two.word, strict=True))
+    want = [(x["rank"], x["terms"], x["score"]) for x in learn.ranked_rules(spark, learn.rule_stats(plain, learn.induced(plain)), "rule_induction").collect()]
+    monkeypatch.setattr(learn, "collected", None)
+    assert [(x["rank"], x["terms"], x["score"]) for x in learn.rule_induction(examples).collect()] == want and want
+    for same in (examples.where("label = 1"), examples.where("label = 0"), examples.where("label > 1")):
+        assert learn.rule_induction(same).isEmpty()
+    monkeypatch.setattr(learn, "MAX_EXAMPLES", 100)
+    with pytest.raises(ValueError):
+        learn.rule_induction(examples)
